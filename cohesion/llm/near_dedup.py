@@ -13,12 +13,12 @@ Links are found per band bucket without making all pairs:
 1. texts with equal sets are one class, represented by its smallest doc_id;
 2. each class is compared with the smallest member (pivot) of its buckets: first with the
    smallest of these pivots, then with the others from which it is still separate;
-3. in buckets whose members still lie in several components, members of different components are
-   compared, unless the triangle inequality of the Jaccard distance, through the pivot, shows that
-   they can't be similar enough.
+3. in buckets whose members still lie in several components, members are described by their
+   difference from the pivot (bits for the pivot's shingles, and the shingles it lacks); members of
+   different components are decided on these, which together are their full sets, inside the join,
+   so that only similar pairs leave it, and those are confirmed on their texts.
 
-So every pair that shares a bucket is either compared on its full sets, ruled out by a bound, or
-already connected. Components come from alternating star contractions.
+So every pair that shares a bucket is either decided on its full sets or already connected. Components come from alternating star contractions.
 
 Defined results: a null or wordless text has an empty set, is linked with nothing and is its own
 component; texts of fewer than k words have their whole sequence as one shingle; rows that repeat
@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cohesion.llm.words import SPACE, column_bytes, grouped, mix, shingles
+from cohesion.llm.words import SPACE, column_bytes, grouped, mix, scan, shingles
 from cohesion.plans.lineage import cut, small, stored
 
 ROWS, BANDS = 6, 42
@@ -143,16 +143,59 @@ def _compare(k: int, least: tuple[int, int]):
     return run
 
 
-def compared(pairs: DataFrame, docs: DataFrame, k: int, least: tuple[int, int] = LEAST) -> DataFrame:
-    """a, b, linked, distance: pairs of doc_ids compared on their full shingle sets.
+def _difference(k: int):
+    def full_set(text: str | None) -> np.ndarray:
+        return np.unique(shingles(scan((text or "").encode().lower(), SPACE)[0], k))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last: tuple[str | None, np.ndarray] = (None, np.empty(0, np.uint64))
+        for batch in batches:
+            held, added = [], []
+            for text, other in zip(batch.column("text_a").to_pylist(), batch.column("text_b").to_pylist(), strict=True):
+                if last[0] is None or other != last[0]:
+                    last = (other, full_set(other))
+                mine = full_set(text)
+                bits = np.packbits(np.isin(last[1], mine, assume_unique=True))
+                held.append(np.pad(bits, (0, -len(bits) % 8)).view(np.int64))
+                added.append(np.setdiff1d(mine, last[1], assume_unique=True).view(np.int64))
+            kind = pa.list_(pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), pa.array(held, kind), pa.array(added, kind)], names=["a", "b", "held", "added"])
+
+    return run
+
+
+def paired_texts(pairs: DataFrame, docs: DataFrame) -> DataFrame:
+    """Pairs (a, b) with both texts.
 
     Only the texts that occur in pairs are kept and moved; the pairs' second side may be one hot
     pivot, which the join's skew handling splits.
     """
     ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
     texts = stored(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(small(cut(ids)), "doc_id", "left_semi").dropDuplicates(["doc_id"]))
-    left, right = texts.toDF("a", "text_a"), texts.toDF("b", "text_b")
-    return pairs.select("a", "b").join(left, "a").join(right, "b").mapInArrow(_compare(k, least), "a long, b long, linked boolean, distance double")
+    return pairs.select("a", "b").join(texts.toDF("a", "text_a"), "a").join(texts.toDF("b", "text_b"), "b")
+
+
+def compared(pairs: DataFrame, docs: DataFrame, k: int, least: tuple[int, int] = LEAST) -> DataFrame:
+    """a, b, linked, distance: pairs of doc_ids compared on their full shingle sets."""
+    return paired_texts(pairs, docs).mapInArrow(_compare(k, least), "a long, b long, linked boolean, distance double")
+
+
+def similar_by_difference(separate: DataFrame, docs: DataFrame, k: int, least: tuple[int, int] = LEAST) -> DataFrame:
+    """Similar pairs (a, b) among rows (a, b, c_a, n_a) that share a pivot b and differ in c_a.
+
+    Each a is described by its difference from the pivot: a bit per shingle of the pivot, and the
+    shingles that the pivot lacks. Two of them share the common bits and the common extra shingles,
+    so a pair is decided inside the join's condition and only similar pairs come out of it.
+    """
+    described = stored(separate.join(paired_texts(separate, docs).mapInArrow(_difference(k), "a long, b long, held array<long>, added array<long>"), ["a", "b"]))
+    x, y = described.alias("x"), described.alias("y")
+    common = F.aggregate(F.zip_with("x.held", "y.held", lambda p, q: F.bit_count(p.bitwiseAND(q))), F.lit(0), lambda s, v: s + v)
+    common += F.size(F.array_intersect("x.added", "y.added"))
+    both = F.col("x.n_a") + F.col("y.n_a")
+    fits = (F.col("x.n_a") * least[1] >= F.col("y.n_a") * least[0]) & (F.col("y.n_a") * least[1] >= F.col("x.n_a") * least[0])
+    similar = (least[0] + least[1]) * common >= least[0] * both
+    rows = x.join(y, (F.col("x.b") == F.col("y.b")) & (F.col("x.a") < F.col("y.a")) & (F.col("x.c_a") != F.col("y.c_a")) & fits & similar)
+    return rows.select(F.col("x.a").alias("a"), F.col("y.a").alias("b")).distinct()
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -206,15 +249,9 @@ def near_duplicates(docs: DataFrame, k: int = 5, least: tuple[int, int] = LEAST)
     # Buckets in which members (the pivot apart) still lie in several components.
     here = placed(members, "a", parts)
     split = here.groupBy("bucket").agg(F.min("c_a").alias("low"), F.max("c_a").alias("high")).filter("low < high").select("bucket")
-    known = found.union(more).select("a", "b", "distance")
-    # A pair of too different sizes was not compared: its sizes bound its distance from below.
-    bound = 1 - F.least("n_a", "n_b") / F.greatest("n_a", "n_b")
-    open_ = cut(here.join(split, "bucket").join(known, ["a", "b"], "left").select("bucket", "a", "n_a", "c_a", F.coalesce("distance", bound).alias("least_d"), F.coalesce("distance", F.lit(1.0)).alias("most_d")))
-    far = 1 - least[0] / least[1] + 1e-9
-    x, y = open_.alias("x"), open_.alias("y")
-    rest = x.join(y, (F.col("x.bucket") == F.col("y.bucket")) & (F.col("x.a") < F.col("y.a")) & (F.col("x.c_a") != F.col("y.c_a")) & (F.col("x.least_d") - F.col("y.most_d") <= far) & (F.col("y.least_d") - F.col("x.most_d") <= far) & (F.col("x.n_a") * least[1] >= F.col("y.n_a") * least[0]) & (F.col("y.n_a") * least[1] >= F.col("x.n_a") * least[0]))
-    rest = cut(rest.select(F.col("x.a").alias("a"), F.col("y.a").alias("b")).distinct())
-    if rest.limit(1).count():
+    separate = cut(here.join(split, "bucket").select("a", "b", "c_a", "n_a").distinct())
+    if separate.limit(1).count():
+        rest = cut(similar_by_difference(separate, docs, k, least))
         last = stored(compared(rest, docs, k, least)).filter("linked")
         if last.limit(1).count():
             parts = components(found.union(more).filter("linked").select("a", "b").union(last.select("a", "b")))
@@ -228,3 +265,22 @@ def deduplicated(docs: DataFrame, k: int = 5) -> DataFrame:
     """``docs`` without all but the smallest doc_id of each group of near duplicates."""
     gone = cut(near_duplicates(docs, k).filter(~F.col("kept")).select("doc_id").distinct())
     return docs.join(small(gone), "doc_id", "left_anti").select(*docs.columns)
+
+
+#: The same answer by a shingle join and label propagation along links, for small tables.
+SQL = r"""
+WITH RECURSIVE split AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents
+), sets AS (
+  SELECT doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) = 1 THEN [w[1:1]] ELSE list_distinct(list_transform(generate_series(1, len(w) - 1), lambda i: w[i:i + 1])) END AS s FROM split
+), grams AS MATERIALIZED (
+  SELECT doc_id, len(s) AS n, unnest(s) AS g FROM sets
+), links AS MATERIALIZED (
+  SELECT a.doc_id AS a, b.doc_id AS b FROM grams a JOIN grams b USING (g) WHERE a.doc_id <> b.doc_id
+  GROUP BY a.doc_id, b.doc_id, a.n, b.n HAVING 100 * count(*) >= 80 * (a.n + b.n - count(*))
+), reach(doc_id, other) AS (
+  SELECT doc_id, doc_id FROM sets UNION SELECT r.doc_id, l.b FROM reach r JOIN links l ON r.other = l.a
+)
+SELECT s.doc_id, len(s.s)::BIGINT AS n_shingles, min(r.other) AS component_id, min(r.other) = s.doc_id AS kept
+FROM sets s JOIN reach r USING (doc_id) GROUP BY s.doc_id, s.s
+"""
