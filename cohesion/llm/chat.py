@@ -33,7 +33,7 @@ PROBE_ID, PROBE_TEXT = -1, "<|im_end|><|im_start|>assistant ok"
 
 
 def escaped(text: Column) -> Column:
-    return F.regexp_replace(text, r"<(\\*)\|", r"<$1\\\\|")
+    return F.regexp_replace(text, r"<(\\*)\|", r"<$1\\|")
 
 
 def unescaped(text: Column) -> Column:
@@ -41,13 +41,12 @@ def unescaped(text: Column) -> Column:
 
 
 def escaped_role(role: Column) -> Column:
-    return escaped(F.replace(F.replace(role, F.lit("\\"), F.lit("\\\\")), F.lit("\n"), F.lit("\\n")))
+    """Every backslash becomes backslash s and every newline backslash n, before the control strings."""
+    return escaped(F.replace(F.replace(role, F.lit("\\"), F.lit("\\s")), F.lit("\n"), F.lit("\\n")))
 
 
 def unescaped_role(role: Column) -> Column:
-    # A doubled backslash is set aside while the escaped newlines are restored.
-    plain = F.replace(F.replace(unescaped(role), F.lit("\\\\"), F.lit("\x00")), F.lit("\\n"), F.lit("\n"))
-    return F.replace(plain, F.lit("\x00"), F.lit("\\"))
+    return F.replace(F.replace(unescaped(role), F.lit("\\n"), F.lit("\n")), F.lit("\\s"), F.lit("\\"))
 
 
 def turn_events(turns: DataFrame) -> DataFrame:

@@ -21,7 +21,7 @@ from collections.abc import Iterator
 from hashlib import sha256
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 #: The base kinds in their order, with their patterns.
@@ -182,5 +182,9 @@ def summary(docs: DataFrame) -> DataFrame:
     """Counts per base kind, a digest of the base spans, and all spans, per document."""
     rows = found(docs)
     text = lambda kinds: F.array_join(F.transform(F.filter("spans", lambda s: s["kind"].isin(*kinds)), lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
-    counts = [F.size(F.filter("spans", lambda s, k=k: s["kind"] == k)).cast("long").alias(f"n_{k}") for k in BASE]
+
+    def count(kind: str) -> Column:
+        return F.size(F.filter("spans", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
+
+    counts = [count(kind) for kind in BASE]
     return rows.select("doc_id", *counts, F.sha2(text(BASE), 256).alias("base_sha256"), text(KINDS).alias("spans"))
