@@ -5,7 +5,205 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+from cohesion.functions.density import density
+from cohesion.operators import closure, mine, prepare
+from cohesion.sources import graphs
 
-ORACLES: dict[str, str] = {}
+Query = Callable[[SparkSession, str], DataFrame]
+
+#: The dialogue workload: shared words that link two turns, least density, least support.
+WORDS, GAMMA, SHARE = 2, "0.5", "30%"
+
+
+def _dialogues(spark: SparkSession, sf_dir: str) -> prepare.GraphDatabase:
+    return graphs.dialogues(spark, sf_dir, WORDS).kept()
+
+
+def _closed(rules: mine.Rules = mine.FULL, gamma: str = GAMMA, share: str = SHARE, order: str = "ordered") -> Query:
+    return lambda spark, sf_dir: mine.text(mine.mine_closed(_dialogues(spark, sf_dir), share, gamma, rules, order))
+
+
+def frequent_dialogues(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mine.text(mine.mine_frequent(_dialogues(spark, sf_dir), SHARE, GAMMA))
+
+
+def lattice_dialogues(spark: SparkSession, sf_dir: str) -> DataFrame:
+    lattice = mine.search(_dialogues(spark, sf_dir), SHARE, GAMMA, mine.UNPRUNED).lattice
+    return mine.text(lattice).join(lattice.select(F.array_join("pattern", "|").alias("pattern"), "rough_support"), "pattern")
+
+
+def visited_dialogues(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Instances visited by every preset: the search-size measure of the ablation."""
+    db = _dialogues(spark, sf_dir)
+    presets = {"full": mine.FULL, "predecessor": mine.PREDECESSOR, "unpruned": mine.UNPRUNED} | {f"without_{r}": mine.FULL.without(r) for r in ABLATED}
+    rows = [(name, sum(mine.search(db, SHARE, GAMMA, rules).visited)) for name, rules in presets.items()]
+    return spark.createDataFrame(rows, "preset string, instances long")
+
+
+def _frequent_then(step: Callable[[DataFrame], DataFrame]) -> Query:
+    return lambda spark, sf_dir: step(mine.mine_frequent(_dialogues(spark, sf_dir), SHARE, GAMMA))
+
+
+def _histogram(patterns: DataFrame) -> DataFrame:
+    closed = closure.closed_in_order(patterns)
+    return closed.groupBy("size").agg(F.count("*").alias("patterns"))
+
+
+def _inversions(patterns: DataFrame) -> DataFrame:
+    return closure.support_inversions(patterns).select(F.array_join("pattern", "|").alias("pattern"), "sup", F.array_join("super", "|").alias("super"), "super_sup")
+
+
+def _top(patterns: DataFrame) -> DataFrame:
+    return mine.text(closure.closed_in_order(patterns)).orderBy(F.desc("size"), F.desc("strict_support"), "pattern").limit(5)
+
+
+def size_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Largest closed pattern per density and threshold: one search per density, then filters."""
+    db, out = _dialogues(spark, sf_dir), None
+    total = db.graphs
+    for gamma in ("0.5", "0.6", "0.7", "0.8", "1"):
+        closed = mine.mine_closed(db, "50%", gamma)
+        for share in (50, 60, 70, 80, 90):
+            row = closed.filter(F.col("strict_support") >= -(-share * total // 100)).agg(F.coalesce(F.max("size"), F.lit(0)).cast("long").alias("max_size"), F.count("*").alias("patterns"))
+            row = row.select(F.lit(gamma).alias("gamma"), F.lit(share).cast("long").alias("share"), "max_size", "patterns")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+def vertex_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return prepare.vertex_index(_dialogues(spark, sf_dir)).select("graph_id", F.col("pos").cast("long").alias("pos"), "vid", "label")
+
+
+def adjacency(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = prepare.adjacency(_dialogues(spark, sf_dir))
+    return rows.select("graph_id", F.col("pos").cast("long").alias("pos"), F.array_join(F.col("neighbours").cast("array<string>"), ",").alias("neighbours"), "degree")
+
+
+def label_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = prepare.label_index(_dialogues(spark, sf_dir))
+    return rows.select("label", "graph_id", F.col("start_pos").cast("long").alias("start_pos"), F.col("end_pos").cast("long").alias("end_pos"))
+
+
+def closed_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mine.text(mine.mine_closed(graphs.event_days(spark, sf_dir).kept(), "50%", GAMMA))
+
+
+def closed_market(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mine.text(mine.mine_closed(graphs.market(spark, sf_dir, 0.3).kept(), "50%", GAMMA))
+
+
+def closed_baskets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mine.text(mine.mine_closed(graphs.baskets(spark, sf_dir).kept(), "20%", GAMMA))
+
+
+ABLATED = ("diameter", "combination", "vertex_connectivity", "failed_vertex", "subgraph_connectivity")
+
+
+def _all_sets_sql(gamma: str, share: str) -> str:
+    """Every vertex set of the dialogue graphs, its density test and the supports, in SQL."""
+    g = density(gamma)
+    return f"""
+WITH RECURSIVE {graphs.DIALOGUES_SQL.format(least=WORDS)},
+placed AS MATERIALIZED (SELECT graph_id, vid, label, row_number() OVER (PARTITION BY graph_id ORDER BY label, vid) - 1 AS pos FROM vertices),
+ends AS (SELECT graph_id, src AS vid, dst AS other FROM edges UNION SELECT graph_id, dst, src FROM edges),
+near AS MATERIALIZED (SELECT p.graph_id, p.pos, bit_or((1::BIGINT << coalesce(q.pos, 62)) & ((1::BIGINT << 62) - 1)) AS mask
+  FROM placed p LEFT JOIN ends e USING (graph_id, vid) LEFT JOIN placed q ON q.graph_id = e.graph_id AND q.vid = e.other GROUP BY ALL),
+sets(graph_id, mask, last, size, pattern) AS (
+  SELECT graph_id, 1::BIGINT << pos, pos, 1::BIGINT, label FROM placed
+  UNION ALL SELECT s.graph_id, s.mask | (1::BIGINT << p.pos), p.pos, s.size + 1, s.pattern || '|' || p.label
+  FROM sets s JOIN placed p ON p.graph_id = s.graph_id AND p.pos > s.last),
+judged AS (SELECT s.graph_id, s.mask, s.size, s.pattern, min(bit_count(n.mask & s.mask)) * {g.denominator} >= {g.numerator} * (s.size - 1) AS dense
+  FROM sets s JOIN near n ON n.graph_id = s.graph_id AND s.mask & (1::BIGINT << n.pos) <> 0 GROUP BY s.graph_id, s.mask, s.size, s.pattern),
+supports AS MATERIALIZED (SELECT pattern, size, count(DISTINCT graph_id) FILTER (dense) AS strict_support, count(DISTINCT graph_id) AS rough_support FROM judged GROUP BY ALL),
+least AS (SELECT ceil({share.rstrip("%")} * count(DISTINCT graph_id) / 100.0) AS n FROM vertices),
+frequent AS MATERIALIZED (SELECT pattern, size, strict_support FROM supports, least WHERE strict_support >= n),
+parts AS (SELECT pattern, unnest(string_split(pattern, '|')) AS label FROM frequent),
+counted AS (SELECT pattern, label, count(*) AS n, count(*) OVER (PARTITION BY pattern) AS labels FROM parts GROUP BY ALL),
+inside AS (SELECT a.pattern, b.pattern AS super FROM counted a JOIN counted b ON a.label = b.label AND b.n >= a.n
+  GROUP BY a.pattern, b.pattern, a.labels HAVING count(*) = a.labels),
+pairs AS (SELECT i.pattern, p.strict_support AS sup, i.super, q.strict_support AS super_sup FROM inside i
+  JOIN frequent p ON p.pattern = i.pattern JOIN frequent q ON q.pattern = i.super WHERE q.size > p.size),
+closed AS MATERIALIZED (SELECT * FROM frequent WHERE pattern NOT IN (SELECT pattern FROM pairs WHERE super_sup >= sup))
+"""
+
+
+def _answer(select: str, gamma: str = GAMMA, share: str = SHARE) -> str:
+    return _all_sets_sql(gamma, share) + select
+
+
+_CLOSED = "SELECT pattern, size, strict_support FROM closed"
+_BUILDERS: dict[str, tuple[Callable[..., prepare.GraphDatabase], str]] = {
+    "dialogues": (graphs.dialogues, graphs.DIALOGUES_SQL.format(least=WORDS)),
+    "baskets": (graphs.baskets, graphs.BASKETS_SQL.format(label="p_type")),
+    "event_days": (graphs.event_days, graphs.EVENT_DAYS_SQL),
+    "market": (graphs.market, graphs.MARKET_SQL.format(common=20, theta=0.2)),
+    "co_supply": (graphs.co_supply, graphs.CO_SUPPLY_SQL.format(least=11)),
+}
+_PLACED = "placed AS (SELECT graph_id, vid, label, row_number() OVER (PARTITION BY graph_id ORDER BY label, vid) - 1 AS pos FROM vertices)"
+_DIALOGUES = f"WITH {_BUILDERS['dialogues'][1]}"
+
+
+def _profiled(build: Callable[..., prepare.GraphDatabase]) -> Query:
+    return lambda spark, sf_dir: prepare.profile(build(spark, sf_dir))
+
+
+def _edges(build: Callable[..., prepare.GraphDatabase]) -> Query:
+    return lambda spark, sf_dir: build(spark, sf_dir).edges
+
+
+def _on_dialogues(step: Callable[[prepare.GraphDatabase], DataFrame]) -> Query:
+    return lambda spark, sf_dir: step(_dialogues(spark, sf_dir))
+
+
+QUERIES: dict[str, Query] = {
+    "closed_dialogues": _closed(),
+    "closed_by_definition": _closed(order="definition"),
+    "closed_predecessor": _closed(mine.PREDECESSOR),
+    "closed_unpruned": _closed(mine.UNPRUNED),
+    **{f"closed_without_{r}": _closed(mine.FULL.without(r)) for r in ABLATED},
+    "closed_cliques": _closed(gamma="1"),
+    "closed_density_08": _closed(gamma="0.8"),
+    "closed_every_graph": _closed(share="100%"),
+    "frequent_dialogues": frequent_dialogues,
+    "lattice_dialogues": lattice_dialogues,
+    "visited_dialogues": visited_dialogues,
+    "maximal_patterns": _frequent_then(lambda p: mine.text(closure.maximal(p))),
+    "support_inversions": _frequent_then(_inversions),
+    "support_vector": _frequent_then(lambda p: closure.support_vector(closure.closed_in_order(p))),
+    "pattern_histogram": _frequent_then(_histogram),
+    "top_patterns": _frequent_then(_top),
+    "size_profile": size_profile,
+    "label_support": _on_dialogues(prepare.label_support),
+    "vertex_index": vertex_index,
+    "adjacency": adjacency,
+    "label_index": label_index,
+    "index_cells": _on_dialogues(prepare.index_cells),
+    "closed_events": closed_events,
+    "closed_market": closed_market,
+    "closed_baskets": closed_baskets,
+    **{f"profile_{name}": _profiled(build) for name, (build, _) in _BUILDERS.items()},
+    **{f"edges_{name}": _edges(build) for name, (build, _) in _BUILDERS.items()},
+}
+
+ORACLES: dict[str, str] = {
+    **{name: _answer(_CLOSED) for name in ("closed_dialogues", "closed_by_definition", "closed_predecessor", "closed_unpruned", *(f"closed_without_{r}" for r in ABLATED))},
+    "closed_cliques": _answer(_CLOSED, gamma="1"),
+    "closed_density_08": _answer(_CLOSED, gamma="0.8"),
+    "closed_every_graph": _answer(_CLOSED, share="100%"),
+    "frequent_dialogues": _answer("SELECT pattern, size, strict_support FROM frequent"),
+    "lattice_dialogues": _answer("SELECT pattern, size, strict_support, rough_support FROM supports, least WHERE rough_support >= n"),
+    "maximal_patterns": _answer("SELECT pattern, size, strict_support FROM frequent WHERE pattern NOT IN (SELECT pattern FROM pairs)"),
+    "support_inversions": _answer("SELECT pattern, sup, super, super_sup FROM pairs WHERE super_sup > sup"),
+    "support_vector": _answer("SELECT strict_support, count(*)::BIGINT AS patterns, string_agg(pattern, ',' ORDER BY size DESC, pattern) AS listing FROM closed GROUP BY strict_support"),
+    "pattern_histogram": _answer("SELECT size, count(*)::BIGINT AS patterns FROM closed GROUP BY size"),
+    "top_patterns": _answer("SELECT pattern, size, strict_support FROM closed ORDER BY size DESC, strict_support DESC, pattern LIMIT 5"),
+    "label_support": f"{_DIALOGUES} SELECT label, count(DISTINCT graph_id) AS rough_support FROM vertices GROUP BY label",
+    "vertex_index": f"{_DIALOGUES}, {_PLACED} SELECT graph_id, pos, vid, label FROM placed",
+    "adjacency": f"{_DIALOGUES}, {_PLACED}, ends AS (SELECT graph_id, src AS vid, dst AS other FROM edges UNION ALL SELECT graph_id, dst, src FROM edges) SELECT p.graph_id, p.pos, string_agg(q.pos::VARCHAR, ',' ORDER BY q.pos) AS neighbours, count(*)::BIGINT AS degree FROM ends e JOIN placed p USING (graph_id, vid) JOIN placed q ON q.graph_id = e.graph_id AND q.vid = e.other GROUP BY p.graph_id, p.pos",
+    "label_index": f"{_DIALOGUES}, {_PLACED} SELECT label, graph_id, min(pos) AS start_pos, max(pos) AS end_pos FROM placed GROUP BY label, graph_id",
+    "index_cells": f"{_DIALOGUES} SELECT (SELECT sum(3 * n + 1)::BIGINT FROM (SELECT count(DISTINCT graph_id) AS n FROM vertices GROUP BY label)) AS label_cells, (SELECT 2 * count(*) FROM edges) AS adjacency_cells",
+    **{f"profile_{name}": f"WITH {sql} SELECT (SELECT count(DISTINCT graph_id) FROM vertices) AS graphs, (SELECT count(*) FROM vertices) AS vertices, (SELECT count(DISTINCT label) FROM vertices) AS labels, (SELECT count(*) FROM edges) AS edges" for name, (_, sql) in _BUILDERS.items()},
+    **{f"edges_{name}": f"WITH {sql} SELECT graph_id, src, dst FROM edges" for name, (_, sql) in _BUILDERS.items()},
+}
