@@ -120,7 +120,8 @@ supports AS MATERIALIZED (SELECT pattern, size, count(DISTINCT graph_id) FILTER
 least AS (SELECT ceil({share.rstrip("%")} * count(DISTINCT graph_id) / 100.0) AS n FROM vertices),
 frequent AS MATERIALIZED (SELECT pattern, size, strict_support FROM supports, least WHERE strict_support >= n),
 parts AS (SELECT pattern, unnest(string_split(pattern, '|')) AS label FROM frequent),
-counted AS (SELECT pattern, label, count(*) AS n, count(*) OVER (PARTITION BY pattern) AS labels FROM parts GROUP BY ALL),
+tallied AS (SELECT pattern, label, count(*) AS n FROM parts GROUP BY pattern, label),
+counted AS (SELECT pattern, label, n, count(*) OVER (PARTITION BY pattern) AS labels FROM tallied),
 inside AS (SELECT a.pattern, b.pattern AS super FROM counted a JOIN counted b ON a.label = b.label AND b.n >= a.n
   GROUP BY a.pattern, b.pattern, a.labels HAVING count(*) = a.labels),
 pairs AS (SELECT i.pattern, p.strict_support AS sup, i.super, q.strict_support AS super_sup FROM inside i
