@@ -93,7 +93,7 @@ def compiled(rules=RULES) -> dict[str, Column]:
     """One boolean column per rule: true where the rule holds."""
     out = {}
     for name, top, bottom, least, most in rules:
-        value = F.col(top) / F.col(bottom) if bottom else F.col(top).cast("double")
+        value = F.try_divide(F.col(top), F.col(bottom)) if bottom else F.col(top).cast("double")
         held = [value >= least] * (least is not None) + [value <= most] * (most is not None)
         test = held[0] if len(held) == 1 else held[0] & held[1]
         out[f"rule_{name}"] = F.coalesce(test, F.lit(False))
