@@ -128,5 +128,8 @@ def summary(docs: DataFrame, labelled: DataFrame | None = None) -> DataFrame:
     """Counts per base kind, a digest of the base spans, and all spans, per document."""
     rows = found(docs, labelled)
     joined = lambda c: F.array_join(F.transform(c, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
-    counts = [F.size(F.filter("base", lambda s, k=k: s["kind"] == k)).cast("long").alias(f"n_{k}") for k, *_ in BASE]
-    return rows.select("doc_id", *counts, F.sha2(joined("base"), 256).alias("base_sha256"), joined("spans").alias("spans"))
+
+    def count(kind: str) -> Column:
+        return F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
+
+    return rows.select("doc_id", *(count(kind) for kind, *_ in BASE), F.sha2(joined("base"), 256).alias("base_sha256"), joined("spans").alias("spans"))
