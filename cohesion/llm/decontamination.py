@@ -2,7 +2,7 @@
 
 Texts and items are reduced to words of digits, a-z (after lower-casing A-Z) and non-ASCII
 characters, and to runs of ``k`` words (shingles). A window of a document has as many words as the
-item that it is held against. Its 64-bit SimHash sums the signed bits of its shingles, each with its
+item that it is held against; a document shorter than the item is itself the one window. Its 64-bit SimHash sums the signed bits of its shingles, each with its
 weight; windows and items are matched through ``BLOCKS`` blocks of bits: with a radius below
 ``BLOCKS * (SLACK + 1)`` at least one block of any two fingerprints within the radius differs in at
 most ``SLACK`` bits, so the block table loses no pair. Survivors of the radius are verified by their
@@ -90,6 +90,15 @@ class Block:
                 out.setdefault(len(w), []).append(i)
         return {n: np.array(v) for n, v in out.items()}
 
+    @cached_property
+    def longest_first(self) -> np.ndarray:
+        return np.array(sorted(range(len(self.words)), key=lambda i: -len(self.words[i])), np.int64)
+
+    @cached_property
+    def lengths(self) -> np.ndarray:
+        """Words per item, the most first."""
+        return np.array([len(self.words[i]) for i in self.longest_first], np.int64)
+
     @cached_property
     def marks(self) -> np.ndarray:
         return np.array([fingerprints((signed_bits(g) * self.weigh(g)[:, None]).sum(axis=0)[None, :])[0] if len(g) else 0 for g in self.grams], np.uint64)
@@ -140,6 +149,8 @@ class Block:
                 for length, items in self.by_length.items():
                     if min(self.k, length) == k and length <= len(words):
                         self._windows(words, grams, anchors, k, length, items, best)
+                if k == self.k:  # a shorter shingle is the whole of its item, which then is no longer than the text
+                    self._whole(grams, len(words), best)
         return [(i, *best[i][1:]) for i in sorted(best)]
 
     def _windows(self, words, grams, anchors, k, length, items, best) -> None:
@@ -153,6 +164,18 @@ class Block:
             else:
                 self._match(grams, part, size, length, items, best)
 
+    def _whole(self, grams, n_words, best) -> None:
+        """The whole text against every item longer than it."""
+        items = self.longest_first[: np.searchsorted(-self.lengths, -n_words)]
+        if not len(items):
+            return
+        mark = fingerprints(np.round((signed_bits(grams) * self.weigh(grams)[:, None]).sum(axis=0)[None, :], 9))
+        away = distance(self.marks[items], mark)
+        for i, d in zip(items[away <= self.radius].tolist(), away[away <= self.radius].tolist(), strict=True):
+            score = self.similarity(grams, i)
+            if score >= self.least:
+                best[i] = ((score, 0), 0, n_words, score, d)
+
     def _match(self, grams, starts, size, length, items, best) -> None:
         low = int(starts[0])
         region = grams[low : int(starts[-1]) + size]

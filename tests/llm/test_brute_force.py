@@ -154,6 +154,31 @@ def test_benchmark_hits_equal_every_window(spark, docs, texts):
     assert kept == set(texts) - {d for d, _ in want}
 
 
+def test_documents_shorter_than_an_item_are_held_against_it_whole(spark):
+    items = {r.item_id: r.text for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()}
+    cut = {i: LETTERED.findall(lowered(t)) for i, t in items.items()}
+    held = Counter(g for w in cut.values() for g in {tuple(w[j : j + 5]) for j in range(len(w) - 4)})
+    weigh = lambda c: sum(n * (1 + log(len(items) / held.get(g, 1))) for g, n in c.items())
+    grams = lambda w: Counter(tuple(w[j : j + 5]) for j in range(len(w) - 4))
+    rows, want = [], {}
+    for i, words in sorted(cut.items()):
+        for part in (0.97, 0.9, 0.5):
+            for short in (words[: int(len(words) * part)], words[len(words) - int(len(words) * part) :]):
+                if 5 <= len(short) < len(words):
+                    d = len(rows)
+                    rows.append((d, " ".join(short)))
+                    for j, longer in cut.items():
+                        n = min(len(short), len(longer))
+                        alike = [weigh(a & b) / weigh(a | b) for a, b in ((grams(short[p : p + n]), grams(longer)) for p in range(len(short) - n + 1)) if a & b]
+                        if alike and max(alike) >= 0.8:
+                            want[d, j] = max(alike)
+    docs, benchmark = spark.createDataFrame(rows, "doc_id long, text string"), spark.read.parquet(f"{SF}/benchmark.parquet")
+    found = decontamination.leaks(docs, benchmark).collect()
+    assert want and {(r.doc_id, r.item_id) for r in found} == set(want)
+    assert all(abs(r.similarity - want[r.doc_id, r.item_id]) < 1e-9 and (r.start_word, r.end_word) == (0, len(rows[r.doc_id][1].split())) for r in found)
+    assert {r.doc_id for r in decontamination.decontaminated(docs, benchmark).collect()} == {d for d, _ in rows} - {d for d, _ in want}
+
+
 def test_benchmark_in_blocks_gives_the_same_hits(spark, docs):
     benchmark = spark.read.parquet(f"{SF}/benchmark.parquet")
     whole = next(decontamination.blocks(benchmark))
