@@ -8,7 +8,7 @@ only, so the cost follows the anchors and not the patterns.
 The four base kinds give exactly the leftmost non-overlapping matches of their patterns over the
 whole text: no match can leave the run it lies in, and the runs of one kind never overlap. Kinds of
 our own: ``login`` (user and password in front of a host after a scheme), ``iban`` (checked modulo
-97) and ``account`` (a number of 6 to 18 digits after a word that announces an account).
+97; groups behind it that do not belong to it are left out) and ``account`` (a number of 6 to 18 digits after a word that announces an account).
 
 Spans are in code points, end exclusive. Defined results: null and empty texts have none; repeated
 rows are each scanned; other columns pass through ``redacted`` untouched; an empty table gives none.
@@ -93,6 +93,21 @@ def _iban_ok(found: str) -> bool:
     return 15 <= len(plain) <= 34 and int("".join(str(int(c, 36)) for c in plain[4:] + plain[:4])) % 97 == 1
 
 
+def _ibans(text: str) -> Iterator[tuple[int, int]]:
+    """Spans of account numbers; of a match's ends between groups, the last that passes the check."""
+    m = _IBAN.search(text)
+    while m:
+        start, at = m.start(), m.start() + 1
+        if start == 0 or not text[start - 1].isalnum():
+            end = m.end()
+            while end > start and not _iban_ok(text[start:end]):
+                end = text.rfind(" ", start, end)
+            if end > start:
+                yield start, end
+                at = end
+        m = _IBAN.search(text, at)
+
+
 def spans(text: str) -> list[tuple[str, int, int]]:
     """(kind, start, end) of all kinds, by kind as listed, then start."""
     if not text:
@@ -126,9 +141,8 @@ def spans(text: str) -> list[tuple[str, int, int]]:
                 out[kind].append(m.span(1))
                 seen[kind] = m.end()
     # A country code and two check digits: reached from the digit pairs that the pass has found.
-    for m in _IBAN.finditer(text) if out["card"] or seen["card"] else ():
-        if (m.start() == 0 or not text[m.start() - 1].isalnum()) and _iban_ok(m.group()):
-            out["iban"].append(m.span())
+    if out["card"] or seen["card"]:
+        out["iban"] = list(_ibans(text))
     return [(k, a, b) for k in KINDS for a, b in out[k]]
 
 

@@ -60,3 +60,12 @@ def test_secrets_cover_empty_and_null(docs):
 def test_empty_tables(spark):
     none = spark.createDataFrame([], "doc_id long, text string")
     assert pii.summary(none).count() == quality_rules.summary(none).count() == near_dedup.near_duplicates(none, 2).count() == 0
+
+
+@pytest.mark.parametrize("number", ["ES91 2100 0418 4502 0005 1332", "BE68 5390 0754 7034", "DE89370400440532013000", "NO93 8601 1117 947"])
+@pytest.mark.parametrize("behind", ["", " EUR 500", " BIC GEBABEBB", " 5000 EUR", " ACCOUNT HOLDER", " BE68 5390 0754 7034", "."])
+@pytest.mark.parametrize("before", ["", "IBAN: ", "AB13 3456 7890 "])
+def test_account_number_ends_where_its_check_holds(before, number, behind):
+    text = f"{before}{number}{behind}"
+    found = [text[a:b] for k, a, b in pii.spans(text) if k == "iban"]
+    assert found == [number, *([behind.strip()] if "BE68" in behind else [])]
