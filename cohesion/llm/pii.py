@@ -7,7 +7,7 @@ only, so the cost follows the anchors and not the patterns.
 
 The four base kinds give exactly the leftmost non-overlapping matches of their patterns over the
 whole text: no match can leave the run it lies in, and the runs of one kind never overlap. Kinds of
-our own: ``login`` (user and password in front of a host after a scheme), ``iban`` (checked modulo
+our own: ``login`` (user and password, of any length, in front of a host after a scheme), ``iban`` (checked modulo
 97; groups behind it that do not belong to it are left out) and ``account`` (a number of 6 to 18 digits after a word that announces an account).
 
 Spans are in code points, end exclusive. Defined results: null and empty texts have none; repeated
@@ -44,7 +44,7 @@ _RUN = {
     "phone": re.compile(r"\+[0-9][\x20().0-9-]*"),
 }
 _INSIDE = {"email": frozenset(_ALNUM + "._%+@-"), "ip": frozenset("0123456789."), "card": frozenset("0123456789 -")}
-_LOGIN = re.compile(r"://([^\s/@:]{1,64}:[^\s/@]{1,64})@[A-Za-z0-9]")
+_LOGIN = re.compile(r"://([^\s/@:]++:[^\s/@]++)@[A-Za-z0-9]")
 _IBAN = re.compile(r"[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:\x20?[A-Z0-9]{1,3})?(?![A-Za-z0-9])")
 _ACCOUNT = re.compile(r"[a-z]+(?:\x20?(?:number|no\.?|nr\.?|#))?\x20?[:#]?\x20?([0-9](?:[\x20-]?[0-9]){5,17})(?![0-9])", re.IGNORECASE | re.ASCII)
 _automaton = None

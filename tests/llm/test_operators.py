@@ -69,3 +69,10 @@ def test_account_number_ends_where_its_check_holds(before, number, behind):
     text = f"{before}{number}{behind}"
     found = [text[a:b] for k, a, b in pii.spans(text) if k == "iban"]
     assert found == [number, *([behind.strip()] if "BE68" in behind else [])]
+
+
+@pytest.mark.parametrize("user, password", [("u", "p"), ("u", "p" * 65), ("u" * 65, "p:q"), ("é" * 5000, "!" * 100_000)])
+def test_login_of_any_length(user, password):
+    text = f"see ftp://a/b ://x:y z://{user}:{password}@host/ and more"
+    assert [text[a:b] for k, a, b in pii.spans(text) if k == "login"] == [f"{user}:{password}"]
+    assert pii.spans("://u:" * 20_000 + "@host") == [] == pii.spans("://" + "u" * 1_000_000)
