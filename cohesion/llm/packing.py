@@ -1,7 +1,7 @@
 """Packing along a space-filling curve.
 
-Each document's token ids are hashed to signed directions, summed and scaled to ``DIMENSIONS``
-coordinates; the Hilbert index of that point orders documents so that neighbours on the curve have
+Each document's token ids are hashed to signed directions, summed and scaled to the unit sphere of
+``DIMENSIONS`` coordinates, so that no length saturates them; the Hilbert index of that point orders documents so that neighbours on the curve have
 like content. One range shuffle by this key (with a hash of the doc_id behind it, so that a group
 of copies of any size spreads over ranges) brings neighbours together; each range is then sorted
 and cut into sequences of ``capacity`` ids. What is left at a range's end is cut into sequences
@@ -74,10 +74,17 @@ def directions(vocabulary: int) -> np.ndarray:
     return np.stack([((h >> np.uint64(7 * d)) & np.uint64(127)).astype(np.float32) - 63.5 for d in range(DIMENSIONS)], axis=1) / 37
 
 
+def unit_points(ids: list[np.ndarray], table: np.ndarray) -> np.ndarray:
+    """Each document's summed directions, by their own norm; a zero sum stays zero."""
+    sums = np.array([table[x].sum(axis=0, dtype=np.float64) for x in ids]).reshape(-1, DIMENSIONS)
+    norms = np.linalg.norm(sums, axis=1, keepdims=True)
+    return sums / np.where(norms > 0, norms, 1)
+
+
 def curve_keys(ids: list[np.ndarray], doc_ids: np.ndarray, table: np.ndarray) -> np.ndarray:
     """Hilbert index of each document's projected vector, then 16 bits of its doc_id's hash."""
-    points = np.array([table[x].sum(axis=0) / np.sqrt(len(x)) for x in ids], np.float64)
-    cells = np.clip((points / 16 + 0.5) * (1 << BITS), 0, (1 << BITS) - 1).astype(np.int64)
+    points = unit_points(ids, table)
+    cells = np.clip((points / 2 + 0.5) * (1 << BITS), 0, (1 << BITS) - 1).astype(np.int64)
     return (hilbert_index(cells) << 16) | (mix(doc_ids.view(np.uint64)) >> np.uint64(48)).astype(np.int64)
 
 

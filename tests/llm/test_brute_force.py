@@ -90,6 +90,21 @@ def test_packing_query_checksums(spark):
     assert {(r.doc_id, r.start): r.ids_crc32 for r in q.op6_packing(spark, SF).collect()} == whole
 
 
+def test_packing_key_does_not_depend_on_length(texts):
+    import numpy as np
+    from cohesion.llm.tokens import encoder
+
+    encode, lengths = encoder(None)
+    table = packing.directions(len(lengths))
+    once = [np.array(encode(t)) for i, t in sorted(texts.items()) if i < 10_000_000 and t and encode(t)]
+    same = np.zeros(len(once), np.int64)
+    keys = [packing.curve_keys([np.tile(x, n) for x in once], same, table) for n in (1, 30)]
+    assert len(once) > 100 and (keys[0] == keys[1]).mean() > 0.95  # a cell's bound may fall between two roundings
+    points = packing.unit_points(once, table)
+    assert (abs(points) < 1).all()
+    assert (packing.unit_points([np.array([], np.int64)], table) == 0).all()
+
+
 def test_license_base_places(docs, texts):
     phrases = {("mit", "license"): "mit", ("apache", "license"): "apache", ("general", "public", "license"): "gpl"}
     got = {r.doc_id: r for r in licenses.scanned(docs).collect()}
