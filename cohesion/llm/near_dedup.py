@@ -10,7 +10,7 @@ least similarity linked, 0.8, no band of a pair agrees with probability
 
 Links are found per band bucket without making all pairs:
 
-1. texts with equal sets are one class, represented by its smallest doc_id;
+1. texts with equal sets are one class, named by the key of the set;
 2. each class is compared with the smallest member (pivot) of its buckets: first with the
    smallest of these pivots, then with the others from which it is still separate;
 3. in buckets whose members still lie in several components, members are described by their
@@ -22,8 +22,10 @@ So every pair that shares a bucket is either decided on its full sets or already
 
 Defined results: a null or wordless text has an empty set, is linked with nothing and is its own
 component; texts of fewer than k words have their whole sequence as one shingle; rows that repeat
-a doc_id are each treated by their own text; a null doc_id never represents a class (its row gets
-the component of its class, or null). Other columns are ignored; an empty table gives no rows.
+a doc_id are each treated by their own text; a null doc_id never represents a component (its row gets
+the component's smallest doc_id, or null if it has none, and is not ``kept``), but its text links.
+``deduplicated`` keeps one row per component, whatever doc_ids repeat or are null. Other columns are
+ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -35,6 +37,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import BinaryType, StructField, StructType
 
 from cohesion.llm.words import SPACE, column_bytes, grouped, mix, scan, shingles
 from cohesion.plans.lineage import cut, small, stored
@@ -48,6 +51,8 @@ _SEEDS = mix(np.arange(1, 2 * COORDINATES + 1, dtype=np.uint64) * np.uint64(0xD1
 _BINS = np.uint64(COORDINATES)
 _HALF = np.uint64(32)
 _FEW = 24
+#: In place of a null doc_id where rows of a class are ordered.
+_LAST = (1 << 63) - 1
 
 
 def _bins(h: np.ndarray) -> np.ndarray:
@@ -89,6 +94,25 @@ def band_hashes(sketches: np.ndarray) -> np.ndarray:
     return out
 
 
+def set_keys(sets: list[np.ndarray]) -> pa.Array:
+    """A key of each sorted set; null if it is empty."""
+    return pa.array([blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets], pa.binary())
+
+
+def keyed(docs: DataFrame, k: int) -> DataFrame:
+    """``docs`` with the key of each text's set as another column, ``set_key``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at = 0
+            for group in grouped((t.lower() for t in column_bytes(batch)), SPACE):
+                part = batch.slice(at, len(group))
+                yield pa.RecordBatch.from_arrays([*part.columns, set_keys([np.unique(shingles(words, k)) for words in group])], names=[*part.schema.names, "set_key"])
+                at += len(group)
+
+    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField("set_key", BinaryType())]))
+
+
 def _signatures(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -103,7 +127,7 @@ def _signatures(k: int):
                     [
                         ids.slice(at, len(sets)),
                         pa.array([len(s) for s in sets], pa.int64()),
-                        pa.array([blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets], pa.binary()),
+                        set_keys(sets),
                         pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]), pa.int32()), pa.array(bands.ravel())),
                     ],
                     names=["doc_id", "n_shingles", "set_key", "bands"],
@@ -164,30 +188,32 @@ def _difference(k: int):
     return run
 
 
-def paired_texts(pairs: DataFrame, docs: DataFrame) -> DataFrame:
-    """Pairs (a, b) with both texts.
+def paired_texts(pairs: DataFrame, docs: DataFrame, classes: DataFrame, k: int) -> DataFrame:
+    """Pairs (a, b) of classes with a text of each.
 
-    Only the texts that occur in pairs are kept and moved; the pairs' second side may be one hot
+    ``classes`` (set_key, d) names a doc_id of each class; which of its rows has the text is told by
+    the set's key again. Only the texts that occur in pairs are kept and moved; the pairs' second side may be one hot
     pivot, which the join's skew handling splits.
     """
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    texts = stored(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(small(cut(ids)), "doc_id", "left_semi").dropDuplicates(["doc_id"]))
+    wanted = cut(pairs.select(F.explode(F.array("a", "b")).alias("set_key")).distinct().join(classes.select("set_key", "d"), "set_key"))
+    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)).alias("d"), "text").join(small(wanted.select("d").distinct()), "d", "left_semi")
+    texts = stored(keyed(rows, k).join(small(wanted), ["set_key", "d"], "left_semi").dropDuplicates(["set_key", "d"]).select("set_key", "text"))
     return pairs.select("a", "b").join(texts.toDF("a", "text_a"), "a").join(texts.toDF("b", "text_b"), "b")
 
 
-def compared(pairs: DataFrame, docs: DataFrame, k: int, least: tuple[int, int] = LEAST) -> DataFrame:
-    """a, b, linked, distance: pairs of doc_ids compared on their full shingle sets."""
-    return paired_texts(pairs, docs).mapInArrow(_compare(k, least), "a long, b long, linked boolean, distance double")
+def compared(pairs: DataFrame, docs: DataFrame, classes: DataFrame, k: int, least: tuple[int, int] = LEAST) -> DataFrame:
+    """a, b, linked, distance: pairs of classes compared on their full shingle sets."""
+    return paired_texts(pairs, docs, classes, k).mapInArrow(_compare(k, least), "a binary, b binary, linked boolean, distance double")
 
 
-def similar_by_difference(separate: DataFrame, docs: DataFrame, k: int, least: tuple[int, int] = LEAST) -> DataFrame:
+def similar_by_difference(separate: DataFrame, docs: DataFrame, classes: DataFrame, k: int, least: tuple[int, int] = LEAST) -> DataFrame:
     """Similar pairs (a, b) among rows (a, b, c_a, n_a) that share a pivot b and differ in c_a.
 
     Each a is described by its difference from the pivot: a bit per shingle of the pivot, and the
     shingles that the pivot lacks. Two of them share the common bits and the common extra shingles,
     so a pair is decided inside the join's condition and only similar pairs come out of it.
     """
-    described = stored(separate.join(paired_texts(separate, docs).mapInArrow(_difference(k), "a long, b long, held array<long>, added array<long>"), ["a", "b"]))
+    described = stored(separate.join(paired_texts(separate, docs, classes, k).mapInArrow(_difference(k), "a binary, b binary, held array<long>, added array<long>"), ["a", "b"]))
     x, y = described.alias("x"), described.alias("y")
     common = F.aggregate(F.zip_with("x.held", "y.held", lambda p, q: F.bit_count(p.bitwiseAND(q))), F.lit(0), lambda s, v: s + v)
     common += F.size(F.array_intersect("x.added", "y.added"))
@@ -221,13 +247,17 @@ def components(links: DataFrame) -> DataFrame:
         before = now
 
 
-def near_duplicates(docs: DataFrame, k: int = 5, least: tuple[int, int] = LEAST) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept per row of ``docs`` (doc_id, text)."""
+def placed_rows(docs: DataFrame, k: int = 5, least: tuple[int, int] = LEAST) -> DataFrame:
+    """doc_id, n_shingles, set_key, component_id and first per row of ``docs`` (doc_id, text).
+
+    ``first`` rows are those of the component's smallest doc_id (or null) and, of its classes with
+    that doc_id, the one with the smallest key: one row, unless the very doc_id and set repeat.
+    """
     marks = stored(signatures(docs, k))
-    filled = marks.filter("n_shingles > 0")
-    classes = filled.groupBy("set_key").agg(F.min("doc_id").alias("a"), F.count("*").alias("copies"))
-    heads = filled.join(classes.select("set_key", F.col("a").alias("doc_id")), ["set_key", "doc_id"], "left_semi").dropDuplicates(["doc_id", "set_key"])
-    spots = heads.select(F.col("doc_id").alias("a"), "n_shingles", F.explode("bands").alias("bucket"))
+    filled = marks.filter("n_shingles > 0").withColumn("d", F.coalesce("doc_id", F.lit(_LAST)))
+    classes = stored(filled.groupBy("set_key").agg(F.min("d").alias("d"), F.min("doc_id").alias("least_id"), F.count("*").alias("copies")))
+    heads = filled.join(classes.select("set_key", "d"), ["set_key", "d"], "left_semi").dropDuplicates(["d", "set_key"])
+    spots = heads.select(F.col("set_key").alias("a"), "n_shingles", F.explode("bands").alias("bucket"))
     full = spots.groupBy("bucket").agg(F.min(F.struct(F.col("a").alias("b"), F.col("n_shingles").alias("n_b"))).alias("p"), F.count("*").alias("n")).filter("n > 1").select("bucket", "p.*")
     members = stored(spots.join(full, "bucket").filter("a != b").select("bucket", "a", F.col("n_shingles").alias("n_a"), "b", "n_b"))
 
@@ -235,14 +265,14 @@ def near_duplicates(docs: DataFrame, k: int = 5, least: tuple[int, int] = LEAST)
     possible &= F.col("n_b") * least[1] >= F.col("n_a") * least[0]
     pivots = members.filter(possible).groupBy("a", "b").agg(F.first("n_a").alias("n_a"))
     nearest = cut(pivots.groupBy("a").agg(F.min("b").alias("b")))
-    found = stored(compared(nearest, docs, k, least))
+    found = stored(compared(nearest, docs, classes, k, least))
     parts = components(found.filter("linked"))
 
     def placed(frame: DataFrame, side: str, tree: DataFrame) -> DataFrame:
         return frame.join(tree.select(F.col("node").alias(side), F.col("component").alias(f"c_{side}")), side, "left").withColumn(f"c_{side}", F.coalesce(f"c_{side}", side))
 
     apart = placed(placed(pivots.select("a", "b").join(nearest, ["a", "b"], "left_anti"), "a", parts), "b", parts).filter("c_a != c_b")
-    more = stored(compared(cut(apart.select("a", "b")), docs, k, least))
+    more = stored(compared(cut(apart.select("a", "b")), docs, classes, k, least))
     if more.filter("linked").limit(1).count():
         parts = components(found.filter("linked").select("a", "b").union(more.filter("linked").select("a", "b")))
 
@@ -251,20 +281,41 @@ def near_duplicates(docs: DataFrame, k: int = 5, least: tuple[int, int] = LEAST)
     split = here.groupBy("bucket").agg(F.min("c_a").alias("low"), F.max("c_a").alias("high")).filter("low < high").select("bucket")
     separate = cut(here.join(split, "bucket").select("a", "b", "c_a", "n_a").distinct())
     if separate.limit(1).count():
-        rest = cut(similar_by_difference(separate, docs, k, least))
-        last = stored(compared(rest, docs, k, least)).filter("linked")
+        rest = cut(similar_by_difference(separate, docs, classes, k, least))
+        last = stored(compared(rest, docs, classes, k, least)).filter("linked")
         if last.limit(1).count():
             parts = components(found.union(more).filter("linked").select("a", "b").union(last.select("a", "b")))
 
-    named = classes.join(parts, classes["a"] == parts["node"], "left").filter("copies > 1 or component is not null").select("set_key", F.coalesce("component", "a").alias("class_component"))
-    out = marks.select("doc_id", "n_shingles", "set_key").join(named, "set_key", "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("class_component", "doc_id").alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)))
+    nodes = parts.select(F.col("node").alias("set_key"), "component").union(parts.select(F.col("component").alias("node"), "component").distinct())
+    linked = cut(nodes.join(classes.select("set_key", "d", "least_id"), "set_key"))
+    tops = linked.groupBy("component").agg(F.min(F.struct("d", "set_key")).alias("top"), F.min("least_id").alias("component_id"))
+    named = linked.join(small(cut(tops)), "component").select("set_key", F.col("top.set_key").alias("top"), "component_id")
+    alone = classes.filter("copies > 1").join(small(linked.select("set_key")), "set_key", "left_anti").select("set_key", F.col("set_key").alias("top"), F.col("least_id").alias("component_id"))
+    out = marks.select("doc_id", "n_shingles", "set_key").join(named.union(alone).withColumn("named", F.lit(True)), "set_key", "left")
+    first = F.col("named").isNull() | ((F.col("set_key") == F.col("top")) & F.col("doc_id").eqNullSafe(F.col("component_id")))
+    return out.select("doc_id", "n_shingles", "set_key", F.coalesce("component_id", F.when(F.col("named").isNull(), F.col("doc_id"))).alias("component_id"), first.alias("first"))
+
+
+def near_duplicates(docs: DataFrame, k: int = 5, least: tuple[int, int] = LEAST) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept per row of ``docs`` (doc_id, text)."""
+    return placed_rows(docs, k, least).select("doc_id", "n_shingles", "component_id", (F.col("first") & F.col("doc_id").isNotNull()).alias("kept"))
 
 
 def deduplicated(docs: DataFrame, k: int = 5) -> DataFrame:
-    """``docs`` without all but the smallest doc_id of each group of near duplicates."""
-    gone = cut(near_duplicates(docs, k).filter(~F.col("kept")).select("doc_id").distinct())
-    return docs.join(small(gone), "doc_id", "left_anti").select(*docs.columns)
+    """``docs`` with one row of each group of near duplicates, one of its smallest doc_id."""
+    known = F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)).alias("_d")
+    rows = stored(placed_rows(docs, k).select(known, "set_key", "first"))
+    shared = cut(rows.groupBy("_d").count().filter((F.col("count") > 1) | (F.col("_d") == _LAST)).select("_d"))
+    gone = rows.filter(~F.col("first")).select("_d").union(shared).distinct()
+    every = docs.select("*", known)
+    whole = every.join(small(cut(gone)), "_d", "left_anti").select(*docs.columns)
+    if not shared.limit(1).count():
+        return whole
+    # A doc_id that several rows have, or none, doesn't tell which row to remove: the set's key does.
+    own = keyed(every.join(small(shared), "_d", "left_semi").select(*docs.columns, "_d"), k)
+    firsts = cut(rows.filter(F.col("first") & F.col("set_key").isNotNull()).join(small(shared), "_d", "left_semi").select("set_key", "_d").distinct())
+    one = own.join(small(firsts), ["set_key", "_d"], "left_semi").dropDuplicates(["set_key"])
+    return whole.unionByName(one.select(*docs.columns)).unionByName(own.filter("set_key is null").select(*docs.columns))
 
 
 #: The same answer by a shingle join and label propagation along links, for small tables.

@@ -76,3 +76,20 @@ def test_login_of_any_length(user, password):
     text = f"see ftp://a/b ://x:y z://{user}:{password}@host/ and more"
     assert [text[a:b] for k, a, b in pii.spans(text) if k == "login"] == [f"{user}:{password}"]
     assert pii.spans("://u:" * 20_000 + "@host") == [] == pii.spans("://" + "u" * 1_000_000)
+
+
+def test_near_duplicates_by_text_where_doc_ids_repeat_or_lack(spark):
+    def near(stem, n):  # n texts, each with one word of its own at the end
+        return [" ".join([f"{stem}{i}" for i in range(30)] + [f"{stem}x{j}"]) for j in range(n)]
+
+    a, b, c, d = near("a", 2), near("b", 2), near("c", 2), near("d", 2)
+    lone = [" ".join(f"{s}{i}" for i in range(9)) for s in "pq"]
+    rows = [(1, a[0]), (5, a[1]), (5, lone[0]), (7, lone[1]), (7, b[0]), (8, b[1]), (9, c[0]), (9, c[0]), (9, c[1]), (None, d[0]), (None, d[0]), (None, d[1]), (None, ""), (11, None), (11, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    order = lambda r: (r[0] is None, r[0] or 0, r[1] or "")
+    kept = sorted(((r.doc_id, r.text) for r in near_dedup.deduplicated(docs, 2).collect()), key=order)
+    assert len(kept) == 9
+    groups = [{(1, a[0])}, {(5, lone[0])}, {(7, lone[1])}, {(7, b[0])}, {(9, c[0]), (9, c[1])}, {(None, d[0]), (None, d[1])}, {(None, "")}, {(11, None)}]
+    assert [sum(r in g for r in kept) for g in groups] == [1, 1, 1, 1, 1, 1, 1, 2] and kept == sorted((r for r in kept if any(r in g for g in groups)), key=order)
+    got = sorted((r.doc_id or 0, r.n_shingles, r.component_id or 0, r.kept) for r in near_dedup.near_duplicates(docs, 2).collect())
+    assert [r for r in got if r[0] in (1, 5, 7, 8)] == [(1, 30, 1, True), (5, 8, 5, True), (5, 30, 1, False), (7, 8, 7, True), (7, 30, 7, True), (8, 30, 7, False)]
