@@ -1,4 +1,4 @@
-"""Named queries over the given tables, one per method, variant, baseline, measure and workload."""
+"""Named queries over the given tables for what is built; README lists what of SURVEY is open."""
 
 from __future__ import annotations
 
