@@ -7,7 +7,7 @@ pattern and its matches are extracted; the running lengths of pieces and matches
 ``random`` spans are added: words of key characters, 16 or more, that no base span touches and whose
 log-likelihood per character under a Markov model of random strings exceeds that under a model of
 ordinary identifiers by ``LEAST_RATIO``. Both models count character pairs of labelled samples with
-add-one smoothing: ``samples`` makes them (random strings from digests, identifiers from word lists),
+add-one smoothing: ``samples`` makes them (random strings from digests; identifiers from word lists, numbers and runs of one character),
 and a caller may give others, rows (text, random). The model is ``CLASSES**2`` numbers.
 
 Positions are code points, end exclusive. Defined results: null and empty texts have no span;
@@ -63,13 +63,15 @@ def spans_of(text: Column, kind: str, pattern: str, group: int, least: int) -> C
 
 
 def samples(spark: SparkSession, n: int = 4000) -> DataFrame:
-    """Labelled strings (text, random): digests in two alphabets, and identifiers of word parts."""
+    """Labelled strings (text, random): digests in two alphabets; identifiers of word parts, numbers, and runs of one character."""
     ids = spark.range(n)
     digest = F.sha2(F.concat(F.lit("sample-"), F.col("id").cast("string")), 256)
     strings = ids.select(F.explode(F.array(F.substring(F.base64(F.unhex(digest)), 1, 40), F.substring(digest, 1, 40))).alias("text"), F.lit(True).alias("random"))
     parts = F.array(*map(F.lit, PARTS))
     pick = lambda salt: F.element_at(parts, (F.pmod(F.xxhash64("id", F.lit(salt)), F.lit(len(PARTS))) + 1).cast("int"))
-    joined = F.array(F.concat_ws("_", pick(1), pick(2), pick(3)), F.concat(pick(4), F.initcap(pick(5)), F.initcap(pick(6))), F.concat(pick(7), pick(8), pick(9)), F.concat_ws("-", pick(10), pick(11)), F.upper(F.concat_ws("_", pick(12), pick(13))))
+    number = F.lpad(F.pmod(F.xxhash64("id", F.lit(14)), F.lit(10**16)).cast("string"), 16, "0")
+    run = F.repeat(F.substring(F.lit(ALPHABET), (F.col("id") % len(ALPHABET) + 1).cast("int"), F.lit(1)), 24)
+    joined = F.array(F.concat_ws("_", pick(1), pick(2), pick(3)), F.concat(pick(4), F.initcap(pick(5)), F.initcap(pick(6))), F.concat(pick(7), pick(8), pick(9)), F.concat_ws("-", pick(10), pick(11)), F.upper(F.concat_ws("_", pick(12), pick(13))), number, run)
     return strings.unionByName(ids.select(F.explode(joined).alias("text"), F.lit(False).alias("random")))
 
 
@@ -105,8 +107,7 @@ def random_spans(text: Column, base: Column, ratios: Column) -> Column:
 
     def chosen(words: Column, spans: Column, taken: Column) -> Column:
         free = lambda s: ~F.exists(taken, lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"]))
-        mixed = lambda w: w.rlike("[0-9]") & w.rlike("[A-Za-z]")
-        return F.filter(spans, lambda s, i: mixed(words[i]) & free(s) & (score(words[i]) >= LEAST_RATIO))
+        return F.filter(spans, lambda s, i: free(s) & (score(words[i]) >= LEAST_RATIO))
 
     return let(found, lambda words: let(placed, lambda spans: let(base, lambda taken: chosen(words, spans, taken))))
 
@@ -119,7 +120,7 @@ def found(docs: DataFrame, labelled: DataFrame | None = None) -> DataFrame:
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"))
     base = rows.withColumn("base", F.sort_array(F.concat(*(spans_of(F.col("text"), *b) for b in BASE))))
     none = F.array().cast("array<struct<start:bigint,rank:int,end:bigint,kind:string>>")
-    # A cheap test first: a candidate needs a digit beside other key characters.
+    # A cheap test first: most texts have no candidate.
     maybe = F.col("text").rlike(CANDIDATE)
     return base.withColumn("more", F.when(maybe, random_spans(F.col("text"), F.col("base"), ratios)).otherwise(none)).select("doc_id", "base", F.sort_array(F.concat("base", "more")).alias("spans"))
 

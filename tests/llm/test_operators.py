@@ -93,3 +93,9 @@ def test_near_duplicates_by_text_where_doc_ids_repeat_or_lack(spark):
     assert [sum(r in g for r in kept) for g in groups] == [1, 1, 1, 1, 1, 1, 1, 2] and kept == sorted((r for r in kept if any(r in g for g in groups)), key=order)
     got = sorted((r.doc_id or 0, r.n_shingles, r.component_id or 0, r.kept) for r in near_dedup.near_duplicates(docs, 2).collect())
     assert [r for r in got if r[0] in (1, 5, 7, 8)] == [(1, 30, 1, True), (5, 8, 5, True), (5, 30, 1, False), (7, 8, 7, True), (7, 30, 7, True), (8, 30, 7, False)]
+
+
+def test_letters_alone_get_a_verdict_from_the_models(spark):
+    rows = [(1, "key qZxLmPvTyRwKnBdHs end"), (2, "environmentally_responsible get_first_page_number"), (3, "z" * 24 + " " + "-" * 32), (4, "4952935900253052")]
+    got = {r.doc_id: r.spans for r in secrets.summary(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: "random:4:21", 2: "", 3: "", 4: ""}
