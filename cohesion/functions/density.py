@@ -59,3 +59,24 @@ def tokens(pattern: Column) -> Column:
 def is_subpattern(small: Column, large: Column) -> Column:
     """Whether the multiset ``small`` lies in the multiset ``large``."""
     return F.size(F.array_except(tokens(small), tokens(large))) == 0
+
+
+def same_pattern(one: Column, other: Column) -> Column:
+    """Whether two vertex groups with these labels are the same pattern, whatever their edges."""
+    return F.array_sort(one) == F.array_sort(other)
+
+
+def last_label(pattern: Column) -> Column:
+    """The greatest label of a canonical pattern; without it, the pattern is its parent."""
+    return F.element_at(pattern, -1)
+
+
+def is_dense(degrees: Column, gamma: Fraction) -> Column:
+    """Whether a group whose members have these degrees inside it reaches the density."""
+    return F.array_min(degrees) >= degree_floor_column(gamma, F.size(degrees) - 1)
+
+
+def pattern_text(pattern: str | Column) -> Column:
+    """A pattern's labels joined by ``|``; a bar or backslash inside a label gets a backslash before it."""
+    column = F.col(pattern) if isinstance(pattern, str) else pattern
+    return F.array_join(F.transform(F.array_sort(column), lambda x: F.regexp_replace(x, r"([|\\])", r"\\$1")), "|")

@@ -7,13 +7,13 @@ rarest, so no pair is made that shares nothing.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from cohesion.functions.density import tokens
+from cohesion.functions.density import pattern_text, tokens
 
 
-def _containments(smaller: DataFrame, larger: DataFrame, extra: str = "true") -> DataFrame:
+def _containments(smaller: DataFrame, larger: DataFrame, extra: str | Column = "true") -> DataFrame:
     """Pairs of a pattern of ``smaller`` and a proper super pattern of ``larger``."""
     small = smaller.select("pattern", F.col("strict_support").alias("sup"), tokens(F.col("pattern")).alias("tok"))
     large = larger.select(F.col("pattern").alias("super"), F.col("strict_support").alias("super_sup"), tokens(F.col("pattern")).alias("super_tok"))
@@ -44,10 +44,36 @@ def closed_in_order(patterns: DataFrame) -> DataFrame:
     return left.join(gone, "pattern", "left_anti")
 
 
-def support_vector(closed: DataFrame) -> DataFrame:
-    """Closed patterns grouped by support, largest first, then in canonical order."""
-    item = F.struct((-F.size("pattern")).alias("size"), F.array_join("pattern", "|").alias("pattern"))
-    groups = closed.groupBy("strict_support").agg(F.sort_array(F.collect_list(item)).alias("p"))
+def closed_naive(patterns: DataFrame) -> DataFrame:
+    """The same by inserting patterns one after another: each is held against all that stand.
+
+    A pattern is refused if one before it subsumes it (super-detection) and removed if one after it does
+    (sub-detection): two joins without a key, over pairs of patterns. The reference for small answers.
+    """
+    own = patterns.select("pattern", F.col("strict_support").alias("sup"), tokens(F.col("pattern")).alias("tok"))
+    other = own.select(F.col("pattern").alias("super"), F.col("sup").alias("super_sup"), F.col("tok").alias("super_tok"))
+    inside = (F.size("super") > F.size("pattern")) & (F.col("super_sup") >= F.col("sup")) & (F.size(F.array_except("tok", "super_tok")) == 0)
+    refused = own.join(other, (F.col("super") < F.col("pattern")) & inside, "left_semi").select("pattern")
+    removed = own.join(other, (F.col("super") > F.col("pattern")) & inside, "left_semi").select("pattern")
+    return patterns.join(refused.union(removed), "pattern", "left_anti")
+
+
+def closed_binned(patterns: DataFrame, bins: int = 4) -> DataFrame:
+    """The same with supports put into ``bins`` groups of doubling width: only groups at or above a pattern's own are searched."""
+    group = lambda sup: F.least(F.floor(F.log2(F.greatest(sup, F.lit(1)))), F.lit(bins - 1))
+    above = (group(F.col("super_sup")) >= group(F.col("sup"))) & (F.col("super_sup") >= F.col("sup"))
+    gone = _containments(patterns, patterns, above).select("pattern").distinct()
+    return patterns.join(gone, "pattern", "left_anti")
+
+
+#: The ways to close an answer, all equal.
+CLOSURES = {"ordered": closed_in_order, "definition": closed_by_definition, "naive": closed_naive, "binned": closed_binned}
+
+
+def support_vector(closed: DataFrame, min_sup: int = 1) -> DataFrame:
+    """Closed patterns grouped by support (of ``min_sup`` and above), the largest first, then in canonical order."""
+    item = F.struct((-F.size("pattern")).alias("size"), pattern_text("pattern").alias("pattern"))
+    groups = closed.filter(F.col("strict_support") >= min_sup).groupBy("strict_support").agg(F.sort_array(F.collect_list(item)).alias("p"))
     return groups.select("strict_support", F.size("p").cast("long").alias("patterns"), F.array_join(F.col("p.pattern"), ",").alias("listing"))
 
 

@@ -1,10 +1,12 @@
-"""Level-wise search for frequent dense label patterns.
+"""The search for frequent dense label patterns over all units, in a few distributed steps.
 
-An instance is a vertex set of one graph, grown by later positions only, so every set is made once.
-Each level is one join of the live instances with their graphs (one row per graph; a hot graph's
-instances are split by the join's skew handling), one Arrow pass that grows and prunes them, and one
-two-step count of supports. Levels are written to the shared folder, so a lost executor costs one
-level at most and nothing but counts reaches the driver.
+A step is one exchange that brings a unit (``cohesion.operators.units``) and its live instances into
+one task, one Arrow pass that grows them several levels (``cohesion.operators.kernel``), and one
+two-step count of supports. A unit's graph is moved once per step, beside its instances and not with each of them, and
+a unit with many instances is dealt to several tasks. How many levels a step takes follows from its
+sets: each row stops when it has made its budget, and the step counts up to the first level at which a
+row of a frequent pattern stopped. Steps are written to the shared folder, so a lost executor costs one
+step at most, and nothing but counts reaches the driver.
 
 Pruning rules (each a switch; any mix gives the same answer):
 
@@ -17,161 +19,105 @@ Pruning rules (each a switch; any mix gives the same answer):
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
-from dataclasses import dataclass, fields, replace
-from fractions import Fraction
+from dataclasses import dataclass, field
 
-import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cohesion.functions.density import degree_floor, density, least_support
-from cohesion.operators.closure import closed_by_definition, closed_in_order
-from cohesion.operators.prepare import GraphDatabase, packed_graphs, reduce_database
+from cohesion.functions.density import density, least_support, pattern_text
+from cohesion.operators.closure import CLOSURES
+from cohesion.operators.kernel import CUTS, FULL, PREDECESSOR, STATE, UNPRUNED, Rules, candidates, grow
+from cohesion.operators.prepare import GraphDatabase, reduce_database
+from cohesion.operators.units import ROOTS, root_units
 from cohesion.plans.lineage import cut, small, stored
 
-STATE = "graph_id long, pattern array<string>, members binary, valid binary, strict boolean"
-_CHUNK = 8192
+__all__ = ["FULL", "PREDECESSOR", "UNPRUNED", "Mined", "Rules", "candidates", "mine_closed", "mine_frequent", "search", "text"]
 
-
-@dataclass(frozen=True)
-class Rules:
-    """Which prunings run; ``incremental`` narrows the parent's candidates instead of starting anew."""
-
-    diameter: bool = True
-    combination: bool = True
-    vertex_connectivity: bool = True
-    failed_vertex: bool = True
-    subgraph_connectivity: bool = True
-    incremental: bool = True
-
-    def without(self, rule: str) -> Rules:
-        off = {rule: False} | ({"combination": False} if rule == "diameter" else {})
-        return replace(self, **off)
-
-
-FULL = Rules()
-PREDECESSOR = Rules(incremental=False)
-UNPRUNED = Rules(**{f.name: False for f in fields(Rules)})
-
-
-def _bits(mask: int) -> Iterator[int]:
-    while mask:
-        low = mask & -mask
-        yield low.bit_length() - 1
-        mask ^= low
-
-
-def candidates(near: list[int], members: int, parent: int, last: int, k: int, gamma: Fraction, rules: Rules) -> int:
-    """The positions after ``last`` that may still join ``members`` (of size k), as a mask."""
-    after = -1 << (last + 1)
-    everything = (1 << len(near)) - 1
-    if not rules.diameter:
-        valid = (parent if rules.incremental else everything) & after
-    else:
-        valid = (parent if rules.incremental else everything) & after
-        usable = members | (everything & after) if rules.combination else everything
-        for u in (last,) if rules.incremental else _bits(members):
-            first = near[u] & usable
-            reach = first
-            for t in _bits(first):
-                reach |= near[t]
-            valid &= reach
-    while rules.vertex_connectivity and valid:
-        bad = 0
-        for v in _bits(valid):
-            inside, outside = (near[v] & members).bit_count(), (near[v] & valid).bit_count()
-            if inside + outside < degree_floor(gamma, k + outside):
-                bad |= 1 << v
-        if not bad:
-            break
-        valid &= ~bad
-    if valid and (rules.failed_vertex or rules.subgraph_connectivity):
-        need, more = degree_floor(gamma, k - 1), degree_floor(gamma, k)
-        for u in _bits(members):
-            degree, growth = (near[u] & members).bit_count(), (near[u] & valid).bit_count()
-            if rules.failed_vertex and not growth and degree == need != more:
-                return 0
-            if rules.subgraph_connectivity and degree + growth < degree_floor(gamma, k - 1 + growth):
-                return 0
-    return valid
-
-
-def _grow(gamma: Fraction, rules: Rules) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    def batch(rows: list[tuple]) -> pa.RecordBatch:
-        kinds = (pa.int64(), pa.list_(pa.string()), pa.binary(), pa.binary(), pa.bool_())
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["graph_id", "pattern", "members", "valid", "strict"])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, near, labels, width, out = None, [], [], 0, []
-        for data in batches:
-            columns = [data.column(n) for n in ("graph_id", "pattern", "members", "valid")]
-            for i, (graph, pattern, members, valid) in enumerate(zip(*(c.to_pylist() for c in columns), strict=True)):
-                if graph != held:
-                    held, labels = graph, data.column("labels")[i].as_py()
-                    near = [sum(1 << p for p in row) for row in data.column("near")[i].as_py()]
-                    width = (len(near) + 7) // 8
-                m, k = int.from_bytes(members, "little"), len(pattern) + 1
-                c = int.from_bytes(valid, "little") if k > 1 else (1 << len(near)) - 1
-                need = degree_floor(gamma, k - 1)
-                for v in _bits(c):
-                    grown = m | 1 << v
-                    strict = all((near[u] & grown).bit_count() >= need for u in _bits(grown))
-                    rest = candidates(near, grown, c, v, k, gamma, rules)
-                    out.append((graph, [*pattern, labels[v]], grown.to_bytes(width, "little"), rest.to_bytes(width, "little") if rest else b"", strict))
-                    if len(out) >= _CHUNK:
-                        yield batch(out)
-                        out = []
-        if out:
-            yield batch(out)
-
-    return run
+#: Sets that a step is meant to make in all, instances of a unit beyond which it is dealt out, most levels a step.
+STEP_SETS, SPLIT, DEPTH = 4_000_000, 50_000, 12
+LEVEL = "pattern array<string>, size long, strict_support long, rough_support long, instances long, " + ", ".join(f"{c} long" for c in CUTS)
 
 
 @dataclass(frozen=True)
 class Mined:
-    """Patterns (pattern, size, strict_support, rough_support), all levels' instances, and counts."""
+    """Patterns (``LEVEL``), all counted instances (``STATE``), the units, and counts per size."""
 
     lattice: DataFrame
     instances: DataFrame
+    units: DataFrame
     visited: list[int]
-    min_sup: int
-    graphs: int
+    cuts: dict[str, int] = field(default_factory=dict)
+    min_sup: int = 1
+    graphs: int = 0
+    steps: int = 0
 
     @property
     def frequent(self) -> DataFrame:
         return self.lattice.filter(F.col("strict_support") >= self.min_sup)
 
 
-def search(db: GraphDatabase, min_sup: int | str, gamma: str | float = "0.5", rules: Rules = FULL, max_size: int | None = None) -> Mined:
+def _counted(grown: DataFrame, least: int) -> DataFrame:
+    """Patterns in ``least`` graphs, their supports, sums of counters, and whether any of their sets is open."""
+    sums = [F.sum(c).alias(c) for c in CUTS]
+    by_graph = grown.groupBy("pattern", "graph_id").agg(F.count("*").alias("n"), F.max("strict").alias("strict"), F.max("open").alias("open"), *sums)
+    counts = by_graph.groupBy("pattern").agg(F.sum(F.col("strict").cast("long")).alias("strict_support"), F.count("*").alias("rough_support"), F.sum("n").alias("instances"), F.max("open").alias("open"), *sums)
+    return counts.filter(F.col("rough_support") >= least).withColumn("size", F.size("pattern").cast("long"))
+
+
+def _dealt(units: DataFrame, live: DataFrame, heaviest: int) -> DataFrame:
+    """Units and instances in one table; a unit of many instances once per share of them."""
+    rows = live.select("graph_id", "part", F.lit(1).alias("kind"), F.lit(0).alias("salt"), "pattern", "members", "valid")
+    held = units.join(small(live.select("graph_id", "part").distinct()), ["graph_id", "part"], "left_semi").withColumn("shares", F.lit(1))
+    if heaviest > SPLIT:
+        shares = small(cut(live.groupBy("graph_id", "part").agg(F.ceil(F.count("*") / SPLIT).cast("int").alias("shares"))))
+        rows = rows.join(shares, ["graph_id", "part"]).withColumn("salt", F.pmod(F.xxhash64("members"), F.col("shares")).cast("int")).drop("shares")
+        held = held.drop("shares").join(shares, ["graph_id", "part"])
+    held = held.select("graph_id", "part", F.lit(0).alias("kind"), F.explode(F.sequence(F.lit(0), F.col("shares") - 1)).alias("salt"), "cells", "links")
+    return held.unionByName(rows, allowMissingColumns=True)
+
+
+def search(db: GraphDatabase, min_sup: int | str, gamma: str | float = "0.5", rules: Rules = FULL, max_size: int | None = None, roots: int = ROOTS) -> Mined:
     """All patterns whose instances lie in ``min_sup`` graphs, with strict and rough supports."""
     g, graphs = density(gamma), db.graphs
     least = least_support(min_sup, graphs)
-    packed = stored(packed_graphs(reduce_database(db, least)))
-    spark = packed.sparkSession
-    live = packed.select("graph_id", F.array().cast("array<string>").alias("pattern"), F.lit(b"").alias("members"), F.lit(b"").alias("valid"))
-    levels, kept, visited = [], [], []
-    while max_size is None or len(levels) < max_size:
-        grown = stored(live.join(packed, "graph_id").mapInArrow(_grow(g, rules), STATE))
-        by_graph = grown.groupBy("pattern", "graph_id").agg(F.count("*").alias("n"), F.max("strict").alias("strict"))
-        counts = by_graph.groupBy("pattern").agg(F.sum(F.col("strict").cast("long")).alias("strict_support"), F.count("*").alias("rough_support"), F.sum("n").alias("instances"))
-        level = cut(counts.filter(F.col("rough_support") >= least))
-        total = level.agg(F.sum("instances")).first()[0]
-        if not total:
+    units = stored(root_units(reduce_database(db, least), rules.diameter, roots))
+    spark = units.sparkSession
+    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    lattice, instances = spark.createDataFrame([], LEVEL), spark.createDataFrame([], STATE)
+    visited, cuts, done, steps, live, count, heaviest = [], dict.fromkeys(CUTS, 0), 0, 0, None, 0, 0
+    while max_size is None or done < max_size:
+        if live is None:
+            rows = units.withColumns({"kind": F.lit(0), "salt": F.lit(0), "pattern": F.lit(None).cast("array<string>"), "members": F.lit(None).cast("binary"), "valid": F.lit(None).cast("binary")})
+            count = units.count()
+        else:
+            rows = _dealt(units, live, heaviest)
+        if not count:
+            break
+        depth = min(DEPTH, max_size - done) if max_size else DEPTH
+        together = rows.repartition(tasks, "graph_id", "part", "salt").sortWithinPartitions("graph_id", "part", "salt", "kind")
+        grown = stored(together.mapInArrow(grow(g, rules, live is None, depth, max(1, STEP_SETS // count)), STATE))
+        level = stored(_counted(grown, least))
+        totals = sorted(level.groupBy("size").agg(F.sum("instances").alias("n"), F.max("open").alias("open"), *(F.sum(c).alias(c) for c in CUTS)).collect())
+        if not totals:
+            break
+        steps += 1
+        last = min((r.size for r in totals if r.open), default=totals[-1].size)
+        for r in totals:
+            if r.size <= last:
+                visited.append(r.n)
+                for c in CUTS:
+                    cuts[c] += r[c]
+        patterns = level.filter(F.col("size") <= last)
+        lattice = lattice.unionByName(patterns.select(*lattice.columns))
+        alive = grown.filter(F.size("pattern") <= last).join(small(patterns.select("pattern")), "pattern", "left_semi").select(*instances.columns)
+        instances = instances.unionByName(alive)
+        if not any(r.open for r in totals) or last == max_size:
             break
-        visited.append(total)
-        levels.append(level)
-        alive = grown.join(small(level.select("pattern")), "pattern", "left_semi")
-        kept.append(alive)
-        live = alive.filter("valid <> X''").select("graph_id", "pattern", "members", "valid")
-    schema = "pattern array<string>, strict_support long, rough_support long, instances long"
-    lattice = spark.createDataFrame([], schema)
-    instances = spark.createDataFrame([], STATE)
-    for level in levels:
-        lattice = lattice.unionByName(level)
-    for alive in kept:
-        instances = instances.unionByName(alive.select(*instances.columns))
-    return Mined(cut(lattice.withColumn("size", F.size("pattern").cast("long"))), instances, visited, least, graphs)
+        live = stored(alive.filter((F.size("pattern") == last) & (F.octet_length("valid") > 0)).select("graph_id", "part", "pattern", "members", "valid"))
+        by_unit = live.groupBy("graph_id", "part").count()
+        count, heaviest = by_unit.agg(F.coalesce(F.sum("count"), F.lit(0)), F.coalesce(F.max("count"), F.lit(0))).first()
+        done = last
+    return Mined(lattice, instances, units, visited, cuts, least, graphs, steps)
 
 
 def mine_frequent(db: GraphDatabase, min_sup: int | str, gamma: str | float = "0.5", rules: Rules = FULL, max_size: int | None = None) -> DataFrame:
@@ -179,18 +125,12 @@ def mine_frequent(db: GraphDatabase, min_sup: int | str, gamma: str | float = "0
     return search(db, min_sup, gamma, rules, max_size).frequent
 
 
-def mine_closed(db: GraphDatabase, min_sup: int | str, gamma: str | float = "0.5", rules: Rules = FULL, closure: str = "ordered") -> DataFrame:
-    """Frequent closed patterns."""
-    close = {"ordered": closed_in_order, "definition": closed_by_definition}[closure]
-    return close(mine_frequent(db, min_sup, gamma, rules))
-
-
-def embeddings(mined: Mined, db: GraphDatabase, pattern: list[str]) -> DataFrame:
-    """graph_id, pattern, members (positions in the reduced database) of one pattern's embeddings."""
-    wanted = F.array(*map(F.lit, pattern))
-    return mined.instances.filter((F.col("pattern") == wanted) & F.col("strict")).select("graph_id", F.array_join("pattern", "|").alias("pattern"), F.hex("members").alias("members"))
+def mine_closed(db: GraphDatabase, min_sup: int | str, gamma: str | float = "0.5", rules: Rules = FULL, closure: str = "ordered", min_size: int = 1, max_size: int | None = None) -> DataFrame:
+    """Frequent closed patterns; ``min_size`` filters after closure, ``max_size`` bounds the search before it."""
+    closed = CLOSURES[closure](mine_frequent(db, min_sup, gamma, rules, max_size))
+    return closed.filter(F.col("size") >= min_size)
 
 
 def text(patterns: DataFrame) -> DataFrame:
     """Patterns with their labels joined by ``|``, as the queries print them."""
-    return patterns.select(F.array_join(F.array_sort("pattern"), "|").alias("pattern"), F.size("pattern").cast("long").alias("size"), "strict_support")
+    return patterns.select(pattern_text("pattern").alias("pattern"), F.size("pattern").cast("long").alias("size"), "strict_support")

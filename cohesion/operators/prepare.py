@@ -16,24 +16,37 @@ from cohesion.plans.lineage import small, stored
 
 @dataclass(frozen=True)
 class GraphDatabase:
+    """``count`` is the number of graphs where it is known, graphs that have lost all their vertices included."""
+
     vertices: DataFrame
     edges: DataFrame
+    count: int | None = None
 
     @property
     def graphs(self) -> int:
         """Number of graphs, those without edges included."""
-        return self.vertices.select("graph_id").distinct().count()
+        return self.count if self.count is not None else self.vertices.select("graph_id").distinct().count()
 
     def kept(self) -> GraphDatabase:
         """The same database, written to the shared folder once and read from there."""
-        return GraphDatabase(stored(self.vertices), stored(self.edges))
+        vertices = stored(self.vertices)
+        return GraphDatabase(vertices, stored(self.edges), GraphDatabase(vertices, vertices, self.count).graphs)
+
 
+def normalise(vertices: DataFrame, edges: DataFrame, closed: bool = False) -> GraphDatabase:
+    """Typed columns, no loops, no repeated, one-sided or dangling edges.
 
-def normalise(vertices: DataFrame, edges: DataFrame) -> GraphDatabase:
-    """Typed columns, no rows without a label, no loops, no repeated or one-sided edges."""
-    v = vertices.select(F.col("graph_id").cast("long"), F.col("vid").cast("long"), F.col("label").cast("string")).filter("label is not null and graph_id is not null and vid is not null")
-    v = v.groupBy("graph_id", "vid").agg(F.min("label").alias("label"))
+    Rows without an id are left out. A vertex without a label, or with two, is an error when the
+    rows are read. ``closed`` promises that all ends of edges are vertices, which saves two joins.
+    """
+    v = vertices.select(F.col("graph_id").cast("long"), F.col("vid").cast("long"), F.col("label").cast("string")).filter("graph_id is not null and vid is not null")
+    least, most = F.min("label"), F.max("label")
+    one = F.when(least.isNull() | (F.count("label") < F.count("*")), F.raise_error(F.lit("a vertex has no label"))).when(least != most, F.raise_error(F.lit("a vertex has two labels"))).otherwise(least)
+    v = v.groupBy("graph_id", "vid").agg(one.alias("label"))
     e = edges.select(F.col("graph_id").cast("long"), F.least("src", "dst").cast("long").alias("src"), F.greatest("src", "dst").cast("long").alias("dst")).filter("src < dst").distinct()
+    if not closed:
+        ends = v.select("graph_id", "vid")
+        e = e.join(ends.withColumnRenamed("vid", "src"), ["graph_id", "src"], "left_semi").join(ends.withColumnRenamed("vid", "dst"), ["graph_id", "dst"], "left_semi").select("graph_id", "src", "dst")
     return GraphDatabase(v, e)
 
 
@@ -43,12 +56,12 @@ def label_support(db: GraphDatabase) -> DataFrame:
 
 
 def reduce_database(db: GraphDatabase, min_sup: int) -> GraphDatabase:
-    """Without vertices of labels in fewer than ``min_sup`` graphs, and without their edges."""
+    """Without vertices of labels in fewer than ``min_sup`` graphs, and without their edges; every graph still counts."""
     labels = small(label_support(db).filter(F.col("rough_support") >= min_sup).select("label"))
     v = db.vertices.join(labels, "label", "left_semi").select("graph_id", "vid", "label")
     ends = v.select("graph_id", "vid")
     e = db.edges.join(ends.withColumnRenamed("vid", "src"), ["graph_id", "src"], "left_semi").join(ends.withColumnRenamed("vid", "dst"), ["graph_id", "dst"], "left_semi")
-    return GraphDatabase(v, e.select("graph_id", "src", "dst"))
+    return GraphDatabase(v, e.select("graph_id", "src", "dst"), db.count)
 
 
 def vertex_index(db: GraphDatabase) -> DataFrame:
@@ -57,9 +70,9 @@ def vertex_index(db: GraphDatabase) -> DataFrame:
     return db.vertices.select("graph_id", (F.row_number().over(order) - 1).alias("pos"), "vid", "label")
 
 
-def adjacency(db: GraphDatabase) -> DataFrame:
+def adjacency(db: GraphDatabase, index: DataFrame | None = None) -> DataFrame:
     """graph_id, pos, neighbours (sorted positions), degree: every edge stands at both ends."""
-    index = vertex_index(db)
+    index = vertex_index(db) if index is None else index
     a = index.select("graph_id", F.col("vid").alias("src"), F.col("pos").alias("a"))
     b = index.select("graph_id", F.col("vid").alias("dst"), F.col("pos").alias("b"))
     pairs = db.edges.join(a, ["graph_id", "src"]).join(b, ["graph_id", "dst"]).select("graph_id", F.explode(F.array(F.struct(F.col("a").alias("pos"), F.col("b").alias("to")), F.struct(F.col("b").alias("pos"), F.col("a").alias("to")))).alias("e"))
@@ -67,9 +80,9 @@ def adjacency(db: GraphDatabase) -> DataFrame:
     return out.withColumn("degree", F.size("neighbours").cast("long"))
 
 
-def label_index(db: GraphDatabase) -> DataFrame:
+def label_index(db: GraphDatabase, index: DataFrame | None = None) -> DataFrame:
     """label, graph_id, start_pos, end_pos: a label's vertices are one closed range per graph."""
-    return vertex_index(db).groupBy("label", "graph_id").agg(F.min("pos").alias("start_pos"), F.max("pos").alias("end_pos"))
+    return (vertex_index(db) if index is None else index).groupBy("label", "graph_id").agg(F.min("pos").alias("start_pos"), F.max("pos").alias("end_pos"))
 
 
 def index_cells(db: GraphDatabase) -> DataFrame:
@@ -82,12 +95,3 @@ def profile(db: GraphDatabase) -> DataFrame:
     """Graphs, vertices, distinct labels and edges of a database, as one row."""
     v = db.vertices.agg(F.count_distinct("graph_id").alias("graphs"), F.count("*").alias("vertices"), F.count_distinct("label").alias("labels"))
     return v.crossJoin(db.edges.agg(F.count("*").alias("edges")))
-
-
-def packed_graphs(db: GraphDatabase) -> DataFrame:
-    """One row per graph: its labels by position and its neighbour lists, for the search kernel."""
-    index = vertex_index(db)
-    near = adjacency(db).select("graph_id", "pos", "neighbours")
-    cell = F.struct("pos", "label", F.coalesce("neighbours", F.array().cast("array<int>")).alias("neighbours"))
-    rows = index.join(near, ["graph_id", "pos"], "left").groupBy("graph_id").agg(F.array_sort(F.collect_list(cell)).alias("cells"))
-    return rows.select("graph_id", F.col("cells.label").alias("labels"), F.col("cells.neighbours").alias("near"))

@@ -12,11 +12,12 @@ import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, BinaryType, DataType, StringType, StructType
 
-#: Rows up to which a side of two or three narrow columns is broadcast; beyond it Spark shuffles.
-BROADCAST_ROWS = 400_000
+#: Rows and bytes up to which a side is broadcast; beyond either Spark shuffles.
+BROADCAST_ROWS, BROADCAST_BYTES = 400_000, 64 << 20
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -39,17 +40,40 @@ def cut(frame: DataFrame) -> DataFrame:
     return frame.checkpoint(eager=True)
 
 
+def _path(spark: SparkSession, path: str):
+    jvm = spark.sparkContext._jvm
+    place = jvm.org.apache.hadoop.fs.Path(path)
+    return place, place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+
 def stored(frame: DataFrame) -> DataFrame:
     """The same rows, written as Parquet to the shared folder and read again (columns prune)."""
     spark = frame.sparkSession
     path = f"{shared_folder(spark)}/table-{uuid.uuid4().hex}"
     frame.write.parquet(path)
-    jvm = spark.sparkContext._jvm
-    place = jvm.org.apache.hadoop.fs.Path(path)
-    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(place)
+    place, system = _path(spark, path)
+    system.deleteOnExit(place)
     return spark.read.schema(frame.schema).parquet(path)
 
 
-def small(frame: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """``frame`` with a broadcast hint if it was counted and found to be at most ``rows`` long."""
-    return F.broadcast(frame) if frame.count() <= rows else frame
+def removed(spark: SparkSession, path: str) -> None:
+    """Deletes a folder of the shared storage whose rows nothing reads any more."""
+    place, system = _path(spark, path)
+    system.delete(place, True)
+
+
+def _bytes(value: Column, kind: DataType) -> Column:
+    if isinstance(kind, (StringType, BinaryType)):
+        return F.coalesce(F.octet_length(value), F.lit(0)) + 16
+    if isinstance(kind, ArrayType):
+        return F.coalesce(F.aggregate(value, F.lit(0), lambda n, x: n + _bytes(x, kind.elementType)), F.lit(0)) + 16
+    if isinstance(kind, StructType):
+        return sum((_bytes(value[f.name], f.dataType) for f in kind.fields), F.lit(16))
+    return F.lit(8)
+
+
+def small(frame: DataFrame, rows: int = BROADCAST_ROWS, most: int = BROADCAST_BYTES) -> DataFrame:
+    """``frame`` with a broadcast hint if its rows and bytes were counted and found to be few."""
+    width = sum((_bytes(F.col(f"`{f.name}`"), f.dataType) for f in frame.schema.fields), F.lit(0))
+    count, size = frame.agg(F.count("*"), F.coalesce(F.sum(width), F.lit(0))).first()
+    return F.broadcast(frame) if count <= rows and size <= most else frame

@@ -2,13 +2,19 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from html.parser import HTMLParser
 
-from pyspark.sql import Column, DataFrame, SparkSession
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from cohesion.operators.prepare import GraphDatabase, normalise
 
+#: Vectors of a graph that are multiplied with others at once.
+BLOCK = 256
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -32,28 +38,28 @@ def _shared(least: int) -> Callable[[DataFrame], DataFrame]:
 
 def dialogues(spark: SparkSession, sf_dir: str, least: int = 2) -> GraphDatabase:
     """Turns of a conversation, labelled by role, linked by at least ``least`` shared words."""
-    turns = table(spark, sf_dir, "conversations")
+    turns = table(spark, sf_dir, "conversations").filter("role is not null")
     words = F.filter(F.array_distinct(F.split(F.lower("text"), "[^a-zà-ÿ]+")), lambda w: F.length(w) >= 2)
     items = turns.select(F.col("conv_id").alias("graph_id"), F.col("turn").alias("vid"), F.explode(words).alias("word")).distinct()
-    return normalise(turns.select(F.col("conv_id").alias("graph_id"), F.col("turn").alias("vid"), F.col("role").alias("label")), _linked(items, ["word"], _shared(least)))
+    return normalise(turns.select(F.col("conv_id").alias("graph_id"), F.col("turn").alias("vid"), F.col("role").alias("label")), _linked(items, ["word"], _shared(least)), closed=True)
 
 
 DIALOGUES_SQL = """
 turns AS (SELECT conv_id AS graph_id, turn AS vid, min(role) AS label FROM conversations WHERE role IS NOT NULL GROUP BY ALL),
-words AS (SELECT DISTINCT conv_id AS graph_id, turn AS vid, unnest(regexp_split_to_array(lower(text), '[^a-zà-ÿ]+')) AS word FROM conversations),
+words AS (SELECT DISTINCT conv_id AS graph_id, turn AS vid, unnest(regexp_split_to_array(lower(text), '[^a-zà-ÿ]+')) AS word FROM conversations WHERE role IS NOT NULL),
 edges AS (SELECT a.graph_id, a.vid AS src, b.vid AS dst FROM words a JOIN words b USING (graph_id, word)
   WHERE a.vid < b.vid AND len(word) >= 2 GROUP BY ALL HAVING count(*) >= {least}),
 vertices AS (SELECT graph_id, vid, label FROM turns)
 """
 
 
-def baskets(spark: SparkSession, sf_dir: str, label: str = "p_type") -> GraphDatabase:
-    """Parts of a customer's year, labelled by ``label``, linked if one order holds both."""
-    orders = table(spark, sf_dir, "orders").select("o_orderkey", (F.col("o_custkey") * 10000 + F.year("o_orderdate")).alias("graph_id"))
+def baskets(spark: SparkSession, sf_dir: str, label: str = "p_type", customers: int | None = None) -> GraphDatabase:
+    """Parts of a customer's year, labelled by ``label``, linked if one order holds both; of all customers or those below an id."""
+    orders = table(spark, sf_dir, "orders").filter(F.col("o_custkey") < customers if customers else F.lit(True)).select("o_orderkey", (F.col("o_custkey") * 10000 + F.year("o_orderdate")).alias("graph_id"))
     lines = table(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("o_orderkey"), F.col("l_partkey").alias("vid")).distinct()
     items = orders.join(lines, "o_orderkey")
     parts = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("vid"), F.col(label).alias("label"))
-    return normalise(items.select("graph_id", "vid").distinct().join(parts, "vid"), _linked(items, ["o_orderkey"], _shared(1)))
+    return normalise(items.select("graph_id", "vid").distinct().join(parts, "vid"), _linked(items, ["o_orderkey"], _shared(1)), closed=True)
 
 
 BASKETS_SQL = """
@@ -65,44 +71,113 @@ vertices AS (SELECT DISTINCT graph_id, vid, {label}::VARCHAR AS label FROM items
 
 
 def event_days(spark: SparkSession, sf_dir: str) -> GraphDatabase:
-    """Users of a day, linked if they did the same kind of thing in the same hour."""
-    events = table(spark, sf_dir, "events")
-    items = events.select(F.dayofmonth("ts").alias("graph_id"), F.hour("ts").alias("hour"), "event_type", F.col("user_id").alias("vid")).distinct()
+    """Users of a day (its number since 1970), linked if they did the same kind of thing in the same hour."""
+    items = event_items(table(spark, sf_dir, "events"))
     vertices = items.select("graph_id", "vid", F.concat(F.lit("u"), F.col("vid").cast("string")).alias("label")).distinct()
-    return normalise(vertices, _linked(items, ["hour", "event_type"], _shared(1)))
+    return normalise(vertices, _linked(items, ["hour", "event_type"], _shared(1)), closed=True)
+
+
+def event_items(events: DataFrame) -> DataFrame:
+    """graph_id, hour, event_type, vid: who did what in which hour of which day; rows without a user or a time are left out."""
+    rows = events.filter("ts is not null and user_id is not null")
+    return rows.select(F.unix_date(F.to_date("ts")).cast("long").alias("graph_id"), F.hour("ts").alias("hour"), "event_type", F.col("user_id").alias("vid")).distinct()
 
 
 EVENT_DAYS_SQL = """
-items AS (SELECT DISTINCT day(ts) AS graph_id, hour(ts) AS hour, event_type, user_id AS vid FROM events),
+items AS (SELECT DISTINCT date_diff('day', DATE '1970-01-01', ts::DATE) AS graph_id, hour(ts) AS hour, event_type, user_id AS vid FROM events),
 edges AS (SELECT DISTINCT a.graph_id, a.vid AS src, b.vid AS dst FROM items a JOIN items b USING (graph_id, hour, event_type) WHERE a.vid < b.vid),
 vertices AS (SELECT DISTINCT graph_id, vid, 'u' || vid AS label FROM items)
 """
 
 
+def _related(measure: Callable[[np.ndarray, np.ndarray, np.ndarray, np.ndarray], np.ndarray]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """Edges between two blocks of series: dense matrices over the buckets that either has."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for data in batches:
+            graphs, rows, others, same = (data.column(n).to_pylist() for n in ("graph_id", "rows", "others", "same"))
+            for graph, a, b, equal in zip(graphs, rows, others, same, strict=True):
+                places = {x: i for i, x in enumerate(sorted({p["bucket"] for r in (*a, *b) for p in r["points"]}))}
+                (x, hx), (y, hy) = _dense(a, places), _dense(b, places)
+                near = measure(x, hx, y, hy)
+                if equal:
+                    near = np.triu(near, 1)
+                i, j = np.nonzero(near)
+                ids, to = np.array([r["vid"] for r in a], np.int64)[i], np.array([r["vid"] for r in b], np.int64)[j]
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(i), graph, np.int64)), pa.array(np.minimum(ids, to)), pa.array(np.maximum(ids, to))], names=["graph_id", "src", "dst"])
+
+    return run
+
+
+def _dense(rows: list[dict], places: dict) -> tuple[np.ndarray, np.ndarray]:
+    values, has = np.zeros((len(rows), len(places))), np.zeros((len(rows), len(places)))
+    for i, r in enumerate(rows):
+        at = [places[p["bucket"]] for p in r["points"]]
+        values[i, at], has[i, at] = [p["value"] for p in r["points"]], 1
+    return values, has
+
+
+def _blocked(series: DataFrame, measure, block: int = BLOCK) -> DataFrame:
+    """Edges among the series (graph_id, vid, bucket, value) of each graph, by products of blocks.
+
+    A graph's series are dealt into blocks; each pair of blocks is one row, multiplied in one task.
+    """
+    lines = series.groupBy("graph_id", "vid").agg(F.collect_list(F.struct("bucket", "value")).alias("points"))
+    parts = lines.groupBy("graph_id").agg(F.ceil(F.count("*") / block).cast("int").alias("parts"))
+    dealt = lines.join(parts, "graph_id").withColumn("block", F.pmod(F.xxhash64("vid"), F.col("parts")).cast("int"))
+    blocks = dealt.groupBy("graph_id", "block").agg(F.collect_list(F.struct("vid", "points")).alias("rows"))
+    pairs = blocks.join(blocks.select("graph_id", F.col("block").alias("other"), F.col("rows").alias("others")), "graph_id").filter("block <= other")
+    return pairs.select("graph_id", "rows", "others", (F.col("block") == F.col("other")).alias("same")).mapInArrow(_related(measure), "graph_id long, src long, dst long")
+
+
+def correlated(theta: float, common: int):
+    """Whether the correlation over the buckets that both series have reaches ``theta``, rounded to nine places."""
+
+    def measure(x: np.ndarray, hx: np.ndarray, y: np.ndarray, hy: np.ndarray) -> np.ndarray:
+        x, y = ((v - (v.sum(1) / np.maximum(h.sum(1), 1))[:, None]) * h for v, h in ((x, hx), (y, hy)))
+        n = hx @ hy.T
+        sx, sy, sxy, sxx, syy = x @ hy.T, hx @ y.T, x @ y.T, x**2 @ hy.T, hx @ (y**2).T
+        with np.errstate(divide="ignore", invalid="ignore"):
+            r = (n * sxy - sx * sy) / np.sqrt((n * sxx - sx**2) * (n * syy - sy**2))
+        return (n >= common) & (np.round(np.nan_to_num(r, nan=-2.0), 9) >= theta)
+
+    return measure
+
+
+def alike(theta: float):
+    """Whether the cosine of two vectors reaches ``theta``, rounded to nine places."""
+
+    def measure(x: np.ndarray, hx: np.ndarray, y: np.ndarray, hy: np.ndarray) -> np.ndarray:
+        with np.errstate(divide="ignore", invalid="ignore"):
+            r = (x @ y.T) / np.sqrt((x**2).sum(1)[:, None] * (y**2).sum(1)[None, :])
+        return np.round(np.nan_to_num(r, nan=-2.0), 9) >= theta
+
+    return measure
+
+
 def correlation_edges(series: DataFrame, theta: float, common: int) -> DataFrame:
     """Pairs of a graph's series (graph_id, vid, bucket, value) whose correlation reaches ``theta``."""
+    return _blocked(series, correlated(theta, common))
 
-    def keep(pairs: DataFrame) -> DataFrame:
-        fit = pairs.groupBy("graph_id", "src", "dst").agg(F.corr("value", "other").alias("r"), F.count("*").alias("n"))
-        return fit.filter((F.col("n") >= common) & (F.round("r", 9) >= theta)).select("graph_id", "src", "dst")
 
-    other = series.select("graph_id", "bucket", F.col("vid").alias("dst"), F.col("value").alias("other"))
-    return keep(series.withColumnRenamed("vid", "src").join(other, ["graph_id", "bucket"]).filter("src < dst"))
+def sold(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """graph_id (year), bucket (week), vid, label (brand) and v (price) of every line."""
+    lines = table(spark, sf_dir, "lineitem").select("l_partkey", "l_shipdate", F.year("l_shipdate").alias("graph_id"), F.weekofyear("l_shipdate").alias("bucket"), F.col("l_extendedprice").cast("double").alias("v"))
+    brands = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), F.regexp_replace("p_brand", "[^0-9]", "").cast("long").alias("vid"), F.col("p_brand").alias("label"))
+    return lines.filter("graph_id is not null").join(brands, "l_partkey")
 
 
 def market(spark: SparkSession, sf_dir: str, theta: float = 0.2, common: int = 20) -> GraphDatabase:
     """Brands of a year, linked where their weekly revenues correlate."""
-    lines = table(spark, sf_dir, "lineitem").select("l_partkey", F.year("l_shipdate").alias("graph_id"), F.weekofyear("l_shipdate").alias("bucket"), F.col("l_extendedprice").cast("double").alias("v"))
-    brands = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), F.regexp_replace("p_brand", "[^0-9]", "").cast("long").alias("vid"), F.col("p_brand").alias("label"))
-    rows = lines.filter(F.col("graph_id").between(1995, 2001)).join(brands, "l_partkey")
+    rows = sold(spark, sf_dir)
     series = rows.groupBy("graph_id", "vid", "bucket").agg(F.sum("v").alias("value"))
-    return normalise(rows.select("graph_id", "vid", "label").distinct(), correlation_edges(series, theta, common))
+    return normalise(rows.select("graph_id", "vid", "label").distinct(), correlation_edges(series, theta, common), closed=True)
 
 
 MARKET_SQL = """
 sold AS (SELECT year(l_shipdate) AS graph_id, weekofyear(l_shipdate) AS bucket, l_extendedprice::DOUBLE AS v,
     regexp_replace(p_brand, '[^0-9]', '', 'g')::BIGINT AS vid, p_brand AS label
-  FROM lineitem JOIN part ON l_partkey = p_partkey WHERE year(l_shipdate) BETWEEN 1995 AND 2001),
+  FROM lineitem JOIN part ON l_partkey = p_partkey),
 series AS (SELECT graph_id, vid, bucket, sum(v) AS value FROM sold GROUP BY ALL),
 edges AS (SELECT a.graph_id, a.vid AS src, b.vid AS dst FROM series a JOIN series b USING (graph_id, bucket)
   WHERE a.vid < b.vid GROUP BY ALL HAVING count(*) >= {common} AND round(corr(a.value, b.value), 9) >= {theta}),
@@ -127,6 +202,172 @@ vertices AS (SELECT DISTINCT graph_id, vid, r_name AS label FROM items JOIN supp
 """
 
 
+def weekly(spark: SparkSession, sf_dir: str, weeks: int = 8) -> DataFrame:
+    """graph_id (year * 10 + half), vid, bucket (week), value: brands' revenues, as trailing means over ``weeks`` rows."""
+    rows = sold(spark, sf_dir).select("vid", F.date_trunc("week", "l_shipdate").cast("date").alias("week"), "v")
+    sums = rows.groupBy("vid", "week").agg(F.sum("v").alias("v"))
+    trailing = Window.partitionBy("vid").orderBy("week").rowsBetween(1 - weeks, 0)
+    half = F.year("week") * 10 + F.when(F.month("week") <= 6, 1).otherwise(2)
+    return sums.select(half.cast("long").alias("graph_id"), "vid", F.unix_date("week").cast("long").alias("bucket"), F.avg("v").over(trailing).alias("value"))
+
+
+def market_smooth(spark: SparkSession, sf_dir: str, theta: float = 0.6, common: int = 20) -> GraphDatabase:
+    """Brands of a half-year, linked where the trailing means of their revenues correlate."""
+    series = weekly(spark, sf_dir)
+    vertices = series.select("graph_id", "vid", F.col("vid").cast("string").alias("label")).distinct()
+    return normalise(vertices, correlation_edges(series, theta, common), closed=True)
+
+
+MARKET_SMOOTH_SQL = """
+sums AS (SELECT regexp_replace(p_brand, '[^0-9]', '', 'g')::BIGINT AS vid, date_trunc('week', l_shipdate)::DATE AS week, sum(l_extendedprice::DOUBLE) AS v
+  FROM lineitem JOIN part ON l_partkey = p_partkey WHERE l_shipdate IS NOT NULL GROUP BY ALL),
+series AS (SELECT year(week) * 10 + CASE WHEN month(week) <= 6 THEN 1 ELSE 2 END AS graph_id, vid, date_diff('day', DATE '1970-01-01', week) AS bucket,
+  avg(v) OVER (PARTITION BY vid ORDER BY week ROWS BETWEEN 7 PRECEDING AND CURRENT ROW) AS value FROM sums),
+edges AS (SELECT a.graph_id, a.vid AS src, b.vid AS dst FROM series a JOIN series b USING (graph_id, bucket)
+  WHERE a.vid < b.vid GROUP BY ALL HAVING count(*) >= {common} AND round(corr(a.value, b.value), 9) >= {theta}),
+vertices AS (SELECT DISTINCT graph_id, vid, vid::VARCHAR AS label FROM series)
+"""
+
+
+def vectors(spark: SparkSession, sf_dir: str, theta: float = 0.3, groups: int = 10) -> GraphDatabase:
+    """Vectors dealt into graphs by id, labelled by class, linked where their cosine reaches ``theta``."""
+    rows = table(spark, sf_dir, "embeddings").select((F.col("vec_id") % groups).cast("long").alias("graph_id"), F.col("vec_id").alias("vid"), F.col("label").cast("string").alias("label"), "embedding").filter("label is not null")
+    points = rows.select("graph_id", "vid", F.posexplode(F.col("embedding").cast("array<double>")).alias("bucket", "value"))
+    return normalise(rows.select("graph_id", "vid", "label"), _blocked(points, alike(theta)), closed=True)
+
+
+VECTORS_SQL = """
+vertices AS (SELECT vec_id % {groups} AS graph_id, vec_id AS vid, label::VARCHAR AS label FROM embeddings WHERE label IS NOT NULL),
+edges AS (SELECT a.vec_id % {groups} AS graph_id, a.vec_id AS src, b.vec_id AS dst FROM embeddings a JOIN embeddings b ON a.vec_id % {groups} = b.vec_id % {groups} AND a.vec_id < b.vec_id
+  WHERE a.label IS NOT NULL AND b.label IS NOT NULL AND round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 9) >= {theta})
+"""
+
+
+class _Elements(HTMLParser):
+    """Elements in order, each with its parent and its sibling before it; void elements have no content."""
+
+    #: Elements that HTML closes by themselves.
+    VOID = frozenset("area base br col embed hr img input link meta source track wbr".split())
+
+    def __init__(self):
+        super().__init__()
+        self.tags, self.links, self.path = [], [], [[None, None]]  # element, its last child so far
+
+    def handle_starttag(self, tag, attrs):
+        n, above = len(self.tags), self.path[-1]
+        self.tags.append(tag)
+        self.links += [(x, n) for x in dict.fromkeys(above) if x is not None]
+        above[1] = n
+        if tag not in self.VOID:
+            self.path.append([n, None])
+
+    def handle_endtag(self, tag):
+        for at in range(len(self.path) - 1, 0, -1):
+            if self.tags[self.path[at][0]] == tag:
+                del self.path[at:]
+                return
+
+
+def _parsed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    pair = pa.list_(pa.struct([("src", pa.int64()), ("dst", pa.int64())]))
+    for batch in batches:
+        tags, links = [], []
+        for html in batch.column("html").to_pylist():
+            reader = _Elements()
+            reader.feed(html or "")
+            tags.append(reader.tags)
+            links.append([{"src": a, "dst": b} for a, b in reader.links])
+        yield pa.RecordBatch.from_arrays([batch.column("graph_id"), pa.array(tags, pa.list_(pa.string())), pa.array(links, pair)], names=["graph_id", "tags", "links"])
+
+
+def pages(spark: SparkSession, sf_dir: str) -> GraphDatabase:
+    """Elements of a page, labelled by tag, linked with their parent and the sibling before them."""
+    read = table(spark, sf_dir, "pages").select(F.col("page_id").cast("long").alias("graph_id"), "html").filter("graph_id is not null").mapInArrow(_parsed, "graph_id long, tags array<string>, links array<struct<src:bigint,dst:bigint>>")
+    vertices = read.select("graph_id", F.posexplode("tags").alias("vid", "label"))
+    return normalise(vertices, read.select("graph_id", F.explode("links").alias("e")).select("graph_id", "e.src", "e.dst"), closed=True)
+
+
+def near_copies(spark: SparkSession, sf_dir: str, shared: int = 20, most: int = 10) -> GraphDatabase:
+    """Documents under two views: graph 1 links those that share ``shared`` rare 4-word runs, graph 2 those that share a rare line.
+
+    Rare means in 2 to ``most`` documents, so pairs are made of short lists only. Documents without any link are left out.
+    """
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text").filter("doc_id is not null and text is not null")
+    words = F.array_remove(F.split(F.lower("text"), "[^a-z0-9]+"), "")
+    runs = docs.select("doc_id", words.alias("w")).filter(F.size("w") >= 4)
+    keys = runs.select(F.lit(1).alias("graph_id"), F.col("doc_id").alias("vid"), F.explode(F.transform(F.sequence(F.lit(1), F.size("w") - 3), lambda i: F.array_join(F.slice("w", i, F.lit(4)), " "))).alias("key"))
+    lines = docs.select(F.lit(2).alias("graph_id"), F.col("doc_id").alias("vid"), F.explode(F.split("text", "\n")).alias("key")).filter(F.length("key") >= 20)
+    items = keys.unionByName(lines).distinct()
+    rare = items.groupBy("graph_id", "key").agg(F.collect_list("vid").alias("vids"), F.count("*").alias("n")).filter(F.col("n").between(2, most))
+    pairs = rare.select("graph_id", F.explode(F.transform(F.array_sort("vids"), lambda a: F.struct(a.alias("src"), F.filter("vids", lambda b: b > a).alias("to")))).alias("e")).select("graph_id", "e.src", F.explode("e.to").alias("dst"))
+    edges = pairs.groupBy("graph_id", "src", "dst").agg(F.count("*").alias("n")).filter(F.col("n") >= F.when(F.col("graph_id") == 1, shared).otherwise(1)).select("graph_id", "src", "dst")
+    linked = edges.select(F.explode(F.array("src", "dst")).alias("vid")).distinct()
+    vertices = linked.select(F.explode(F.array(F.lit(1), F.lit(2))).alias("graph_id"), "vid", F.col("vid").cast("string").alias("label"))
+    return normalise(vertices, edges, closed=True)
+
+
+NEAR_COPIES_SQL = """
+cleaned AS (SELECT doc_id, list_filter(regexp_split_to_array(lower(text), '[^a-z0-9]+'), lambda x: x <> '') AS w FROM documents WHERE text IS NOT NULL),
+items AS (SELECT DISTINCT 1 AS graph_id, doc_id AS vid, unnest(list_transform(generate_series(1, len(w) - 3), lambda i: array_to_string(w[i:i + 3], ' '))) AS key FROM cleaned WHERE len(w) >= 4
+  UNION SELECT DISTINCT 2, doc_id, key FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS key FROM documents) WHERE len(key) >= 20),
+rare AS (SELECT graph_id, key FROM items GROUP BY ALL HAVING count(*) BETWEEN 2 AND {most}),
+held AS (SELECT i.* FROM items i JOIN rare USING (graph_id, key)),
+edges AS MATERIALIZED (SELECT graph_id, a.vid AS src, b.vid AS dst FROM held a JOIN held b USING (graph_id, key) WHERE a.vid < b.vid GROUP BY ALL HAVING count(*) >= CASE WHEN graph_id = 1 THEN {shared} ELSE 1 END),
+linked AS (SELECT src AS vid FROM edges UNION SELECT dst FROM edges),
+vertices AS (SELECT g.graph_id, vid, vid::VARCHAR AS label FROM linked, (SELECT unnest([1, 2]) AS graph_id) g)
+"""
+
+
+def co_purchase(spark: SparkSession, sf_dir: str, least: int = 3) -> GraphDatabase:
+    """Customers of a brand, labelled by market segment, linked by at least ``least`` shared parts of the brand."""
+    number: Column = F.regexp_replace("p_brand", "[^0-9]", "").cast("long")
+    parts = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), number.alias("graph_id"))
+    orders = table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("l_orderkey"), F.col("o_custkey").alias("vid"))
+    items = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey").join(orders, "l_orderkey").select("l_partkey", "vid").distinct().join(parts, "l_partkey")
+    labels = table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("vid"), F.col("c_mktsegment").alias("label"))
+    return normalise(items.select("graph_id", "vid").distinct().join(labels, "vid"), _linked(items, ["l_partkey"], _shared(least)))
+
+
+CO_PURCHASE_SQL = """
+items AS (SELECT DISTINCT l_partkey, o_custkey AS vid, regexp_replace(p_brand, '[^0-9]', '', 'g')::BIGINT AS graph_id
+  FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey),
+edges AS (SELECT a.graph_id, a.vid AS src, b.vid AS dst FROM items a JOIN items b USING (graph_id, l_partkey) WHERE a.vid < b.vid GROUP BY ALL HAVING count(*) >= {least}),
+vertices AS (SELECT DISTINCT graph_id, vid, c_mktsegment AS label FROM items JOIN customer ON vid = c_custkey)
+"""
+
+
+def synthetic(spark: SparkSession, graphs: int = 200, labels: int = 50, size: int = 6, patterns: int = 20, vertices: int = 20, seed: int = 7, noise: float = 0.05) -> GraphDatabase:
+    """A seeded random database: ``graphs`` graphs of about ``vertices`` vertices over ``labels`` labels.
+
+    ``patterns`` label groups of about ``size`` are drawn once; a graph holds some of them, each as a dense
+    group of its vertices, and random edges among all. A graph is made from the seed and its number
+    alone, so any task makes the same one.
+    """
+    kind = pa.list_(pa.struct([("src", pa.int64()), ("dst", pa.int64())]))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        drawn = np.random.default_rng(seed)
+        pool = [drawn.integers(0, labels, max(2, drawn.poisson(size))) for _ in range(patterns)]
+        for batch in batches:
+            tags, links = [], []
+            for g in batch.column("id").to_pylist():
+                r = np.random.default_rng([seed, g])
+                wanted, own, edges = max(1, r.poisson(vertices)), [], set()
+                while len(own) < wanted:
+                    group = pool[min(int(r.exponential(patterns / 4)), patterns - 1)]
+                    at = range(len(own), len(own) + len(group))
+                    own += [f"L{x}" for x in group.tolist()]
+                    edges |= {(a, b) for a in at for b in at if a < b and r.random() < 0.9}
+                edges |= {(a, b) for a in range(len(own)) for b in range(a + 1, len(own)) if r.random() < noise}
+                tags.append(own)
+                links.append([{"src": a, "dst": b} for a, b in sorted(edges)])
+            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(tags, pa.list_(pa.string())), pa.array(links, kind)], names=["graph_id", "tags", "links"])
+
+    made = spark.range(graphs).mapInArrow(run, "graph_id long, tags array<string>, links array<struct<src:bigint,dst:bigint>>")
+    rows = made.select("graph_id", F.posexplode("tags").alias("vid", "label"))
+    return normalise(rows, made.select("graph_id", F.explode("links").alias("e")).select("graph_id", "e.src", "e.dst"), closed=True)
+
+
 def replicated(db: GraphDatabase, times: int) -> GraphDatabase:
     """``times`` copies of every graph, under new graph ids."""
     copies = F.explode(F.sequence(F.lit(0), F.lit(times - 1)))
@@ -134,4 +375,4 @@ def replicated(db: GraphDatabase, times: int) -> GraphDatabase:
     def again(frame: DataFrame) -> DataFrame:
         return frame.withColumn("copy", copies).withColumn("graph_id", F.col("graph_id") * times + F.col("copy")).drop("copy")
 
-    return GraphDatabase(again(db.vertices), again(db.edges))
+    return GraphDatabase(again(db.vertices), again(db.edges), db.count and db.count * times)

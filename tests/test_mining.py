@@ -55,7 +55,7 @@ def test_closures_agree(db, gamma):
     frequent, closed = brute(gamma, 1)
     got = mine.mine_frequent(db, 1, gamma)
     assert read(got) == frequent
-    assert read(closure.closed_in_order(got)) == read(closure.closed_by_definition(got)) == closed
+    assert all(read(close(got)) == closed for close in closure.CLOSURES.values())
 
 
 def test_index_cells(db):
