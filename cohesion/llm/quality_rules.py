@@ -1,9 +1,11 @@
 """Quality rules: a table of thresholds compiled into one projection of Spark functions.
 
-``measures`` counts, per text, what the rules need, with array and string functions only: words,
+``measured`` counts, per text, what the rules need, with array and string functions only: words,
 characters in words, symbols, repeated lines, words in repeated 3-word windows, stop words.
 ``RULES`` is the table: a rule's name, a ratio of two measures (or one measure) and its bounds. The
 whole table becomes one column per rule and one verdict, in one projection without a user function.
+Words and lines are bound to lambda variables: wherever the optimiser moves the verdict, even into a
+filter, a text is cut once.
 
 Repeated windows are found in time n log n for any text: their 64-bit hashes are sorted, equal
 neighbours give the repeated ones, and positions are looked up in that set while it is small, else
@@ -68,60 +70,94 @@ def repeated_window_words(words: Column, size: int = 3) -> Column:
     return F.when(F.size(words) <= size, 0).otherwise(let(windows, of)).cast("long")
 
 
-def measures(docs: DataFrame) -> DataFrame:
-    """``docs`` with the measures of each text as long columns."""
-    text = F.coalesce(F.col("text"), F.lit(""))
+def running(values: Column, combine, back: bool = False, sizes: tuple[int, ...] = (512,)) -> Column:
+    """Running totals of an array under an associative ``combine``; from the end if ``back``.
+
+    The array is cut into chunks, each summed up by itself, and the chunks' totals are summed up in the
+    same way: no array that grows element by element is longer than a chunk, so time follows the length.
+    """
+    if back:
+        return F.reverse(running(F.reverse(values), combine, sizes=sizes))
+
+    def grown(part: Column) -> Column:
+        return F.aggregate(F.slice(part, F.lit(2), F.size(part)), F.slice(part, 1, 1), lambda a, x: F.concat(a, F.array(combine(F.element_at(a, -1), x))))
+
+    if not sizes:
+        return let(values, grown)
+
+    def of(s: Column) -> Column:
+        chunks = F.transform(F.sequence(F.lit(0), F.floor((F.size(s) - 1) / sizes[0]).cast("int")), lambda c: grown(F.slice(s, c * sizes[0] + 1, F.lit(sizes[0]))))
+
+        def joined(parts: Column) -> Column:
+            totals = running(F.transform(parts, lambda part: F.get(part, F.size(part) - 1)), combine, sizes=sizes[1:])
+            return let(totals, lambda t: F.flatten(F.transform(parts, lambda part, c: F.when(c == 0, part).otherwise(F.transform(part, lambda x: combine(F.get(t, c - 1), x))))))
+
+        return F.when(F.size(s) <= sizes[0], grown(s)).otherwise(let(chunks, joined))
+
+    return let(values, of)
+
+
+def measured(text: Column) -> Column:
+    """A struct of the measures of a text, all long; its words and its lines are cut once."""
+    whole = F.coalesce(text, F.lit(""))
     word = r"[^\x20\x09-\x0D]"
-    cut = docs.withColumns({
-        "_words": F.array_remove(F.split(text, r"[\x20\x09-\x0D]+"), ""),
-        "_lines": F.filter(F.split(text, "\n"), lambda line: line.rlike(word)),
-    })
-    w, lines = F.col("_words"), F.col("_lines")
-    return cut.withColumns({
-        "n_words": F.size(w).cast("long"),
-        "word_chars": F.length(F.array_join(w, "")).cast("long"),
-        "n_symbols": F.length(F.regexp_replace(text, r"[^#*$%&|<>]+", "")).cast("long"),
-        "n_lines": F.size(lines).cast("long"),
-        "n_dup_lines": (F.size(lines) - F.size(F.array_distinct(lines))).cast("long"),
-        "n_listed_lines": F.size(F.filter(lines, lambda line: line.rlike(r"^[\x20\x09]*([*•-]|[0-9]+[.)])"))).cast("long"),
-        "n_repeat_words": repeated_window_words(w),
-        "n_stop_words": F.size(F.filter(w, lambda x: x.isin(STOP_WORDS))).cast("long"),
-    }).drop("_words", "_lines")
-
-
-def compiled(rules=RULES) -> dict[str, Column]:
-    """One boolean column per rule: true where the rule holds."""
+
+    def counts(w: Column, lines: Column) -> Column:
+        each = {
+            "n_words": F.size(w),
+            "word_chars": F.length(F.array_join(w, "")),
+            "n_symbols": F.length(F.regexp_replace(whole, r"[^#*$%&|<>]+", "")),
+            "n_lines": F.size(lines),
+            "n_dup_lines": F.size(lines) - F.size(F.array_distinct(lines)),
+            "n_listed_lines": F.size(F.filter(lines, lambda line: line.rlike(r"^[\x20\x09]*([*•-]|[0-9]+[.)])"))),
+            "n_repeat_words": repeated_window_words(w),
+            "n_stop_words": F.size(F.filter(w, lambda x: x.isin(STOP_WORDS))),
+        }
+        return F.struct(*(value.cast("long").alias(name) for name, value in each.items()))
+
+    words = F.array_remove(F.split(whole, r"[\x20\x09-\x0D]+"), "")
+    lines = F.filter(F.split(whole, "\n"), lambda line: line.rlike(word))
+    return let(words, lambda w: let(lines, lambda rows: counts(w, rows)))
+
+
+def compiled(m: Column, rules=RULES) -> dict[str, Column]:
+    """One boolean per rule over the measures ``m``: true where the rule holds."""
     out = {}
     for name, top, bottom, least, most in rules:
-        value = F.try_divide(F.col(top), F.col(bottom)) if bottom else F.col(top).cast("double")
+        value = F.try_divide(m[top], m[bottom]) if bottom else m[top].cast("double")
         held = [value >= least] * (least is not None) + [value <= most] * (most is not None)
         test = held[0] if len(held) == 1 else held[0] & held[1]
         out[f"rule_{name}"] = F.coalesce(test, F.lit(False))
     return out
 
 
+def base_failed(m: Column) -> Column:
+    return (m["n_words"] < 50) | (100 * m["n_repeat_words"] > 50 * m["n_words"])
+
+
+def verdict(m: Column, rules=RULES) -> Column:
+    """Whether the measures ``m`` pass the base test and every rule."""
+    out = ~base_failed(m)
+    for test in compiled(m, rules).values():
+        out &= test
+    return out
+
+
 def judged(docs: DataFrame, rules=RULES) -> DataFrame:
-    """``docs`` with its measures, ``base_failed``, a column per rule, and ``kept``."""
-    tests = compiled(rules)
-    failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
-    out = measures(docs).withColumn("base_failed", failed).withColumns(tests)
-    verdict = ~F.col("base_failed")
-    for name in tests:
-        verdict &= F.col(name)
-    return out.withColumn("kept", verdict)
+    """doc_id, the measures, ``base_failed``, a column per rule, and ``kept``."""
+    m = F.col("m")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), measured(F.col("text")).alias("m"))
+    return rows.select("doc_id", "m.*", base_failed(m).alias("base_failed"), *(test.alias(name) for name, test in compiled(m, rules).items()), verdict(m, rules).alias("kept"))
 
 
 def summary(docs: DataFrame) -> DataFrame:
     """The counts and verdict per document."""
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return judged(rows).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
+    return judged(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
-def passed(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` that the rules keep; a narrow projection judges, the row stays whole."""
-    names = docs.columns
-    inner = docs.select(F.struct(*names).alias("_row"), F.col("text").alias("text"))
-    return judged(inner).filter("kept").select(*(F.col("_row")[n].alias(n) for n in names))
+def passed(docs: DataFrame, rules=RULES) -> DataFrame:
+    """The rows of ``docs`` that the rules keep: one filter whose condition cuts each text once."""
+    return docs.filter(let(measured(F.col("text")), lambda m: verdict(m, rules)))
 
 
 _WORD = r"[^ \t\n\x0B\f\r]"
