@@ -16,7 +16,6 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cohesion.operators.prepare import GraphDatabase, adjacency, index_cells, label_index, label_support, reduce_database, vertex_index
-from cohesion.plans.lineage import small
 
 BUCKETS = 16
 #: Where lookups read: the source anew for each, memory, adjacency on disk, both on disk, or disk by the label's bucket.
@@ -66,7 +65,7 @@ class StoredIndex:
 
     def database(self) -> GraphDatabase:
         """The reduced database, from the index alone; a vertex's id is its stored position."""
-        kept = self.table("vertices").join(small(self.frequent_labels.select("label")), "label", "left_semi").select("graph_id", F.col("pos").cast("long").alias("vid"), "label")
+        kept = self.table("vertices").join(self.frequent_labels.select("label"), "label", "left_semi").select("graph_id", F.col("pos").cast("long").alias("vid"), "label")
         edges = self.table("adjacency").select("graph_id", F.col("pos").cast("long").alias("src"), F.explode("neighbours").alias("dst")).filter("src < dst")
         return GraphDatabase(kept, edges.select("graph_id", "src", F.col("dst").cast("long").alias("dst")), self.graphs)
 
@@ -91,7 +90,8 @@ class StoredIndex:
 
     @cached_property
     def _held(self) -> dict[str, DataFrame]:
-        return {name: self.table(name).persist() for name in ("labels", "adjacency")}
+        # Under a plan of their own, so that lookups on disk are not answered from memory.
+        return {name: self.table(name).withColumn("held", F.lit(True)).persist() for name in ("labels", "adjacency")}
 
     def size(self) -> int:
         """Bytes on disk."""

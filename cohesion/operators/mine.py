@@ -29,7 +29,7 @@ from cohesion.operators.closure import CLOSURES
 from cohesion.operators.kernel import CUTS, FULL, PREDECESSOR, STATE, UNPRUNED, Rules, candidates, grow
 from cohesion.operators.prepare import GraphDatabase, reduce_database
 from cohesion.operators.units import ROOTS, root_units
-from cohesion.plans.lineage import cut, small, stored
+from cohesion.plans.lineage import cut, stored
 
 __all__ = ["FULL", "PREDECESSOR", "UNPRUNED", "Mined", "Rules", "candidates", "mine_closed", "mine_frequent", "search", "text"]
 
@@ -67,9 +67,9 @@ def _counted(grown: DataFrame, least: int) -> DataFrame:
 def _dealt(units: DataFrame, live: DataFrame, heaviest: int) -> DataFrame:
     """Units and instances in one table; a unit of many instances once per share of them."""
     rows = live.select("graph_id", "part", F.lit(1).alias("kind"), F.lit(0).alias("salt"), "pattern", "members", "valid")
-    held = units.join(small(live.select("graph_id", "part").distinct()), ["graph_id", "part"], "left_semi").withColumn("shares", F.lit(1))
+    held = units.join(live.select("graph_id", "part").distinct(), ["graph_id", "part"], "left_semi").withColumn("shares", F.lit(1))
     if heaviest > SPLIT:
-        shares = small(cut(live.groupBy("graph_id", "part").agg(F.ceil(F.count("*") / SPLIT).cast("int").alias("shares"))))
+        shares = cut(live.groupBy("graph_id", "part").agg(F.ceil(F.count("*") / SPLIT).cast("int").alias("shares")))
         rows = rows.join(shares, ["graph_id", "part"]).withColumn("salt", F.pmod(F.xxhash64("members"), F.col("shares")).cast("int")).drop("shares")
         held = held.drop("shares").join(shares, ["graph_id", "part"])
     held = held.select("graph_id", "part", F.lit(0).alias("kind"), F.explode(F.sequence(F.lit(0), F.col("shares") - 1)).alias("salt"), "cells", "links")
@@ -88,7 +88,7 @@ def search(db: GraphDatabase, min_sup: int | str, gamma: str | float = "0.5", ru
     while max_size is None or done < max_size:
         if live is None:
             rows = units.withColumns({"kind": F.lit(0), "salt": F.lit(0), "pattern": F.lit(None).cast("array<string>"), "members": F.lit(None).cast("binary"), "valid": F.lit(None).cast("binary")})
-            count = units.count()
+            count = graphs
         else:
             rows = _dealt(units, live, heaviest)
         if not count:
@@ -109,7 +109,7 @@ def search(db: GraphDatabase, min_sup: int | str, gamma: str | float = "0.5", ru
                     cuts[c] += r[c]
         patterns = level.filter(F.col("size") <= last)
         lattice = lattice.unionByName(patterns.select(*lattice.columns))
-        alive = grown.filter(F.size("pattern") <= last).join(small(patterns.select("pattern")), "pattern", "left_semi").select(*instances.columns)
+        alive = grown.filter(F.size("pattern") <= last).join(patterns.select("pattern"), "pattern", "left_semi").select(*instances.columns)
         instances = instances.unionByName(alive)
         if not any(r.open for r in totals) or last == max_size:
             break

@@ -1,7 +1,8 @@
 """Graph databases: normalising, reducing and indexing.
 
 A database is a pair of tables, ``vertices`` (graph_id, vid, label) and ``edges`` (graph_id, src,
-dst) with src < dst. Every index is a DataFrame built with one exchange on graph_id.
+dst) with src < dst. Every index is a DataFrame built with one exchange on graph_id. Joins with label or pattern
+lists carry no hint: the adaptive planner broadcasts a side by its measured size, or shuffles.
 """
 
 from __future__ import annotations
@@ -11,16 +12,18 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from cohesion.plans.lineage import small, stored
+from cohesion.plans.lineage import stored
 
 
 @dataclass(frozen=True)
 class GraphDatabase:
-    """``count`` is the number of graphs where it is known, graphs that have lost all their vertices included."""
+    """``count`` is the number of graphs where it is known, graphs that have lost all their vertices included;
+    ``largest`` is a known bound of the vertices of a graph."""
 
     vertices: DataFrame
     edges: DataFrame
     count: int | None = None
+    largest: int | None = None
 
     @property
     def graphs(self) -> int:
@@ -30,7 +33,8 @@ class GraphDatabase:
     def kept(self) -> GraphDatabase:
         """The same database, written to the shared folder once and read from there."""
         vertices = stored(self.vertices)
-        return GraphDatabase(vertices, stored(self.edges), GraphDatabase(vertices, vertices, self.count).graphs)
+        graphs, largest = vertices.groupBy("graph_id").agg(F.count("*").alias("n")).agg(F.count("*"), F.coalesce(F.max("n"), F.lit(0))).first()
+        return GraphDatabase(vertices, stored(self.edges), graphs if self.count is None else self.count, largest)
 
 
 def normalise(vertices: DataFrame, edges: DataFrame, closed: bool = False) -> GraphDatabase:
@@ -57,11 +61,11 @@ def label_support(db: GraphDatabase) -> DataFrame:
 
 def reduce_database(db: GraphDatabase, min_sup: int) -> GraphDatabase:
     """Without vertices of labels in fewer than ``min_sup`` graphs, and without their edges; every graph still counts."""
-    labels = small(label_support(db).filter(F.col("rough_support") >= min_sup).select("label"))
+    labels = label_support(db).filter(F.col("rough_support") >= min_sup).select("label")
     v = db.vertices.join(labels, "label", "left_semi").select("graph_id", "vid", "label")
     ends = v.select("graph_id", "vid")
     e = db.edges.join(ends.withColumnRenamed("vid", "src"), ["graph_id", "src"], "left_semi").join(ends.withColumnRenamed("vid", "dst"), ["graph_id", "dst"], "left_semi")
-    return GraphDatabase(v, e.select("graph_id", "src", "dst"), db.count)
+    return GraphDatabase(v, e.select("graph_id", "src", "dst"), db.count, db.largest)
 
 
 def vertex_index(db: GraphDatabase) -> DataFrame:

@@ -44,7 +44,7 @@ def root_units(db: GraphDatabase, two_steps: bool = True, roots: int = ROOTS) ->
     sizes = db.vertices.groupBy("graph_id").agg(F.count("*").alias("n"))
     large = sizes.filter(F.col("n") > roots).select("graph_id", F.ceil(F.col("n") / roots).cast("int").alias("parts"))
     whole = lambda frame: frame.withColumn("part", F.lit(0))
-    if not large.limit(1).count():
+    if (db.largest is not None and db.largest <= roots) or not large.limit(1).count():
         return _packed(whole(db.vertices).withColumn("root", F.lit(True)), whole(db.edges))
     rest = lambda frame: whole(frame.join(large, "graph_id", "left_anti"))
     dealt = db.vertices.join(large, "graph_id")

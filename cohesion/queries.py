@@ -1,111 +1,504 @@
-"""Named queries over the given tables for what is built; README lists what of SURVEY is open."""
+"""Named queries over the given tables, one per method, variant, baseline, measure, workload or operator of SURVEY, and their SQL.
+
+The SQL of an answer enumerates every vertex set without any pruning, so it is independent of the
+search; where a workload's graphs are too large for that, both sides stop at three vertices, and
+the name says so (``_max3``).
+"""
 
 from __future__ import annotations
 
+import time
+import uuid
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from cohesion.functions.density import density
-from cohesion.operators import closure, mine, prepare
-from cohesion.sources import graphs
+from cohesion.functions.density import degree_floor_column, density, is_dense, is_subpattern, last_label, least_support, pattern_text, same_pattern, tokens
+from cohesion.operators import closure, contrast, explore, index, mine, prepare, units
+from cohesion.plans.lineage import shared_folder, stored
+from cohesion.sources import graphs, transactions
+from cohesion.streaming import graphs as streams
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 #: The dialogue workload: shared words that link two turns, least density, least support.
 WORDS, GAMMA, SHARE = 2, "0.5", "30%"
+GAMMAS, SHARES = ("0.5", "0.6", "0.7", "0.8", "1"), (10, 30, 50, 60, 70, 80, 90)
+ABLATED = ("diameter", "combination", "vertex_connectivity", "failed_vertex", "subgraph_connectivity")
+PRESETS = {"full": mine.FULL, "predecessor": mine.PREDECESSOR, "unpruned": mine.UNPRUNED} | {f"without_{r}": mine.FULL.without(r) for r in ABLATED}
+_held: dict[tuple, object] = {}
+
+
+def _once(spark: SparkSession, key: tuple, make: Callable[[], object]):
+    """Queries that only look at one answer share it within a session; its tables lie in the shared folder."""
+    key = (spark.sparkContext.applicationId, *key)
+    if key not in _held:
+        _held[key] = make()
+    return _held[key]
 
 
 def _dialogues(spark: SparkSession, sf_dir: str) -> prepare.GraphDatabase:
     return graphs.dialogues(spark, sf_dir, WORDS).kept()
 
 
-def _closed(rules: mine.Rules = mine.FULL, gamma: str = GAMMA, share: str = SHARE, order: str = "ordered") -> Query:
-    return lambda spark, sf_dir: mine.text(mine.mine_closed(_dialogues(spark, sf_dir), share, gamma, rules, order))
+def _base(spark: SparkSession, sf_dir: str) -> prepare.GraphDatabase:
+    return _once(spark, ("dialogues", sf_dir), lambda: _dialogues(spark, sf_dir))
+
+
+def _mined(spark: SparkSession, sf_dir: str, gamma: str = GAMMA, share: str = SHARE) -> mine.Mined:
+    return _once(spark, ("mined", sf_dir, gamma, share), lambda: mine.search(_base(spark, sf_dir), share, gamma))
+
+
+def _answer_of(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _once(spark, ("closed", sf_dir), lambda: stored(closure.closed_in_order(_mined(spark, sf_dir).frequent)))
+
+
+def _closed(rules: mine.Rules = mine.FULL, gamma: str = GAMMA, share: str = SHARE, order: str = "ordered", min_size: int = 1) -> Query:
+    return lambda spark, sf_dir: mine.text(mine.mine_closed(_dialogues(spark, sf_dir), share, gamma, rules, order, min_size))
+
+
+def _frequent_then(step: Callable[[DataFrame], DataFrame]) -> Query:
+    return lambda spark, sf_dir: step(_mined(spark, sf_dir).frequent)
+
+
+def _closed_then(step: Callable[[DataFrame], DataFrame]) -> Query:
+    return lambda spark, sf_dir: step(_answer_of(spark, sf_dir))
+
+
+def _on_dialogues(step: Callable[[prepare.GraphDatabase], DataFrame]) -> Query:
+    return lambda spark, sf_dir: step(_base(spark, sf_dir))
+
+
+def _folder(spark: SparkSession, name: str) -> str:
+    return f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def _index(spark: SparkSession, sf_dir: str) -> index.StoredIndex:
+    """An index of the dialogues at one tenth of the graphs; searches open it at higher thresholds."""
 
+    def make() -> index.StoredIndex:
+        db = _base(spark, sf_dir)
+        return index.build_index(db, least_support("10%", db.graphs), _folder(spark, "index"))
 
-def frequent_dialogues(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mine.text(mine.mine_frequent(_dialogues(spark, sf_dir), SHARE, GAMMA))
+    return _once(spark, ("index", sf_dir), make)
+
+
+# Answers, variants and baselines
 
 
 def lattice_dialogues(spark: SparkSession, sf_dir: str) -> DataFrame:
     lattice = mine.search(_dialogues(spark, sf_dir), SHARE, GAMMA, mine.UNPRUNED).lattice
-    return mine.text(lattice).join(lattice.select(F.array_join("pattern", "|").alias("pattern"), "rough_support"), "pattern")
+    return lattice.select(pattern_text("pattern").alias("pattern"), "size", "strict_support", "rough_support")
 
 
-def visited_dialogues(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Instances visited by every preset: the search-size measure of the ablation."""
-    db = _dialogues(spark, sf_dir)
-    presets = {"full": mine.FULL, "predecessor": mine.PREDECESSOR, "unpruned": mine.UNPRUNED} | {f"without_{r}": mine.FULL.without(r) for r in ABLATED}
-    rows = [(name, sum(mine.search(db, SHARE, GAMMA, rules).visited)) for name, rules in presets.items()]
-    return spark.createDataFrame(rows, "preset string, instances long")
+def closed_from_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    built = _index(spark, sf_dir)
+    opened = index.open_index(spark, built.path, least_support(SHARE, built.graphs))
+    return mine.text(mine.mine_closed(opened.database(), SHARE, GAMMA))
 
 
-def _frequent_then(step: Callable[[DataFrame], DataFrame]) -> Query:
-    return lambda spark, sf_dir: step(mine.mine_frequent(_dialogues(spark, sf_dir), SHARE, GAMMA))
+def closed_partitioned(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mine.text(closure.closed_in_order(contrast.partitioned(_base(spark, sf_dir), SHARE, GAMMA)))
+
+
+def closed_cliques_direct(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mine.text(closure.closed_in_order(contrast.all_cliques(_base(spark, sf_dir), SHARE)))
+
+
+def closed_in_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The answer when every graph is dealt into units of two roots, as a graph too large for one task is."""
+    return mine.text(closure.closed_in_order(mine.search(_base(spark, sf_dir), SHARE, GAMMA, roots=2).frequent))
+
+
+def _differs(other: Query) -> Query:
+    """Frequent patterns in which a variant differs from the full search: none."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        own, theirs = stored(mine.text(_mined(spark, sf_dir).frequent)), stored(other(spark, sf_dir))
+        return own.exceptAll(theirs).unionByName(theirs.exceptAll(own))
+
+    return run
+
 
+def _frequent_by(rules: mine.Rules) -> Query:
+    return lambda spark, sf_dir: mine.text(mine.search(_base(spark, sf_dir), SHARE, GAMMA, rules).frequent)
 
-def _histogram(patterns: DataFrame) -> DataFrame:
-    closed = closure.closed_in_order(patterns)
-    return closed.groupBy("size").agg(F.count("*").alias("patterns"))
 
+def _frequent_from_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    built = _index(spark, sf_dir)
+    return mine.text(mine.mine_frequent(index.open_index(spark, built.path, least_support(SHARE, built.graphs)).database(), SHARE, GAMMA))
 
-def _inversions(patterns: DataFrame) -> DataFrame:
-    return closure.support_inversions(patterns).select(F.array_join("pattern", "|").alias("pattern"), "sup", F.array_join("super", "|").alias("super"), "super_sup")
 
+def _frequent_partitioned(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mine.text(contrast.partitioned(_base(spark, sf_dir), SHARE, GAMMA))
 
-def _top(patterns: DataFrame) -> DataFrame:
-    return mine.text(closure.closed_in_order(patterns)).orderBy(F.desc("size"), F.desc("strict_support"), "pattern").limit(5)
+
+def replicated_supports(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mine.text(mine.mine_closed(graphs.replicated(_base(spark, sf_dir), 3), SHARE, GAMMA))
+
+
+# Workloads
+
+
+def _workload(build: Callable[..., prepare.GraphDatabase], share: str, gamma: str = GAMMA, largest: int | None = 3, **options) -> Query:
+    return lambda spark, sf_dir: mine.text(mine.mine_closed(build(spark, sf_dir, **options).kept(), share, gamma, max_size=largest))
+
+
+def every_view(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Closed patterns of all views of the documents: a relational database, at full support."""
+    return mine.text(contrast.every_graph(graphs.near_copies(spark, sf_dir).kept(), "1"))
+
+
+def closed_synthetic(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mine.text(mine.mine_closed(graphs.synthetic(spark).kept(), "10%", GAMMA, max_size=4))
+
+
+def ladder_dialogues(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Frequent and closed patterns and the largest size, per density and threshold: one search per density.
+
+    Closedness does not depend on the threshold, so every higher one is a filter on supports.
+    """
+    total, out = _base(spark, sf_dir).graphs, None
+    ladder = spark.createDataFrame([(s, -(-s * total // 100)) for s in SHARES], "share long, least long")
+    for gamma in GAMMAS:
+        frequent = _mined(spark, sf_dir, gamma, f"{SHARES[0]}%").frequent
+        marked = frequent.select("pattern", "size", "strict_support").join(closure.closed_in_order(frequent).select("pattern", F.lit(1).alias("one")), "pattern", "left")
+        rows = marked.join(F.broadcast(ladder), F.col("strict_support") >= F.col("least")).groupBy("share").agg(F.count("*").alias("frequent"), F.count("one").alias("closed"), F.max("size").alias("max_size"))
+        rows = rows.select(F.lit(gamma).alias("gamma"), "share", "frequent", "closed", "max_size")
+        out = rows if out is None else out.unionByName(rows)
+    return out
 
 
 def size_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Largest closed pattern per density and threshold: one search per density, then filters."""
-    db, out = _dialogues(spark, sf_dir), None
-    total = db.graphs
-    for gamma in ("0.5", "0.6", "0.7", "0.8", "1"):
-        closed = mine.mine_closed(db, "50%", gamma)
-        for share in (50, 60, 70, 80, 90):
-            row = closed.filter(F.col("strict_support") >= -(-share * total // 100)).agg(F.coalesce(F.max("size"), F.lit(0)).cast("long").alias("max_size"), F.count("*").alias("patterns"))
-            row = row.select(F.lit(gamma).alias("gamma"), F.lit(share).cast("long").alias("share"), "max_size", "patterns")
-            out = row if out is None else out.unionByName(row)
+    """Largest pattern and number of closed ones per density, at high thresholds."""
+    return ladder_dialogues(spark, sf_dir).filter("share >= 50").select("gamma", "share", "max_size", F.col("closed").alias("patterns"))
+
+
+# Measures
+
+
+def _counted(db: prepare.GraphDatabase, min_sup: int | str, presets: dict[str, mine.Rules], gammas: tuple[str, ...] = (GAMMA,)) -> list[tuple]:
+    out = []
+    for gamma in gammas:
+        for name, rules in presets.items():
+            began = time.perf_counter()
+            m = mine.search(db, min_sup, gamma, rules)
+            patterns = m.frequent.count()
+            out.append((name, gamma, sum(m.visited), len(m.visited), patterns, max(m.visited, default=0), m.steps, *m.cuts.values(), round(time.perf_counter() - began, 3)))
     return out
 
 
+COUNTERS = "preset string, gamma string, instances long, levels long, patterns long, most_in_a_level long, steps long, " + ", ".join(f"{c} long" for c in mine.CUTS) + ", seconds double"
+
+
+def visited_dialogues(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sets visited, candidates removed per rule, largest level and seconds of every preset."""
+    return spark.createDataFrame(_counted(_base(spark, sf_dir), SHARE, PRESETS, ("0.5", "0.8")), COUNTERS)
+
+
+def visited_baskets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same where candidates lie more than two steps away, so that the diameter rule matters."""
+    presets = {k: r for k, r in PRESETS.items() if k != "unpruned"}
+    return spark.createDataFrame(_counted(graphs.baskets(spark, sf_dir, customers=60).kept(), "10%", presets), COUNTERS)
+
+
+def visited_unpruned(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sets that the search without rules visits, by size."""
+    lattice = mine.search(_base(spark, sf_dir), SHARE, GAMMA, mine.UNPRUNED).lattice
+    return lattice.groupBy("size").agg(F.sum("instances").alias("instances"))
+
+
+def candidate_routines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Full against incremental candidates on dense graphs: sets visited, candidates removed, seconds."""
+    db = graphs.vectors(spark, sf_dir, 0.15).kept()
+    return spark.createDataFrame(_counted(db, "50%", {"full": mine.PREDECESSOR, "incremental": mine.FULL}, ("0.5", "0.8")), COUNTERS)
+
+
+def speed_up(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Seconds of the unpruned search over those of the full one, per threshold."""
+    db, rows = graphs.pages(spark, sf_dir).kept(), []
+    for share in ("60%", "40%"):
+        seconds = []
+        for rules in (mine.UNPRUNED, mine.FULL):
+            began = time.perf_counter()
+            patterns = mine.search(db, share, "1", rules, max_size=3).frequent.count()
+            seconds.append(time.perf_counter() - began)
+        rows.append((share, patterns, round(seconds[0], 3), round(seconds[1], 3), round(seconds[0] / seconds[1], 3)))
+    return spark.createDataFrame(rows, "share string, patterns long, unpruned double, pruned double, ratio double")
+
+
+def scale_up(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Seconds and patterns as the database is replicated."""
+    rows = []
+    for times in (1, 2, 4):
+        db = graphs.replicated(_base(spark, sf_dir), times).kept()
+        for share, gamma in (("100%", "1"), ("100%", "0.5"), ("80%", "1")):
+            began = time.perf_counter()
+            patterns = mine.mine_closed(db, share, gamma).count()
+            rows.append((times, share, gamma, db.graphs, patterns, round(time.perf_counter() - began, 3)))
+    return spark.createDataFrame(rows, "times long, share string, gamma string, graphs long, patterns long, seconds double")
+
+
+def index_measures(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Seconds, bytes and cells of an index as the database is replicated and as its labels grow in number."""
+    rows = []
+    for label in ("p_type", "p_brand"):
+        db = graphs.baskets(spark, sf_dir, label, 300).kept()
+        for times in (1, 2, 4):
+            m = index.measure_index(graphs.replicated(db, times), least_support("1%", db.graphs * times), _folder(spark, "measured"))
+            rows.append((label, times, db.graphs * times, round(m["seconds"], 3), m["bytes"], m["label_cells"], m["adjacency_cells"]))
+    return spark.createDataFrame(rows, "label string, times long, graphs long, seconds double, bytes long, label_cells long, adjacency_cells long")
+
+
+# Indexes
+
+
+def storage_tiers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same two lookups through every tier: graphs with a label, and neighbours of a graph's first vertex."""
+    built, out = _index(spark, sf_dir), None
+    least = built.table("vertices").agg(F.min("graph_id")).first()[0] or 0
+    for storage in index.STORAGE:
+        hosts = built.hosts_of("user", storage).agg(F.count("*").alias("hosts"), F.coalesce(F.sum(F.col("end_pos") - F.col("start_pos") + 1), F.lit(0)).cast("long").alias("vertices"))
+        near = built.neighbours_of(least, 0, storage).agg(F.coalesce(F.max(F.size("neighbours")), F.lit(0)).cast("long").alias("degree"))
+        row = hosts.join(near, F.lit(True)).select(F.lit(storage).alias("storage"), "hosts", "vertices", "degree")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def label_hosts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = _index(spark, sf_dir).hosts_of("user")
+    return rows.select("graph_id", F.col("start_pos").cast("long").alias("start_pos"), F.col("end_pos").cast("long").alias("end_pos"))
+
+
+def neighbour_lists(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = _index(spark, sf_dir).table("adjacency")
+    return rows.select("graph_id", F.col("pos").cast("long").alias("pos"), F.array_join(F.col("neighbours").cast("array<string>"), ",").alias("neighbours"), F.col("degree").cast("long").alias("degree"))
+
+
 def vertex_index(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return prepare.vertex_index(_dialogues(spark, sf_dir)).select("graph_id", F.col("pos").cast("long").alias("pos"), "vid", "label")
+    return prepare.vertex_index(_base(spark, sf_dir)).select("graph_id", F.col("pos").cast("long").alias("pos"), "vid", "label")
 
 
 def adjacency(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = prepare.adjacency(_dialogues(spark, sf_dir))
+    rows = prepare.adjacency(_base(spark, sf_dir))
     return rows.select("graph_id", F.col("pos").cast("long").alias("pos"), F.array_join(F.col("neighbours").cast("array<string>"), ",").alias("neighbours"), "degree")
 
 
 def label_index(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = prepare.label_index(_dialogues(spark, sf_dir))
+    rows = prepare.label_index(_base(spark, sf_dir))
     return rows.select("label", "graph_id", F.col("start_pos").cast("long").alias("start_pos"), F.col("end_pos").cast("long").alias("end_pos"))
 
 
-def closed_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mine.text(mine.mine_closed(graphs.event_days(spark, sf_dir).kept(), "50%", GAMMA))
+def _reduced(spark: SparkSession, sf_dir: str) -> prepare.GraphDatabase:
+    db = _base(spark, sf_dir)
+    return prepare.reduce_database(db, least_support("90%", db.graphs))
 
 
-def closed_market(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mine.text(mine.mine_closed(graphs.market(spark, sf_dir, 0.3).kept(), "50%", GAMMA))
+def two_step_reach(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """graph_id, root, vid: the later vertices within two steps of each vertex."""
+    db = _base(spark, sf_dir)
+    roots = db.vertices.withColumn("part", F.col("vid"))
+    return units.surroundings(roots, db.vertices, db.edges).filter("not root").select("graph_id", F.col("part").alias("root"), "vid")
 
 
-def closed_baskets(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mine.text(mine.mine_closed(graphs.baskets(spark, sf_dir).kept(), "20%", GAMMA))
+# Exploration
 
 
-ABLATED = ("diameter", "combination", "vertex_connectivity", "failed_vertex", "subgraph_connectivity")
+def embeddings_listing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = explore.embeddings(_mined(spark, sf_dir), _answer_of(spark, sf_dir))
+    return found.select(pattern_text("pattern").alias("pattern"), "graph_id", F.array_join(F.col("vids").cast("array<string>"), ",").alias("vids"))
+
+
+def embedded_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = explore.embeddings(_mined(spark, sf_dir), _answer_of(spark, sf_dir).filter("size >= 5"))
+    rows = explore.embedded_edges(found, _base(spark, sf_dir))
+    return rows.select(pattern_text("pattern").alias("pattern"), "graph_id", F.array_join(F.col("vids").cast("array<string>"), ",").alias("vids"), "src", "dst")
+
+
+def supporters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return explore.supporters(_mined(spark, sf_dir), _answer_of(spark, sf_dir)).select(pattern_text("pattern").alias("pattern"), "graph_id")
+
+
+def common_supporters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Graphs that support every closed pattern of five or more vertices."""
+    wanted = _answer_of(spark, sf_dir).filter("size >= 5")
+    held = explore.supporters(_mined(spark, sf_dir), wanted)
+    counts = held.groupBy("graph_id").agg(F.count("*").alias("n"))
+    return counts.join(F.broadcast(wanted.agg(F.count("*").alias("all"))), F.col("n") == F.col("all")).select("graph_id")
+
 
+def pattern_features(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return explore.feature_matrix(_mined(spark, sf_dir), _answer_of(spark, sf_dir), _base(spark, sf_dir).vertices)
 
-def _all_sets_sql(gamma: str, share: str) -> str:
+
+def _near_copies(spark: SparkSession, sf_dir: str) -> prepare.GraphDatabase:
+    return _once(spark, ("near_copies", sf_dir), lambda: graphs.near_copies(spark, sf_dir).kept())
+
+
+def annotated_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Quality of unlabelled documents, as most labelled documents say that both views link with them."""
+    pairs = mine.mine_frequent(_near_copies(spark, sf_dir), "100%", "1", max_size=2)
+    known = graphs.table(spark, sf_dir, "labels").select(F.col("doc_id").cast("string").alias("label"), F.col("quality").cast("long").alias("value")).filter("value is not null")
+    return explore.annotated(pairs, known)
+
+
+def member_series(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Weekly revenues of brands that move together in half of the years, over each one's highest week."""
+    rows = graphs.sold(spark, sf_dir)
+    series = rows.groupBy("graph_id", "vid", "bucket").agg(F.sum("v").alias("value"))
+    mined = mine.search(graphs.market(spark, sf_dir).kept(), "50%", GAMMA, max_size=2)
+    found = explore.embeddings(mined, mined.frequent.filter("size = 2"))
+    out = explore.member_series(found, series.withColumn("graph_id", F.col("graph_id").cast("long")))
+    return out.select(pattern_text("pattern").alias("pattern"), "graph_id", "vid", F.col("bucket").cast("long").alias("bucket"), "share")
+
+
+# Predicates and contrasts
+
+
+def shape_checks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    m = _mined(spark, sf_dir)
+    frequent = mine.Mined(m.lattice, m.instances.join(m.frequent.select("pattern"), "pattern", "left_semi"), m.units, m.visited)
+    return contrast.shape_checks(frequent, GAMMA).drop("least_cut")
+
+
+def min_cut_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mine.text(contrast.min_cut_patterns(_base(spark, sf_dir), SHARE, 2, 3))
+
+
+def exact_topology(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return contrast.exact_topology(_base(spark, sf_dir), SHARE, 2)
+
+
+def unordered_walk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Vertex sets of up to three met without order, with a table of seen sets and without one."""
+    db = _base(spark, sf_dir)
+    seen = contrast.unordered_walk(db, 3, True).withColumnRenamed("sets", "seen_once")
+    return seen.join(contrast.unordered_walk(db, 3, False).withColumnRenamed("sets", "met"), "size")
+
+
+def degree_floors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = spark.range(60).select(F.col("id").alias("others"))
+    return rows.select("others", *(degree_floor_column(density(g), F.col("others")).alias(f"floor_{g[2:]}") for g in ("0.50", "0.56", "0.90")))
+
+
+def pattern_relations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per frequent pattern: its last label, its tokens, and the frequent patterns that it lies in."""
+    rows = _mined(spark, sf_dir).frequent.select("pattern")
+    other = rows.select(F.col("pattern").alias("super"))
+    inside = rows.join(F.broadcast(other), is_subpattern(F.col("pattern"), F.col("super")) & ~same_pattern(F.col("pattern"), F.col("super")), "left")
+    counts = inside.groupBy("pattern").agg(F.count("super").alias("supers"))
+    return counts.select(pattern_text("pattern").alias("text"), last_label(F.col("pattern")).alias("last"), F.array_join(tokens(F.col("pattern")), ",").alias("tokens"), "supers").withColumnRenamed("text", "pattern")
+
+
+def dense_triples(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per graph: triples that are dense at one half and at one, by the degree test as an expression."""
+    db = _base(spark, sf_dir)
+    near = prepare.adjacency(db)
+    points = prepare.vertex_index(db).select("graph_id", "pos").join(near, ["graph_id", "pos"], "left").select("graph_id", "pos", F.coalesce("neighbours", F.array().cast("array<int>")).alias("near"))
+    x, y, z = (points.select("graph_id", F.struct("pos", "near").alias(n)) for n in "xyz")
+    sets = x.join(y, "graph_id").filter("x.pos < y.pos").join(z, "graph_id").filter("y.pos < z.pos")
+    members = F.array("x.pos", "y.pos", "z.pos")
+    degrees = F.array(*(F.size(F.array_intersect(F.col(f"{n}.near"), members)).cast("long") for n in "xyz"))
+    tested = sets.select("graph_id", *(is_dense(degrees, density(g)).cast("long").alias(n) for g, n in (("0.5", "half"), ("1", "whole"))))
+    return tested.groupBy("graph_id").agg(F.sum("half").alias("half"), F.sum("whole").alias("whole"))
+
+
+# Surface
+
+
+def profile_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Vertices per label and graph class, per label, and in all."""
+    rows = _base(spark, sf_dir).vertices.withColumn("class", F.col("graph_id") % 4)
+    return rows.rollup("label", "class").agg(F.count("*").alias("vertices"), F.count_distinct("graph_id").alias("graphs"))
+
+
+def approx_label_support(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _base(spark, sf_dir).vertices.groupBy("label").agg(F.approx_count_distinct("graph_id").alias("about"))
+
+
+def weekly_revenue(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return graphs.weekly(spark, sf_dir).select("graph_id", "vid", "bucket", F.round("value", 6).alias("value"))
+
+
+def asof_series(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each brand's revenue of the last week before each month's first day, as of that day."""
+    weeks = graphs.weekly(spark, sf_dir, 1).select("vid", "bucket", "value")
+    days = weeks.select("vid", F.trunc(F.date_from_unix_date(F.col("bucket").cast("int")), "month").alias("day")).distinct().select("vid", F.unix_date("day").cast("long").alias("bucket"), F.lit(None).cast("double").alias("value"), F.lit(0).alias("kind"))
+    both = days.unionByName(weeks.withColumn("kind", F.lit(1)))
+    before = Window.partitionBy("vid").orderBy("bucket", "kind").rowsBetween(Window.unboundedPreceding, -1)
+    rows = both.withColumn("before", F.last("value", ignorenulls=True).over(before)).filter("kind = 0 and before is not null")
+    return rows.select("vid", F.col("bucket").alias("day"), F.round("before", 2).alias("value"))
+
+
+def event_prop_graph(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Edges of users of a day who sent the same property k."""
+    events = graphs.table(spark, sf_dir, "events").filter("ts is not null and user_id is not null")
+    rows = events.select(F.unix_date(F.to_date("ts")).cast("long").alias("graph_id"), F.get_json_object("props", "$.k").alias("k"), "user_id").filter("k is not null").distinct()
+    return rows.withColumnRenamed("user_id", "src").join(rows.withColumnRenamed("user_id", "dst"), ["graph_id", "k"]).filter("src < dst").select("graph_id", "src", "dst").distinct()
+
+
+def sql_enumerate_small(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sets of up to three vertices per size, by a recursive query in Spark's SQL."""
+    prepare.vertex_index(_base(spark, sf_dir)).createOrReplaceTempView("cohesion_positions")
+    return spark.sql("""WITH RECURSIVE sets(graph_id, last, size) AS (
+      SELECT graph_id, pos, 1 FROM cohesion_positions
+      UNION ALL SELECT s.graph_id, p.pos, s.size + 1 FROM sets s JOIN cohesion_positions p ON p.graph_id = s.graph_id AND p.pos > s.last WHERE s.size < 3)
+    SELECT CAST(size AS BIGINT) AS size, count(*) AS sets FROM sets GROUP BY size""")
+
+
+def sql_closed_from_view(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Closed patterns by SQL over a view of the frequent ones and of their tokens."""
+    rows = _mined(spark, sf_dir).frequent
+    rows.select("pattern", pattern_text("pattern").alias("name"), "size", "strict_support", tokens(F.col("pattern")).alias("tok")).createOrReplaceTempView("cohesion_patterns")
+    return spark.sql("""SELECT name AS pattern, size, strict_support FROM cohesion_patterns p WHERE NOT EXISTS (
+      SELECT 1 FROM cohesion_patterns q WHERE q.size > p.size AND q.strict_support >= p.strict_support AND size(array_except(p.tok, q.tok)) = 0)""")
+
+
+def graph_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The profile of the dialogues after they went to text and back."""
+    place = _folder(spark, "text")
+    transactions.write(_base(spark, sf_dir), place)
+    return prepare.profile(transactions.read(spark, place))
+
+
+def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return streams.event_stream(spark, sf_dir, "events.parquet")
+
+
+def streaming_hours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events and users of each hour that the stream has closed."""
+    rows = streams.finished(streams.tumbling(_events(spark, sf_dir)), "hours")
+    return rows.select(F.unix_seconds("start").alias("start"), "event_type", F.size("users").cast("long").alias("users"), "events")
+
+
+def streaming_weeks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = streams.finished(streams.sliding(_events(spark, sf_dir)), "weeks")
+    return rows.select(F.unix_seconds("start").alias("start"), "event_type", F.size("users").cast("long").alias("users"), "events")
+
+
+def streaming_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = streams.finished(streams.sessions(_events(spark, sf_dir)), "sessions")
+    return rows.select("user_id", F.unix_micros("start").alias("start"), "events")
+
+
+def streaming_label_support(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return streams.running_supports(_events(spark, sf_dir))
+
+
+def streaming_day_graphs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Edges of the days' graphs, made from the hours that the stream has closed."""
+    return streams.day_graphs(streams.finished(streams.tumbling(_events(spark, sf_dir)), "hours")).edges
+
+
+# The same answers in SQL
+
+
+def _all_sets_sql(gamma: str, share: str, words: int = WORDS) -> str:
     """Every vertex set of the dialogue graphs, its density test and the supports, in SQL."""
     g = density(gamma)
     return f"""
-WITH RECURSIVE {graphs.DIALOGUES_SQL.format(least=WORDS)},
+WITH RECURSIVE {graphs.DIALOGUES_SQL.format(least=words)},
 placed AS MATERIALIZED (SELECT graph_id, vid, label, row_number() OVER (PARTITION BY graph_id ORDER BY label, vid) - 1 AS pos FROM vertices),
 ends AS (SELECT graph_id, src AS vid, dst AS other FROM edges UNION SELECT graph_id, dst, src FROM edges),
 near AS MATERIALIZED (SELECT p.graph_id, p.pos, bit_or((1::BIGINT << coalesce(q.pos, 62)) & ((1::BIGINT << 62) - 1)) AS mask
@@ -114,36 +507,92 @@ sets(graph_id, mask, last, size, pattern) AS (
   SELECT graph_id, 1::BIGINT << pos, pos, 1::BIGINT, label FROM placed
   UNION ALL SELECT s.graph_id, s.mask | (1::BIGINT << p.pos), p.pos, s.size + 1, s.pattern || '|' || p.label
   FROM sets s JOIN placed p ON p.graph_id = s.graph_id AND p.pos > s.last),
-judged AS (SELECT s.graph_id, s.mask, s.size, s.pattern, min(bit_count(n.mask & s.mask)) * {g.denominator} >= {g.numerator} * (s.size - 1) AS dense
+degrees AS MATERIALIZED (SELECT s.graph_id, s.mask, s.size, s.pattern, min(bit_count(n.mask & s.mask)) AS least_degree
   FROM sets s JOIN near n ON n.graph_id = s.graph_id AND s.mask & (1::BIGINT << n.pos) <> 0 GROUP BY s.graph_id, s.mask, s.size, s.pattern),
-supports AS MATERIALIZED (SELECT pattern, size, count(DISTINCT graph_id) FILTER (dense) AS strict_support, count(DISTINCT graph_id) AS rough_support FROM judged GROUP BY ALL),
+judged AS (SELECT *, least_degree * {g.denominator} >= {g.numerator} * (size - 1) AS dense FROM degrees),
+supports AS MATERIALIZED (SELECT pattern, size, count(DISTINCT graph_id) FILTER (dense) AS strict_support, count(DISTINCT graph_id) AS rough_support, count(*) AS instances FROM judged GROUP BY ALL),
+{_closing_sql(share)}
+"""
+
+
+def _closing_sql(share: str) -> str:
+    """From supports (pattern, size, strict_support): the frequent patterns, their inclusions, the closed ones."""
+    return f"""
 least AS (SELECT ceil({share.rstrip("%")} * count(DISTINCT graph_id) / 100.0) AS n FROM vertices),
 frequent AS MATERIALIZED (SELECT pattern, size, strict_support FROM supports, least WHERE strict_support >= n),
 parts AS (SELECT pattern, unnest(string_split(pattern, '|')) AS label FROM frequent),
 tallied AS (SELECT pattern, label, count(*) AS n FROM parts GROUP BY pattern, label),
-counted AS (SELECT pattern, label, n, count(*) OVER (PARTITION BY pattern) AS labels FROM tallied),
+counted AS MATERIALIZED (SELECT pattern, label, n, count(*) OVER (PARTITION BY pattern) AS labels FROM tallied),
 inside AS (SELECT a.pattern, b.pattern AS super FROM counted a JOIN counted b ON a.label = b.label AND b.n >= a.n
   GROUP BY a.pattern, b.pattern, a.labels HAVING count(*) = a.labels),
 pairs AS (SELECT i.pattern, p.strict_support AS sup, i.super, q.strict_support AS super_sup FROM inside i
   JOIN frequent p ON p.pattern = i.pattern JOIN frequent q ON q.pattern = i.super WHERE q.size > p.size),
-closed AS MATERIALIZED (SELECT * FROM frequent WHERE pattern NOT IN (SELECT pattern FROM pairs WHERE super_sup >= sup))
-"""
+closed AS MATERIALIZED (SELECT * FROM frequent WHERE pattern NOT IN (SELECT pattern FROM pairs WHERE super_sup >= sup))"""
 
 
 def _answer(select: str, gamma: str = GAMMA, share: str = SHARE) -> str:
     return _all_sets_sql(gamma, share) + select
 
 
+def _small_sets_sql(builder: str, share: str, gamma: str = GAMMA) -> str:
+    """Closed patterns of at most three vertices of any database, by joins of its edges.
+
+    At one half a dense triple is two edges that meet; at one it is three edges. Both are all there is.
+    """
+    third = "" if gamma == GAMMA else "JOIN arcs z ON z.graph_id = x.graph_id AND z.src = x.src AND z.dst = y.dst"
+    return f"""
+WITH {builder},
+arcs AS MATERIALIZED (SELECT graph_id, src, dst FROM edges UNION ALL SELECT graph_id, dst, src FROM edges),
+labelled AS MATERIALIZED (SELECT graph_id, vid, label FROM vertices),
+twos AS (SELECT DISTINCT e.graph_id, least(a.label, b.label) || '|' || greatest(a.label, b.label) AS pattern FROM edges e
+  JOIN labelled a ON a.graph_id = e.graph_id AND a.vid = e.src JOIN labelled b ON b.graph_id = e.graph_id AND b.vid = e.dst),
+threes AS (SELECT DISTINCT x.graph_id, array_to_string(list_sort([a.label, b.label, c.label]), '|') AS pattern FROM arcs x
+  JOIN arcs y ON y.graph_id = x.graph_id AND y.src = x.dst AND y.dst > x.src {third}
+  JOIN labelled a ON a.graph_id = x.graph_id AND a.vid = x.src JOIN labelled b ON b.graph_id = x.graph_id AND b.vid = x.dst
+  JOIN labelled c ON c.graph_id = x.graph_id AND c.vid = y.dst),
+supports AS MATERIALIZED (
+  SELECT label AS pattern, 1::BIGINT AS size, count(DISTINCT graph_id) AS strict_support FROM labelled GROUP BY label
+  UNION ALL SELECT pattern, 2, count(*) FROM twos GROUP BY pattern UNION ALL SELECT pattern, 3, count(*) FROM threes GROUP BY pattern),
+{_closing_sql(share)}
+SELECT pattern, size, strict_support FROM closed"""
+
+
+def _ladder_sql() -> str:
+    gammas = ", ".join(f"('{g}', {density(g).numerator}, {density(g).denominator})" for g in GAMMAS)
+    return _all_sets_sql(GAMMA, "10%") + f""",
+gammas(gamma, num, den) AS (VALUES {gammas}),
+shares(share) AS (VALUES {", ".join(f"({s}::BIGINT)" for s in SHARES)}),
+each AS MATERIALIZED (SELECT gamma, pattern, size, count(DISTINCT graph_id) AS sup FROM degrees JOIN gammas ON least_degree * den >= num * (size - 1) GROUP BY ALL),
+often AS MATERIALIZED (SELECT e.* FROM each e, least WHERE sup >= n),
+each_label AS (SELECT pattern, label, count(*) AS n FROM (SELECT pattern, unnest(string_split(pattern, '|')) AS label FROM (SELECT DISTINCT pattern FROM often)) GROUP BY ALL),
+labels_of AS MATERIALIZED (SELECT *, count(*) OVER (PARTITION BY pattern) AS labels FROM each_label),
+lies_in AS MATERIALIZED (SELECT a.pattern, b.pattern AS super FROM labels_of a JOIN labels_of b ON a.label = b.label AND b.n >= a.n AND a.pattern <> b.pattern GROUP BY a.pattern, b.pattern, a.labels HAVING count(*) = a.labels),
+marked AS (SELECT o.*, NOT EXISTS (SELECT 1 FROM lies_in i JOIN often q ON q.pattern = i.super WHERE i.pattern = o.pattern AND q.gamma = o.gamma AND q.sup >= o.sup AND q.size > o.size) AS is_closed FROM often o),
+total AS (SELECT count(DISTINCT graph_id) AS graphs FROM vertices)
+SELECT gamma, share, count(*)::BIGINT AS frequent, count(*) FILTER (is_closed)::BIGINT AS closed, max(size)::BIGINT AS max_size
+FROM marked, shares, total WHERE sup >= ceil(share * graphs / 100.0) GROUP BY gamma, share"""
+
+
 _CLOSED = "SELECT pattern, size, strict_support FROM closed"
+_NONE = "SELECT ''::VARCHAR AS pattern, 0::BIGINT AS size, 0::BIGINT AS strict_support WHERE false"
 _BUILDERS: dict[str, tuple[Callable[..., prepare.GraphDatabase], str]] = {
     "dialogues": (graphs.dialogues, graphs.DIALOGUES_SQL.format(least=WORDS)),
     "baskets": (graphs.baskets, graphs.BASKETS_SQL.format(label="p_type")),
     "event_days": (graphs.event_days, graphs.EVENT_DAYS_SQL),
     "market": (graphs.market, graphs.MARKET_SQL.format(common=20, theta=0.2)),
+    "market_smooth": (graphs.market_smooth, graphs.MARKET_SMOOTH_SQL.format(common=20, theta=0.6)),
+    "vectors": (graphs.vectors, graphs.VECTORS_SQL.format(groups=10, theta=0.3)),
+    "near_copies": (graphs.near_copies, graphs.NEAR_COPIES_SQL.format(shared=20, most=10)),
     "co_supply": (graphs.co_supply, graphs.CO_SUPPLY_SQL.format(least=11)),
+    "co_purchase": (graphs.co_purchase, graphs.CO_PURCHASE_SQL.format(least=3)),
 }
 _PLACED = "placed AS (SELECT graph_id, vid, label, row_number() OVER (PARTITION BY graph_id ORDER BY label, vid) - 1 AS pos FROM vertices)"
 _DIALOGUES = f"WITH {_BUILDERS['dialogues'][1]}"
+_NEAR = f"{_DIALOGUES}, {_PLACED}, ends AS (SELECT graph_id, src AS vid, dst AS other FROM edges UNION ALL SELECT graph_id, dst, src FROM edges) SELECT p.graph_id, p.pos, string_agg(q.pos::VARCHAR, ',' ORDER BY q.pos) AS neighbours, count(*)::BIGINT AS degree FROM ends e JOIN placed p USING (graph_id, vid) JOIN placed q ON q.graph_id = e.graph_id AND q.vid = e.other GROUP BY p.graph_id, p.pos"
+_FREQUENT_LABELS = "often AS (SELECT label FROM vertices GROUP BY label HAVING count(DISTINCT graph_id) >= (SELECT ceil(0.9 * count(DISTINCT graph_id)) FROM vertices))"
+_MEMBERS = "members AS (SELECT j.pattern, j.graph_id, j.mask, string_agg(p.vid::VARCHAR, ',' ORDER BY p.vid) AS vids FROM judged j JOIN closed USING (pattern) JOIN placed p ON p.graph_id = j.graph_id AND j.mask & (1::BIGINT << p.pos) <> 0 WHERE dense GROUP BY ALL)"
+_WEEKS = graphs.MARKET_SMOOTH_SQL.format(common=20, theta=2)
+_TIMES = "timed AS (SELECT DISTINCT event_id, ts, user_id, event_type FROM events WHERE ts IS NOT NULL AND user_id IS NOT NULL), mark AS (SELECT max(ts) - INTERVAL 1 HOUR AS top FROM timed)"
 
 
 def _profiled(build: Callable[..., prepare.GraphDatabase]) -> Query:
@@ -154,57 +603,201 @@ def _edges(build: Callable[..., prepare.GraphDatabase]) -> Query:
     return lambda spark, sf_dir: build(spark, sf_dir).edges
 
 
-def _on_dialogues(step: Callable[[prepare.GraphDatabase], DataFrame]) -> Query:
-    return lambda spark, sf_dir: step(_dialogues(spark, sf_dir))
+def _text_pairs(rows: DataFrame) -> DataFrame:
+    return rows.select(pattern_text("pattern").alias("pattern"), "sup", pattern_text("super").alias("super"), "super_sup")
+
+
+def _named(rows: DataFrame, *more: str) -> DataFrame:
+    return rows.select(pattern_text("pattern").alias("pattern"), *more)
 
 
+#: Workloads: builder, its SQL, share of the graphs, density, options.
+_WORKLOADS: dict[str, tuple] = {
+    "events": (graphs.event_days, graphs.EVENT_DAYS_SQL, "50%", GAMMA, {}),
+    "market": (graphs.market, graphs.MARKET_SQL.format(common=20, theta=0.3), "50%", GAMMA, {"theta": 0.3}),
+    "market_smooth": (graphs.market_smooth, graphs.MARKET_SMOOTH_SQL.format(common=20, theta=0.6), "30%", GAMMA, {"theta": 0.6}),
+    "baskets": (graphs.baskets, graphs.BASKETS_SQL.format(label="p_type"), "20%", GAMMA, {}),
+    "basket_brands": (graphs.baskets, graphs.BASKETS_SQL.format(label="p_brand"), "5%", GAMMA, {"label": "p_brand"}),
+    "vectors": (graphs.vectors, graphs.VECTORS_SQL.format(groups=10, theta=0.15), "50%", "1", {"theta": 0.15}),
+    "near_copies": (graphs.near_copies, graphs.NEAR_COPIES_SQL.format(shared=20, most=10), "100%", "1", {}),
+    "co_supply": (graphs.co_supply, graphs.CO_SUPPLY_SQL.format(least=11), "50%", "1", {}),
+    "co_purchase": (graphs.co_purchase, graphs.CO_PURCHASE_SQL.format(least=3), "50%", GAMMA, {}),
+}
+
 QUERIES: dict[str, Query] = {
     "closed_dialogues": _closed(),
     "closed_by_definition": _closed(order="definition"),
+    "closed_naive": _closed(order="naive"),
+    "closed_binned": _closed(order="binned"),
     "closed_predecessor": _closed(mine.PREDECESSOR),
     "closed_unpruned": _closed(mine.UNPRUNED),
     **{f"closed_without_{r}": _closed(mine.FULL.without(r)) for r in ABLATED},
     "closed_cliques": _closed(gamma="1"),
+    "closed_cliques_direct": closed_cliques_direct,
     "closed_density_08": _closed(gamma="0.8"),
     "closed_every_graph": _closed(share="100%"),
-    "frequent_dialogues": frequent_dialogues,
+    "closed_of_three_or_more": _closed(min_size=3),
+    "closed_from_index": closed_from_index,
+    "closed_partitioned": closed_partitioned,
+    "closed_in_blocks": closed_in_blocks,
+    "replicated_supports": replicated_supports,
+    "frequent_dialogues": lambda spark, sf_dir: mine.text(mine.mine_frequent(_dialogues(spark, sf_dir), SHARE, GAMMA)),
     "lattice_dialogues": lattice_dialogues,
+    "variant_diff_unpruned": _differs(_frequent_by(mine.UNPRUNED)),
+    "variant_diff_predecessor": _differs(_frequent_by(mine.PREDECESSOR)),
+    "variant_diff_index": _differs(_frequent_from_index),
+    "variant_diff_partitioned": _differs(_frequent_partitioned),
+    **{f"closed_{name}" + ("_max3"): _workload(build, share, gamma, **options) for name, (build, _, share, gamma, options) in _WORKLOADS.items()},
+    "closed_pages": _workload(graphs.pages, "30%", largest=4),
+    "closed_synthetic": closed_synthetic,
+    "every_view": every_view,
+    "ladder_dialogues": ladder_dialogues,
+    "size_profile": size_profile,
     "visited_dialogues": visited_dialogues,
+    "visited_baskets": visited_baskets,
+    "visited_unpruned": visited_unpruned,
+    "candidate_routines": candidate_routines,
+    "speed_up": speed_up,
+    "scale_up": scale_up,
+    "index_measures": index_measures,
     "maximal_patterns": _frequent_then(lambda p: mine.text(closure.maximal(p))),
-    "support_inversions": _frequent_then(_inversions),
-    "support_vector": _frequent_then(lambda p: closure.support_vector(closure.closed_in_order(p))),
-    "pattern_histogram": _frequent_then(_histogram),
-    "top_patterns": _frequent_then(_top),
-    "size_profile": size_profile,
+    "support_inversions": _frequent_then(lambda p: _text_pairs(closure.support_inversions(p))),
+    "support_vector": _closed_then(closure.support_vector),
+    "pattern_histogram": _closed_then(lambda p: p.groupBy("size").agg(F.count("*").alias("patterns"))),
+    "top_patterns": _closed_then(lambda p: mine.text(p).orderBy(F.desc("size"), F.desc("strict_support"), "pattern").limit(5)),
+    "top_per_size": _frequent_then(lambda p: mine.text(explore.top_per_size(p))),
+    "lattice_edges": _frequent_then(lambda p: explore.lattice_edges(p).select(pattern_text("smaller").alias("smaller"), pattern_text("larger").alias("larger"))),
+    "rough_supports": lambda spark, sf_dir: _named(explore.rough_supports(_mined(spark, sf_dir).frequent, _base(spark, sf_dir)), "rough_support"),
+    "relative_supports": lambda spark, sf_dir: _named(_answer_of(spark, sf_dir).withColumn("rel_support", F.round(F.col("strict_support") / _base(spark, sf_dir).graphs, 6)), "rel_support"),
+    "pattern_multiplicity": _closed_then(lambda p: _named(explore.multiplicities(p), "label", "n")),
+    "pattern_relations": pattern_relations,
+    "comovers": _closed_then(explore.comovers),
+    "embeddings_listing": embeddings_listing,
+    "embedded_edges": embedded_edges,
+    "supporters": supporters,
+    "common_supporters": common_supporters,
+    "pattern_features": pattern_features,
+    "annotated_documents": annotated_documents,
+    "member_series": member_series,
+    "shape_checks": shape_checks,
+    "min_cut_patterns": min_cut_patterns,
+    "exact_topology": exact_topology,
+    "unordered_walk": unordered_walk,
+    "degree_floors": degree_floors,
+    "dense_triples": dense_triples,
     "label_support": _on_dialogues(prepare.label_support),
+    "approx_label_support": approx_label_support,
+    "reduced_vertices": lambda spark, sf_dir: _reduced(spark, sf_dir).vertices.select("graph_id", "vid", "label"),
+    "reduced_edges": lambda spark, sf_dir: _reduced(spark, sf_dir).edges,
     "vertex_index": vertex_index,
     "adjacency": adjacency,
+    "neighbour_lists": neighbour_lists,
     "label_index": label_index,
+    "label_hosts": label_hosts,
+    "label_ranges": lambda spark, sf_dir: index.label_ranges(_base(spark, sf_dir)).select("graph_id", F.col("pos").cast("long").alias("pos"), "label", "range_label"),
+    "edge_label_index": _on_dialogues(index.edge_label_index),
+    "storage_tiers": storage_tiers,
     "index_cells": _on_dialogues(prepare.index_cells),
-    "closed_events": closed_events,
-    "closed_market": closed_market,
-    "closed_baskets": closed_baskets,
+    "two_step_reach": two_step_reach,
+    "profile_rollup": profile_rollup,
+    "weekly_revenue": weekly_revenue,
+    "asof_series": asof_series,
+    "event_prop_graph": event_prop_graph,
+    "sql_enumerate_small": sql_enumerate_small,
+    "sql_closed_from_view": sql_closed_from_view,
+    "graph_text": graph_text,
+    "streaming_hours": streaming_hours,
+    "streaming_weeks": streaming_weeks,
+    "streaming_sessions": streaming_sessions,
+    "streaming_label_support": streaming_label_support,
+    "streaming_day_graphs": streaming_day_graphs,
+    "profile_pages": _profiled(graphs.pages),
+    "profile_synthetic": lambda spark, sf_dir: prepare.profile(graphs.synthetic(spark)),
     **{f"profile_{name}": _profiled(build) for name, (build, _) in _BUILDERS.items()},
     **{f"edges_{name}": _edges(build) for name, (build, _) in _BUILDERS.items()},
 }
 
 ORACLES: dict[str, str] = {
-    **{name: _answer(_CLOSED) for name in ("closed_dialogues", "closed_by_definition", "closed_predecessor", "closed_unpruned", *(f"closed_without_{r}" for r in ABLATED))},
+    **{name: _answer(_CLOSED) for name in ("closed_dialogues", "closed_by_definition", "closed_naive", "closed_binned", "closed_predecessor", "closed_unpruned", "closed_from_index", "closed_partitioned", "closed_in_blocks", "sql_closed_from_view", *(f"closed_without_{r}" for r in ABLATED))},
     "closed_cliques": _answer(_CLOSED, gamma="1"),
+    "closed_cliques_direct": _answer(_CLOSED, gamma="1"),
     "closed_density_08": _answer(_CLOSED, gamma="0.8"),
     "closed_every_graph": _answer(_CLOSED, share="100%"),
+    "closed_of_three_or_more": _answer(f"{_CLOSED} WHERE size >= 3"),
+    "replicated_supports": _answer("SELECT pattern, size, 3 * strict_support AS strict_support FROM closed"),
     "frequent_dialogues": _answer("SELECT pattern, size, strict_support FROM frequent"),
     "lattice_dialogues": _answer("SELECT pattern, size, strict_support, rough_support FROM supports, least WHERE rough_support >= n"),
+    **dict.fromkeys(("variant_diff_unpruned", "variant_diff_predecessor", "variant_diff_index", "variant_diff_partitioned"), _NONE),
+    **{f"closed_{name}_max3": _small_sets_sql(sql, share, gamma) for name, (_, sql, share, gamma, _) in _WORKLOADS.items()},
+    "ladder_dialogues": _ladder_sql(),
+    "size_profile": f"SELECT gamma, share, max_size, closed AS patterns FROM ({_ladder_sql()}) WHERE share >= 50",
+    "visited_unpruned": _answer("SELECT size, sum(instances)::BIGINT AS instances FROM supports, least WHERE rough_support >= n GROUP BY size"),
     "maximal_patterns": _answer("SELECT pattern, size, strict_support FROM frequent WHERE pattern NOT IN (SELECT pattern FROM pairs)"),
     "support_inversions": _answer("SELECT pattern, sup, super, super_sup FROM pairs WHERE super_sup > sup"),
     "support_vector": _answer("SELECT strict_support, count(*)::BIGINT AS patterns, string_agg(pattern, ',' ORDER BY size DESC, pattern) AS listing FROM closed GROUP BY strict_support"),
     "pattern_histogram": _answer("SELECT size, count(*)::BIGINT AS patterns FROM closed GROUP BY size"),
     "top_patterns": _answer("SELECT pattern, size, strict_support FROM closed ORDER BY size DESC, strict_support DESC, pattern LIMIT 5"),
+    "top_per_size": _answer("SELECT pattern, size, strict_support FROM frequent QUALIFY strict_support = max(strict_support) OVER (PARTITION BY size)"),
+    "lattice_edges": _answer("SELECT i.pattern AS smaller, i.super AS larger FROM inside i JOIN frequent p ON p.pattern = i.pattern JOIN frequent q ON q.pattern = i.super WHERE q.size = p.size + 1"),
+    "rough_supports": _answer("SELECT pattern, rough_support FROM supports JOIN frequent USING (pattern)"),
+    "relative_supports": _answer("SELECT pattern, round(strict_support / (SELECT count(DISTINCT graph_id) FROM vertices), 6) AS rel_support FROM closed"),
+    "pattern_multiplicity": _answer("SELECT pattern, label, n FROM tallied JOIN closed USING (pattern)"),
+    "pattern_relations": _answer("""SELECT f.pattern, list_last(string_split(f.pattern, '|')) AS last,
+  (SELECT string_agg(x, ',' ORDER BY x) FROM (SELECT label || '#' || unnest(generate_series(1, n)) AS x FROM tallied t WHERE t.pattern = f.pattern)) AS tokens,
+  (SELECT count(*) FROM pairs p WHERE p.pattern = f.pattern) AS supers FROM frequent f"""),
+    "comovers": _answer("SELECT a.label, b.label AS other, count(*)::BIGINT AS patterns, max(strict_support) AS support FROM closed JOIN tallied a USING (pattern) JOIN tallied b USING (pattern) WHERE a.label <> b.label OR a.n > 1 GROUP BY a.label, b.label"),
+    "embeddings_listing": _answer(f", {_MEMBERS} SELECT pattern, graph_id, vids FROM members"),
+    "embedded_edges": _answer(f", {_MEMBERS} SELECT m.pattern, m.graph_id, vids, src, dst FROM members m JOIN closed c USING (pattern) JOIN edges e ON e.graph_id = m.graph_id AND list_contains(string_split(vids, ','), src::VARCHAR) AND list_contains(string_split(vids, ','), dst::VARCHAR) WHERE c.size >= 5"),
+    "supporters": _answer("SELECT DISTINCT pattern, graph_id FROM judged JOIN closed USING (pattern) WHERE dense"),
+    "common_supporters": _answer("SELECT graph_id FROM judged JOIN closed USING (pattern) WHERE dense AND closed.size >= 5 GROUP BY graph_id HAVING count(DISTINCT pattern) = (SELECT count(*) FROM closed WHERE size >= 5)"),
+    "pattern_features": _answer(", held AS (SELECT DISTINCT pattern, graph_id FROM judged JOIN closed USING (pattern) WHERE dense) SELECT g.graph_id, string_agg(CASE WHEN h.pattern IS NULL THEN '0' ELSE '1' END, '' ORDER BY c.pattern) AS digits FROM (SELECT DISTINCT graph_id FROM vertices) g CROSS JOIN closed c LEFT JOIN held h ON h.graph_id = g.graph_id AND h.pattern = c.pattern GROUP BY g.graph_id"),
+    "annotated_documents": f"""WITH {_BUILDERS['near_copies'][1]},
+both_views AS (SELECT src, dst FROM edges GROUP BY ALL HAVING count(*) = 2),
+linked_to AS (SELECT src AS doc, dst AS other FROM both_views UNION ALL SELECT dst, src FROM both_views),
+votes AS (SELECT doc, q.quality AS value, count(*) AS votes FROM linked_to JOIN labels q ON q.doc_id = other AND q.quality IS NOT NULL
+  WHERE doc NOT IN (SELECT doc_id FROM labels WHERE quality IS NOT NULL) GROUP BY ALL)
+SELECT doc::VARCHAR AS label, value::BIGINT AS guess, votes FROM votes QUALIFY row_number() OVER (PARTITION BY doc ORDER BY votes DESC, value) = 1""",
+    "member_series": f"""WITH {_BUILDERS['market'][1]},
+named AS (SELECT e.graph_id, src, dst, a.label AS x, b.label AS y FROM edges e JOIN vertices a ON a.graph_id = e.graph_id AND a.vid = src JOIN vertices b ON b.graph_id = e.graph_id AND b.vid = dst),
+found AS (SELECT *, least(x, y) || '|' || greatest(x, y) AS pattern FROM named),
+often AS (SELECT pattern FROM found GROUP BY pattern HAVING count(DISTINCT graph_id) >= (SELECT ceil(0.5 * count(DISTINCT graph_id)) FROM vertices)),
+members AS (SELECT DISTINCT pattern, graph_id, unnest([src, dst]) AS vid FROM found JOIN often USING (pattern))
+SELECT pattern, m.graph_id, m.vid, s.bucket, round(s.value / max(s.value) OVER (PARTITION BY pattern, m.graph_id, m.vid), 6) AS share FROM members m JOIN series s ON s.graph_id = m.graph_id AND s.vid = m.vid""",
+    "shape_checks": _answer("SELECT j.size, count(*)::BIGINT AS embeddings, 0::BIGINT AS far, 0::BIGINT AS thin, 0::BIGINT AS loose FROM judged j JOIN frequent USING (pattern) WHERE dense GROUP BY j.size"),
+    "min_cut_patterns": f"""{_DIALOGUES}, arcs AS (SELECT graph_id, src, dst FROM edges UNION ALL SELECT graph_id, dst, src FROM edges),
+threes AS (SELECT DISTINCT x.graph_id, array_to_string(list_sort([a.label, b.label, c.label]), '|') AS pattern FROM edges x JOIN edges y ON y.graph_id = x.graph_id AND y.src = x.dst JOIN edges z ON z.graph_id = x.graph_id AND z.src = x.src AND z.dst = y.dst
+  JOIN vertices a ON a.graph_id = x.graph_id AND a.vid = x.src JOIN vertices b ON b.graph_id = x.graph_id AND b.vid = x.dst JOIN vertices c ON c.graph_id = x.graph_id AND c.vid = y.dst)
+SELECT pattern, size, strict_support FROM (SELECT label AS pattern, 1::BIGINT AS size, count(DISTINCT graph_id) AS strict_support FROM vertices GROUP BY label UNION ALL SELECT pattern, 3, count(*) FROM threes GROUP BY pattern)
+WHERE strict_support >= (SELECT ceil(0.3 * count(DISTINCT graph_id)) FROM vertices)""",
+    "unordered_walk": f"{_DIALOGUES}, n AS (SELECT count(*) AS n FROM vertices GROUP BY graph_id) SELECT * FROM (SELECT 1::BIGINT AS size, sum(n)::BIGINT AS seen_once, sum(n)::BIGINT AS met FROM n UNION ALL SELECT 2, sum(n * (n - 1) // 2)::BIGINT, sum(n * (n - 1))::BIGINT FROM n UNION ALL SELECT 3, sum(n * (n - 1) * (n - 2) // 6)::BIGINT, sum(n * (n - 1) * (n - 2))::BIGINT FROM n)",
+    "degree_floors": "SELECT x AS others, (x + 1) // 2 AS floor_50, (56 * x + 99) // 100 AS floor_56, (9 * x + 9) // 10 AS floor_90 FROM (SELECT unnest(generate_series(0::BIGINT, 59::BIGINT)) AS x)",
+    "dense_triples": f"""{_DIALOGUES}, {_PLACED}, linked AS (SELECT graph_id, src, dst FROM edges UNION ALL SELECT graph_id, dst, src FROM edges),
+sets AS (SELECT x.graph_id, (SELECT count(*) FROM linked l WHERE l.graph_id = x.graph_id AND l.src IN (x.vid, y.vid, z.vid) AND l.dst IN (x.vid, y.vid, z.vid)) AS arcs FROM placed x JOIN placed y ON y.graph_id = x.graph_id AND y.pos > x.pos JOIN placed z ON z.graph_id = x.graph_id AND z.pos > y.pos)
+SELECT graph_id, count(*) FILTER (arcs >= 4)::BIGINT AS half, count(*) FILTER (arcs = 6)::BIGINT AS whole FROM sets GROUP BY graph_id""",
     "label_support": f"{_DIALOGUES} SELECT label, count(DISTINCT graph_id) AS rough_support FROM vertices GROUP BY label",
+    "reduced_vertices": f"{_DIALOGUES}, {_FREQUENT_LABELS} SELECT graph_id, vid, label FROM vertices JOIN often USING (label)",
+    "reduced_edges": f"{_DIALOGUES}, {_FREQUENT_LABELS}, kept AS (SELECT graph_id, vid FROM vertices JOIN often USING (label)) SELECT e.graph_id, src, dst FROM edges e JOIN kept a ON a.graph_id = e.graph_id AND a.vid = src JOIN kept b ON b.graph_id = e.graph_id AND b.vid = dst",
     "vertex_index": f"{_DIALOGUES}, {_PLACED} SELECT graph_id, pos, vid, label FROM placed",
-    "adjacency": f"{_DIALOGUES}, {_PLACED}, ends AS (SELECT graph_id, src AS vid, dst AS other FROM edges UNION ALL SELECT graph_id, dst, src FROM edges) SELECT p.graph_id, p.pos, string_agg(q.pos::VARCHAR, ',' ORDER BY q.pos) AS neighbours, count(*)::BIGINT AS degree FROM ends e JOIN placed p USING (graph_id, vid) JOIN placed q ON q.graph_id = e.graph_id AND q.vid = e.other GROUP BY p.graph_id, p.pos",
+    "adjacency": _NEAR,
+    "neighbour_lists": _NEAR,
     "label_index": f"{_DIALOGUES}, {_PLACED} SELECT label, graph_id, min(pos) AS start_pos, max(pos) AS end_pos FROM placed GROUP BY label, graph_id",
+    "label_hosts": f"{_DIALOGUES}, {_PLACED} SELECT graph_id, min(pos) AS start_pos, max(pos) AS end_pos FROM placed WHERE label = 'user' GROUP BY graph_id",
+    "label_ranges": f"{_DIALOGUES}, {_PLACED} SELECT graph_id, pos, label, label AS range_label FROM placed",
+    "edge_label_index": f"{_DIALOGUES} SELECT least(a.label, b.label) AS label_a, greatest(a.label, b.label) AS label_b, count(DISTINCT e.graph_id) AS graphs FROM edges e JOIN vertices a ON a.graph_id = e.graph_id AND a.vid = src JOIN vertices b ON b.graph_id = e.graph_id AND b.vid = dst GROUP BY ALL",
+    "storage_tiers": f"{_DIALOGUES}, {_PLACED}, first AS (SELECT graph_id, vid FROM placed WHERE pos = 0 AND graph_id = (SELECT min(graph_id) FROM placed)) SELECT storage, (SELECT count(DISTINCT graph_id) FROM vertices WHERE label = 'user') AS hosts, (SELECT count(*) FROM vertices WHERE label = 'user') AS vertices, (SELECT count(*) FROM edges e JOIN first f ON f.graph_id = e.graph_id AND f.vid IN (src, dst)) AS degree FROM (SELECT unnest([{', '.join(repr(s) for s in index.STORAGE)}]) AS storage)",
     "index_cells": f"{_DIALOGUES} SELECT (SELECT sum(3 * n + 1)::BIGINT FROM (SELECT count(DISTINCT graph_id) AS n FROM vertices GROUP BY label)) AS label_cells, (SELECT 2 * count(*) FROM edges) AS adjacency_cells",
+    "two_step_reach": f"{_DIALOGUES}, {_PLACED}, arcs AS (SELECT e.graph_id, a.pos AS x, b.pos AS y FROM (SELECT graph_id, src, dst FROM edges UNION ALL SELECT graph_id, dst, src FROM edges) e JOIN placed a ON a.graph_id = e.graph_id AND a.vid = src JOIN placed b ON b.graph_id = e.graph_id AND b.vid = dst), reach AS (SELECT graph_id, x, y FROM arcs WHERE y > x UNION SELECT a.graph_id, a.x, b.y FROM arcs a JOIN arcs b ON b.graph_id = a.graph_id AND b.x = a.y WHERE a.y > a.x AND b.y > a.x) SELECT r.graph_id, p.vid AS root, q.vid FROM reach r JOIN placed p ON p.graph_id = r.graph_id AND p.pos = x JOIN placed q ON q.graph_id = r.graph_id AND q.pos = y",
+    "profile_rollup": f"{_DIALOGUES} SELECT label, graph_id % 4 AS class, count(*) AS vertices, count(DISTINCT graph_id) AS graphs FROM vertices GROUP BY ROLLUP (label, class)",
+    "weekly_revenue": f"WITH {_WEEKS} SELECT graph_id, vid, bucket, round(value, 6) AS value FROM series",
+    "asof_series": f"WITH {_WEEKS}, days AS (SELECT DISTINCT vid, date_trunc('month', week)::DATE AS day FROM sums) SELECT d.vid, date_diff('day', DATE '1970-01-01', d.day) AS day, round(s.v, 2) AS value FROM days d ASOF JOIN sums s ON s.vid = d.vid AND s.week < d.day",
+    "event_prop_graph": "WITH items AS (SELECT DISTINCT date_diff('day', DATE '1970-01-01', ts::DATE) AS graph_id, json_extract_string(props, '$.k') AS k, user_id FROM events WHERE ts IS NOT NULL AND user_id IS NOT NULL) SELECT DISTINCT a.graph_id, a.user_id AS src, b.user_id AS dst FROM items a JOIN items b USING (graph_id, k) WHERE a.user_id < b.user_id",
+    "sql_enumerate_small": f"{_DIALOGUES}, n AS (SELECT count(*) AS n FROM vertices GROUP BY graph_id) SELECT 1::BIGINT AS size, sum(n)::BIGINT AS sets FROM n UNION ALL SELECT 2, sum(n * (n - 1) // 2)::BIGINT FROM n UNION ALL SELECT 3, sum(n * (n - 1) * (n - 2) // 6)::BIGINT FROM n",
+    "streaming_hours": f"WITH {_TIMES} SELECT epoch(date_trunc('hour', ts))::BIGINT AS start, event_type, count(DISTINCT user_id) AS users, count(*) AS events FROM timed, mark GROUP BY date_trunc('hour', ts), event_type, top HAVING date_trunc('hour', ts) + INTERVAL 1 HOUR <= top",
+    "streaming_weeks": f"WITH {_TIMES}, begun AS (SELECT t.*, date_trunc('day', ts) - INTERVAL 1 DAY * i AS start FROM timed t, (SELECT unnest(generate_series(0, 6)) AS i)) SELECT epoch(start)::BIGINT AS start, event_type, count(DISTINCT user_id) AS users, count(*) AS events FROM begun, mark GROUP BY start, event_type, top HAVING start + INTERVAL 7 DAY <= top",
+    "streaming_sessions": f"WITH {_TIMES}, gaps AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS opens FROM timed), runs AS (SELECT user_id, ts, sum(opens) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS run FROM gaps) SELECT user_id, epoch_us(min(ts)) AS start, count(*) AS events FROM runs, mark GROUP BY user_id, run, top HAVING max(ts) + INTERVAL 30 MINUTE <= top",
+    "streaming_label_support": "SELECT 'u' || user_id AS label, count(DISTINCT ts::DATE) AS rough_support FROM events WHERE ts IS NOT NULL AND user_id IS NOT NULL GROUP BY user_id",
+    "streaming_day_graphs": f"WITH {_TIMES}, items AS (SELECT DISTINCT date_trunc('hour', ts) AS h, event_type, user_id FROM timed, mark WHERE date_trunc('hour', ts) + INTERVAL 1 HOUR <= top) SELECT DISTINCT date_diff('day', DATE '1970-01-01', a.h::DATE) AS graph_id, a.user_id AS src, b.user_id AS dst FROM items a JOIN items b USING (h, event_type) WHERE a.user_id < b.user_id",
+    "graph_text": f"{_DIALOGUES} SELECT (SELECT count(DISTINCT graph_id) FROM vertices) AS graphs, (SELECT count(*) FROM vertices) AS vertices, (SELECT count(DISTINCT label) FROM vertices) AS labels, (SELECT count(*) FROM edges) AS edges",
     **{f"profile_{name}": f"WITH {sql} SELECT (SELECT count(DISTINCT graph_id) FROM vertices) AS graphs, (SELECT count(*) FROM vertices) AS vertices, (SELECT count(DISTINCT label) FROM vertices) AS labels, (SELECT count(*) FROM edges) AS edges" for name, (_, sql) in _BUILDERS.items()},
     **{f"edges_{name}": f"WITH {sql} SELECT graph_id, src, dst FROM edges" for name, (_, sql) in _BUILDERS.items()},
 }

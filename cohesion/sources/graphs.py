@@ -375,4 +375,4 @@ def replicated(db: GraphDatabase, times: int) -> GraphDatabase:
     def again(frame: DataFrame) -> DataFrame:
         return frame.withColumn("copy", copies).withColumn("graph_id", F.col("graph_id") * times + F.col("copy")).drop("copy")
 
-    return GraphDatabase(again(db.vertices), again(db.edges), db.count and db.count * times)
+    return GraphDatabase(again(db.vertices), again(db.edges), db.count and db.count * times, db.largest)

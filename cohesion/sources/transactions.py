@@ -34,11 +34,11 @@ def write(db: GraphDatabase, path: str) -> None:
 def read(spark: SparkSession, path: str) -> GraphDatabase:
     """The database that ``write`` wrote to ``path``."""
     rows = spark.read.option("lineSep", _MARK).text(path).filter("trim(value) <> ''")
-    cut = rows.select(F.split(F.trim("value"), "\\s*\n").alias("lines")).select(F.col("lines")[0].cast("long").alias("graph_id"), F.slice("lines", F.lit(2), F.size("lines")).alias("lines"))
+    cut = rows.select(F.split(F.regexp_replace("value", "\n+$", ""), "\n").alias("lines")).select(F.col("lines")[0].cast("long").alias("graph_id"), F.slice("lines", F.lit(2), F.size("lines")).alias("lines"))
 
     def of(kind: str) -> DataFrame:
         parts = cut.select("graph_id", F.explode(F.filter("lines", lambda x: F.startswith(x, F.lit(f"{kind} ")))).alias("line"))
         return parts.select("graph_id", F.split("line", " ", 3).alias("p"))
 
-    vertices = of("v").select("graph_id", F.col("p")[1].cast("long").alias("vid"), F.url_decode(F.get("p", F.lit(2))).alias("label"))
+    vertices = of("v").select("graph_id", F.col("p")[1].cast("long").alias("vid"), F.url_decode(F.col("p")[2]).alias("label"))
     return GraphDatabase(vertices, of("e").select("graph_id", F.col("p")[1].cast("long").alias("src"), F.col("p")[2].cast("long").alias("dst")))

@@ -18,10 +18,10 @@ from cohesion.plans.lineage import shared_folder
 DELAY = "1 hour"
 
 
-def event_stream(spark: SparkSession, folder: str, schema: str | None = None, files: int = 1) -> DataFrame:
-    """Events from Parquet files as they appear in ``folder``; repeated event_ids within the watermark are dropped."""
-    kind = schema or spark.read.parquet(folder).schema
-    rows = spark.readStream.schema(kind).option("maxFilesPerTrigger", files).parquet(folder)
+def event_stream(spark: SparkSession, folder: str, names: str = "*.parquet", files: int = 1) -> DataFrame:
+    """Events from the Parquet files called ``names`` as they appear in ``folder``; repeated event_ids within the watermark are dropped."""
+    kind = spark.read.option("pathGlobFilter", names).parquet(folder).schema
+    rows = spark.readStream.schema(kind).option("maxFilesPerTrigger", files).option("pathGlobFilter", names).parquet(folder)
     rows = rows.withColumn("ts", F.col("ts").cast("timestamp")).filter("ts is not null and user_id is not null")
     return rows.withWatermark("ts", DELAY).dropDuplicatesWithinWatermark(["event_id"])
 
