@@ -2,7 +2,8 @@
 
 Base spans are the leftmost non-overlapping matches of the patterns of ``BASE``, kept where their
 group is long enough. Spark has no function that returns match positions, so a text is split by the
-pattern and its matches are extracted; the running lengths of pieces and matches are the positions.
+pattern and its matches are extracted; the running lengths of pieces and matches, in time that follows
+their number, are the positions.
 
 ``random`` spans are added: words of key characters, 16 or more, that no base span touches and whose
 log-likelihood per character under a Markov model of random strings exceeds that under a model of
@@ -19,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cohesion.llm.quality_rules import let
+from cohesion.llm.quality_rules import let, running
 
 #: Kind, pattern, group, least length of the group.
 BASE = [
@@ -30,6 +31,7 @@ BASE = [
 KINDS = [*(k for k, *_ in BASE), "random"]
 CANDIDATE, LEAST_LENGTH = r"[A-Za-z0-9+/_=-]{16,}", 16
 LEAST_RATIO = 0.8
+_FAR = 1 << 62
 #: Characters of the models; all others are one more class.
 ALPHABET = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_=-"
 CLASSES = len(ALPHABET) + 1
@@ -52,9 +54,9 @@ def spans_of(text: Column, kind: str, pattern: str, group: int, least: int) -> C
     gaps = F.transform(F.split(text, pattern), lambda p: F.length(p))
 
     def placed(lengths: Column, gap: Column) -> Column:
-        # One pass: after match i the end is the sum of i + 1 gaps and i + 1 matches.
-        ends = F.aggregate(lengths, F.array(F.lit(0)), lambda a, n: F.concat(a, F.array(F.element_at(a, -1) + gap[F.size(a) - 1] + n)))
-        return let(ends, lambda e: F.transform(lengths, lambda n, i: F.struct((e[i + 1] - n).cast("long").alias("start"), F.lit(rank).alias("rank"), e[i + 1].cast("long").alias("end"), F.lit(kind).alias("kind"))))
+        # Match i ends after i + 1 gaps and i + 1 matches.
+        ends = running(F.transform(lengths, lambda n, i: gap[i] + n), lambda a, b: a + b)
+        return let(ends, lambda e: F.transform(lengths, lambda n, i: F.struct((e[i] - n).cast("long").alias("start"), F.lit(rank).alias("rank"), e[i].cast("long").alias("end"), F.lit(kind).alias("kind"))))
 
     every = let(F.transform(found, lambda m: F.length(m)), lambda lengths: let(gaps, lambda gap: placed(lengths, gap)))
     fits = let(F.transform(parts, lambda m: F.length(m) >= least), lambda ok: let(every, lambda s: F.filter(s, lambda x, i: ok[i])))
@@ -97,19 +99,31 @@ def trained(labelled: DataFrame) -> list[float]:
     return [row.ratio for row in table.join(sums, "from").select("pair", ratio.alias("ratio")).orderBy("pair").collect()]
 
 
-def random_spans(text: Column, base: Column, ratios: Column) -> Column:
-    """Candidate words that no base span touches and that look random."""
-    found = F.regexp_extract_all(text, F.lit(CANDIDATE), F.lit(0))
+def free(spans: Column, base: Column) -> Column:
+    """Those of ``spans`` (in order) that no base span touches: one sort and two scans."""
+
+    def of(every: Column) -> Column:
+        is_base = lambda s: s["rank"] < len(BASE)
+        before = running(F.transform(every, lambda s: F.when(is_base(s), s["end"]).otherwise(0)), lambda a, b: F.greatest(a, b))
+        after = running(F.transform(every, lambda s: F.when(is_base(s), s["start"]).otherwise(_FAR)), lambda a, b: F.least(a, b), back=True)
+        # A base span sorts before a candidate of its start, so no candidate touches one that the scans leave out.
+        return let(before, lambda p: let(after, lambda n: F.filter(every, lambda s, i: ~is_base(s) & (p[i] <= s["start"]) & (n[i] >= s["end"]))))
+
+    return F.when(F.size(base) == 0, spans).otherwise(let(F.sort_array(F.concat(base, spans)), of))
+
+
+def random_spans(text: Column, ratios: Column) -> Column:
+    """Candidate words that look random."""
     placed = spans_of(text, "random", CANDIDATE, 0, LEAST_LENGTH)
+    words = F.regexp_extract_all(text, F.lit(CANDIDATE), F.lit(0))
 
     def score(word: Column) -> Column:
         return let(pairs(word), lambda p: F.aggregate(p, F.lit(0.0), lambda s, i: s + ratios[i]) / F.size(p))
 
-    def chosen(words: Column, spans: Column, taken: Column) -> Column:
-        free = lambda s: ~F.exists(taken, lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"]))
-        return F.filter(spans, lambda s, i: free(s) & (score(words[i]) >= LEAST_RATIO))
+    def chosen(words: Column, spans: Column) -> Column:
+        return F.filter(spans, lambda s, i: score(words[i]) >= LEAST_RATIO)
 
-    return let(found, lambda words: let(placed, lambda spans: let(base, lambda taken: chosen(words, spans, taken))))
+    return let(words, lambda w: let(placed, lambda s: chosen(w, s)))
 
 
 def found(docs: DataFrame, labelled: DataFrame | None = None) -> DataFrame:
@@ -122,7 +136,8 @@ def found(docs: DataFrame, labelled: DataFrame | None = None) -> DataFrame:
     none = F.array().cast("array<struct<start:bigint,rank:int,end:bigint,kind:string>>")
     # A cheap test first: most texts have no candidate.
     maybe = F.col("text").rlike(CANDIDATE)
-    return base.withColumn("more", F.when(maybe, random_spans(F.col("text"), F.col("base"), ratios)).otherwise(none)).select("doc_id", "base", F.sort_array(F.concat("base", "more")).alias("spans"))
+    more = base.withColumn("more", F.when(maybe, random_spans(F.col("text"), ratios)).otherwise(none))
+    return more.withColumn("more", F.when(F.size("more") > 0, free(F.col("more"), F.col("base"))).otherwise(none)).select("doc_id", "base", F.sort_array(F.concat("base", "more")).alias("spans"))
 
 
 def summary(docs: DataFrame, labelled: DataFrame | None = None) -> DataFrame:
