@@ -1,14 +1,14 @@
 """Personal data by anchor expansion.
 
 One Aho-Corasick pass finds anchors: at-signs, schemes, plus signs before digits, digits beside
-dots or other digits, and words that announce an account. A deterministic parser expands each anchor
-to the longest run of characters that a value of its kind may have, and validates inside that run
-only, so the cost follows the anchors and not the patterns.
+dots or other digits, country codes before a check digit, and words that announce an account. A deterministic parser expands each anchor
+to the left and to the right as far as a value of its kind may reach and validates what it found.
+Every parser takes time in proportion to what it reads, and reads a character once per kind: a run of
+any length that fails is passed over whole.
 
 The four base kinds give exactly the leftmost non-overlapping matches of their patterns over the
-whole text: no match can leave the run it lies in, and the runs of one kind never overlap. Kinds of
-our own: ``login`` (user and password, of any length, in front of a host after a scheme), ``iban`` (checked modulo
-97; groups behind it that do not belong to it are left out) and ``account`` (a number of 6 to 18 digits after a word that announces an account).
+whole text. Kinds of our own: ``login`` (user and password, of any length, in front of a host after a
+scheme), ``iban`` (as long as its country's are, in groups of four or whole, checked modulo 97) and ``account`` (a number of 6 to 18 digits after a word that announces an account).
 
 Spans are in code points, end exclusive. Defined results: null and empty texts have none; repeated
 rows are each scanned; other columns pass through ``redacted`` untouched; an empty table gives none.
@@ -36,17 +36,23 @@ KINDS = (*BASE, *OWN)
 #: Words in front of an account number.
 CUES = ("account", "acct", "konto", "compte", "cuenta")
 
+#: Countries and the length of their international account numbers.
+IBAN_LENGTHS = dict(zip(*[iter(
+    "AD 24 AE 23 AL 28 AT 20 AZ 28 BA 20 BE 16 BG 22 BH 22 BR 29 BY 28 CH 21 CR 22 CY 28 CZ 24 DE 22 DK 18 DO 28 "
+    "EE 20 EG 29 ES 24 FI 18 FO 18 FR 27 GB 22 GE 22 GI 23 GL 18 GR 27 GT 28 HR 21 HU 28 IE 22 IL 23 IQ 23 IS 26 "
+    "IT 27 JO 30 KW 30 KZ 20 LB 28 LC 32 LI 21 LT 20 LU 20 LV 21 LY 25 MC 27 MD 24 ME 22 MK 19 MR 27 MT 31 MU 30 "
+    "NL 18 NO 15 PK 24 PL 28 PS 29 PT 25 QA 29 RO 24 RS 22 SA 24 SC 31 SE 24 SI 19 SK 24 SM 27 ST 25 SV 28 TL 23 "
+    "TN 24 TR 26 UA 29 VA 22 VG 24 XK 20".split()
+)] * 2, strict=True))
+
 _ALNUM = "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz"
-_RUN = {
-    "email": re.compile(r"[A-Za-z0-9._%+@-]*"),
-    "ip": re.compile(r"[0-9.]*"),
-    "card": re.compile(r"[0-9\x20-]*"),
-    "phone": re.compile(r"\+[0-9][\x20().0-9-]*"),
-}
-_INSIDE = {"email": frozenset(_ALNUM + "._%+@-"), "ip": frozenset("0123456789."), "card": frozenset("0123456789 -")}
+_LOCAL = frozenset(_ALNUM + "._%+-")
+_HOST = re.compile(r"[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++")
+_DIGITS = frozenset("0123456789")
+_DOTTED = re.compile(r"[0-9]++(?:\.[0-9]++)*+")
+_SPACED = re.compile(r"[0-9](?:[\x20-]?[0-9])*+")
 _LOGIN = re.compile(r"://([^\s/@:]++:[^\s/@]++)@[A-Za-z0-9]")
-_IBAN = re.compile(r"[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:\x20?[A-Z0-9]{1,3})?(?![A-Za-z0-9])")
-_ACCOUNT = re.compile(r"[a-z]+(?:\x20?(?:number|no\.?|nr\.?|#))?\x20?[:#]?\x20?([0-9](?:[\x20-]?[0-9]){5,17})(?![0-9])", re.IGNORECASE | re.ASCII)
+_ACCOUNT = re.compile(r"[a-z]++(?:\x20?(?:number|no\.?|nr\.?|#))?\x20?[:#]?\x20?([0-9](?:[\x20-]?[0-9]){5,17})(?![0-9])", re.IGNORECASE | re.ASCII)
 _automaton = None
 
 
@@ -65,6 +71,8 @@ def automaton():
             for e in "0123456789":
                 for gap in ("", " ", "-"):
                     auto.add_word(f"{d}{gap}{e}", ("card", 2 + len(gap)))
+            for country in IBAN_LENGTHS:
+                auto.add_word(country + d, ("iban", 3))
         for cue in CUES:
             for form in (cue, cue.capitalize(), cue.upper()):
                 auto.add_word(form, ("account", len(cue)))
@@ -88,24 +96,25 @@ def valid(kind: str, found: str) -> bool:
     return 16 <= len(digits) <= 19 and luhn(digits) if kind == "card" else 8 <= len(digits) <= 15
 
 
-def _iban_ok(found: str) -> bool:
-    plain = found.replace(" ", "")
-    return 15 <= len(plain) <= 34 and int("".join(str(int(c, 36)) for c in plain[4:] + plain[:4])) % 97 == 1
+def _iban_end(text: str, start: int) -> int | None:
+    """Where the account number that begins at ``start`` ends, if one does."""
+    digits, at = [], start
+    for n in range(int(IBAN_LENGTHS[text[start : start + 2]])):
+        if n and n % 4 == 0 and text[at : at + 1] == " ":
+            at += 1
+        c = text[at : at + 1]
+        if not c or c not in _ALNUM or c.islower():
+            return None
+        digits.append(str(int(c, 36)))
+        at += 1
+    whole = at == len(text) or not text[at].isalnum()
+    return at if whole and int("".join(digits[4:] + digits[:4])) % 97 == 1 else None
 
 
-def _ibans(text: str) -> Iterator[tuple[int, int]]:
-    """Spans of account numbers; of a match's ends between groups, the last that passes the check."""
-    m = _IBAN.search(text)
-    while m:
-        start, at = m.start(), m.start() + 1
-        if start == 0 or not text[start - 1].isalnum():
-            end = m.end()
-            while end > start and not _iban_ok(text[start:end]):
-                end = text.rfind(" ", start, end)
-            if end > start:
-                yield start, end
-                at = end
-        m = _IBAN.search(text, at)
+def _left(text: str, at: int, floor: int, inside: frozenset) -> int:
+    while at > floor and text[at - 1] in inside:
+        at -= 1
+    return at
 
 
 def spans(text: str) -> list[tuple[str, int, int]]:
@@ -113,21 +122,31 @@ def spans(text: str) -> list[tuple[str, int, int]]:
     if not text:
         return []
     out: dict[str, list[tuple[int, int]]] = {k: [] for k in KINDS}
-    seen = dict.fromkeys(KINDS, 0)  # where the last run of the kind ended
+    seen = dict.fromkeys(KINDS, 0)  # up to where the kind's parser has read
     for last, (kind, length) in automaton().iter(text):
         start = last + 1 - length
         if start < seen[kind]:
             continue
-        if kind in _INSIDE:
-            inside, floor = _INSIDE[kind], seen[kind]
-            while start > floor and text[start - 1] in inside:
-                start -= 1
-            end = _RUN[kind].match(text, start).end()
-            out[kind] += [m.span() for m in BASE[kind].finditer(text, start, end) if valid(kind, m.group())]
-            seen[kind] = end
+        if kind == "email":  # the local part reaches back to the sign or the match before
+            low = _left(text, start, seen[kind], _LOCAL)
+            m = _HOST.match(text, start + 1) if low < start else None
+            if m:
+                out[kind].append((low, m.end()))
+            seen[kind] = m.end() if m else start + 1
+        elif kind == "ip":  # a chain of numbers and single dots is cut into fours
+            m = _DOTTED.match(text, _left(text, start, seen[kind], _DIGITS))
+            ends = [*(m.start() + i for i, c in enumerate(m.group()) if c == "."), m.end()]
+            starts = [m.start(), *(e + 1 for e in ends)]
+            found = [(starts[i - 3], ends[i]) for i in range(3, len(ends), 4)]
+            out[kind] += [(a, b) for a, b in found if valid(kind, text[a:b])]
+            seen[kind] = m.end()
+        elif kind == "card":  # the first pair of a chain is its beginning
+            m = _SPACED.match(text, start)
+            if valid(kind, m.group()):
+                out[kind].append(m.span())
+            seen[kind] = m.end()
         elif kind == "phone":
-            end = _RUN[kind].match(text, start).end()
-            m = BASE[kind].match(text, start, end)
+            m = BASE[kind].match(text, start)
             if m and valid(kind, m.group()):
                 out[kind].append(m.span())
         elif kind == "login":
@@ -136,13 +155,16 @@ def spans(text: str) -> list[tuple[str, int, int]]:
                 out[kind].append(m.span(1))
                 seen[kind] = m.end()
         elif start == 0 or not text[start - 1].isalnum():
-            m = _ACCOUNT.match(text, start)
-            if m:
-                out[kind].append(m.span(1))
-                seen[kind] = m.end()
-    # A country code and two check digits: reached from the digit pairs that the pass has found.
-    if out["card"] or seen["card"]:
-        out["iban"] = list(_ibans(text))
+            if kind == "iban":
+                end = _iban_end(text, start)
+                if end:
+                    out[kind].append((start, end))
+                    seen[kind] = end
+            else:
+                m = _ACCOUNT.match(text, start)
+                if m:
+                    out[kind].append(m.span(1))
+                    seen[kind] = m.end()
     return [(k, a, b) for k in KINDS for a, b in out[k]]
 
 
