@@ -12,7 +12,8 @@ replacing event on, in order of seq, and the messages, in order of their opening
 ``<|im_start|>role``, newline, text, ``<|im_end|>``, newline. Inside roles and texts the control
 strings are escaped: every ``<`` followed by backslashes and a bar gets one backslash more, so no
 control string occurs and taking one away restores the text; a role's newlines are escaped too. The
-loss mask is a list of the turns' text spans in code points, each with a flag.
+loss mask is a list of the turns' text spans in code points and in bytes, each with a flag; the loss text
+is read at these offsets and nowhere else.
 
 Defined results: a null text or role is empty; events of a message that was never opened are left
 out; ties in seq are ordered by kind, role and text; repeated messages of one ``target`` fold into one;
@@ -24,7 +25,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from cohesion.llm.quality_rules import let
+from cohesion.llm.quality_rules import let, running
 
 START, END = "<|im_start|>", "<|im_end|>"
 TRAINED = ("assistant",)
@@ -72,41 +73,71 @@ def folded(events: DataFrame) -> DataFrame:
 
 
 def rendered(conversations: DataFrame, trained: tuple[str, ...] = TRAINED) -> DataFrame:
-    """conv_id, formatted, mask: the template's output and the text span of every turn."""
-    parts = F.transform("messages", lambda m: F.struct((m["role"].isin(*trained)).alias("train"), F.concat(F.lit(START), escaped_role(m["role"]), F.lit("\n")).alias("head"), escaped(m["text"]).alias("body")))
+    """conv_id, formatted, mask: the template's output and the text span of every turn.
+
+    A span has its bounds in code points (start, end) and in bytes (first, past), as the string's readers need.
+    """
+    parts = F.transform("messages", lambda m: F.struct(m["role"].isin(*trained).alias("train"), F.concat(F.lit(START), escaped_role(m["role"]), F.lit("\n")).alias("head"), escaped(m["text"]).alias("body")))
     tail = f"{END}\n"
 
+    def ends(turns: Column, measure) -> Column:
+        """Where each turn's text ends, by one measure of length."""
+        whole = F.transform(turns, lambda t, i: (measure(t["head"]) + measure(t["body"]) + F.when(i > 0, len(tail)).otherwise(0)).cast("long"))
+        return running(whole, lambda a, b: a + b)
+
     def placed(turns: Column) -> Column:
-        spans = F.transform(turns, lambda t: F.struct(F.length(t["head"]).cast("long").alias("head"), F.length(t["body"]).cast("long").alias("body"), t["train"].alias("train")))
-        # Running totals: lengths up to each turn, one pass.
-        totals = F.aggregate(spans, F.array(F.lit(0).cast("long")), lambda a, s: F.concat(a, F.array(F.element_at(a, -1) + s["head"] + s["body"] + len(tail))))
-        return let(totals, lambda at: F.transform(spans, lambda s, i: F.struct((at[i] + s["head"]).alias("start"), (at[i] + s["head"] + s["body"]).alias("end"), s["train"].alias("train"))))
+        span = lambda t, c, b: F.struct((c - F.length(t["body"])).alias("start"), c.alias("end"), (b - F.octet_length(t["body"])).alias("first"), b.alias("past"), t["train"].alias("train"))
+        return let(ends(turns, F.length), lambda c: let(ends(turns, F.octet_length), lambda b: F.transform(turns, lambda t, i: span(t, c[i], b[i]))))
 
     whole = F.array_join(F.transform("turns", lambda t: F.concat(t["head"], t["body"], F.lit(tail))), "")
     return conversations.select("conv_id", parts.alias("turns")).select("conv_id", whole.alias("formatted"), placed(F.col("turns")).alias("mask"))
 
 
 def read_back(formatted: DataFrame) -> DataFrame:
-    """conv_id, formatted, turns: (role, text, start, end, train) parsed from the formatted string."""
+    """conv_id, formatted, turns (role, text) parsed from the string, and loss, the text under the mask.
+
+    ``loss`` is cut out of the string at the mask's byte offsets, which takes time in proportion to it.
+    """
     chunks = F.slice(F.split("formatted", r"<\|im_start\|>"), 2, 1 << 30)
 
-    def turn(chunk: Column, i: Column) -> Column:
+    def turn(chunk: Column) -> Column:
         role = F.substring_index(chunk, "\n", 1)
         body = F.regexp_replace(F.regexp_replace(chunk, r"^[^\n]*\n", ""), r"<\|im_end\|>\n$", "")
-        return F.struct(unescaped_role(role).alias("role"), unescaped(body).alias("text"), F.col("mask")[i]["train"].alias("train"), (F.length(body) == F.col("mask")[i]["end"] - F.col("mask")[i]["start"]).alias("fits"))
+        return F.struct(unescaped_role(role).alias("role"), unescaped(body).alias("text"))
+
+    def under(raw: Column) -> Column:
+        cuts = F.transform(F.filter("mask", lambda s: s["train"]), lambda s: F.substring(raw, (s["first"] + 1).cast("int"), (s["past"] - s["first"]).cast("int")).cast("string"))
+        return F.array_join(F.transform(cuts, unescaped), "")
 
-    return formatted.select("conv_id", "formatted", F.transform(chunks, turn).alias("turns"))
+    loss = let(F.col("formatted").cast("binary"), under)
+    return formatted.select("conv_id", "formatted", F.transform(chunks, turn).alias("turns"), loss.alias("loss"))
+
+
+def logged(turns: DataFrame) -> DataFrame:
+    """The event log that writing ``turns`` (conv_id, turn, role, text) by a streaming client leaves.
+
+    A trained role's turn opens with its first half, is regenerated to nothing, and streams in as two deltas; any other
+    opens empty and is edited to its text. Turns that tie stay apart: each row has a target of its own.
+    """
+    text = F.coalesce(F.col("text"), F.lit(""))
+    half = F.substring(text, F.lit(1), F.ceil(F.length(text) / 2).cast("int"))
+    rest = F.substring(text, F.length(half) + 1, F.length(text))
+    event = lambda n, kind, said: F.struct((F.col("turn") * 4 + n).alias("seq"), F.lit(kind).alias("kind"), said.alias("text"))
+    none = F.lit("")
+    streamed = F.array(event(0, "message", half), event(1, "regenerate", none), event(2, "delta", half), event(3, "delta", rest))
+    typed = F.array(event(0, "message", none), event(1, "edit", text))
+    rows = turns.select("conv_id", "role", F.monotonically_increasing_id().alias("target"), F.when(F.col("role").isin(*TRAINED), streamed).otherwise(typed).alias("events"))
+    return rows.select("conv_id", "target", "role", F.explode("events").alias("e")).select("conv_id", "e.seq", "e.kind", "target", "role", "e.text")
 
 
 def summary(conversations: DataFrame) -> DataFrame:
-    """Counts and digests per conversation, read back from the formatted strings."""
+    """Counts and digests per conversation, read back from the formatted strings of its folded event log."""
     spark = conversations.sparkSession
     probe = spark.range(2).select(F.lit(PROBE_ID).cast("long").alias("conv_id"), F.col("id").alias("turn"), F.when(F.col("id") == 0, "user").otherwise("assistant").alias("role"), F.lit(PROBE_TEXT).alias("text"))
     turns = conversations.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), "role", "text").unionByName(probe)
-    rows = read_back(rendered(folded(turn_events(turns))))
+    rows = read_back(rendered(folded(logged(turns))))
     line = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
-    under = F.array_join(F.transform(F.filter("turns", lambda t: t["train"] & t["fits"]), lambda t: t["text"]), "")
-    return rows.select("conv_id", F.size("turns").cast("long").alias("n_turns"), F.sha2(line, 256).alias("turns_sha256"), under.alias("under"), F.length("formatted").cast("long").alias("formatted_chars")).select("conv_id", "n_turns", "turns_sha256", F.length("under").cast("long").alias("loss_chars"), F.sha2("under", 256).alias("loss_sha256"), "formatted_chars")
+    return rows.select("conv_id", F.size("turns").cast("long").alias("n_turns"), F.sha2(line, 256).alias("turns_sha256"), F.length("loss").cast("long").alias("loss_chars"), F.sha2("loss", 256).alias("loss_sha256"), F.length("formatted").cast("long").alias("formatted_chars"))
 
 
 SQL = rf"""
