@@ -13,7 +13,7 @@ from cohesion.functions.connectivity import connected, edge_connectivity, matrix
 from cohesion.functions.density import density, least_support
 from cohesion.operators.kernel import FULL, Rules, Unit, is_dense
 from cohesion.operators.mine import Mined, mine_closed
-from cohesion.operators.prepare import GraphDatabase, reduce_database, vertex_index
+from cohesion.operators.prepare import GraphDatabase, reduce_vertices, vertex_index
 from cohesion.operators.units import root_units
 from cohesion.plans.lineage import stored
 
@@ -53,7 +53,7 @@ def all_cliques(db: GraphDatabase, min_sup: int | str) -> DataFrame:
                     waiting.append((grown, v, rest))
         return [(graph, list(p)) for p in sorted(found)]
 
-    rows = _per_unit(root_units(reduce_database(db, least)), work, "graph_id long, pattern array<string>").distinct()
+    rows = _per_unit(root_units(reduce_vertices(db, least)), work, "graph_id long, pattern array<string>").distinct()
     return rows.groupBy("pattern").agg(F.count("*").alias("strict_support")).filter(F.col("strict_support") >= least).withColumn("size", F.size("pattern").cast("long"))
 
 
@@ -90,7 +90,7 @@ def exact_topology(db: GraphDatabase, min_sup: int | str, largest: int = 3) -> D
     def work(unit: Unit, graph: int) -> list[tuple]:
         return [(graph, code) for code in sorted({matrix_code(unit.labels, unit.near, s) for s in subsets(unit.near, largest)})]
 
-    whole = root_units(reduce_database(db, least), two_steps=False, roots=1 << 30)
+    whole = root_units(reduce_vertices(db, least), two_steps=False, roots=1 << 30)
     rows = _per_unit(whole, work, "graph_id long, code string").distinct()
     return rows.groupBy("code").agg(F.count("*").alias("support")).filter(F.col("support") >= least)
 
@@ -131,7 +131,7 @@ def min_cut_patterns(db: GraphDatabase, min_sup: int | str, cut: int, largest: i
         dense = (s for s in subsets(unit.near, largest) if s & (s - 1) == 0 or edge_connectivity(unit.near, s) >= cut)
         return [(graph, list(p)) for p in sorted({tuple(unit.labels[i] for i in range(len(unit.near)) if s >> i & 1) for s in dense})]
 
-    whole = root_units(reduce_database(db, least), two_steps=False, roots=1 << 30)
+    whole = root_units(reduce_vertices(db, least), two_steps=False, roots=1 << 30)
     rows = _per_unit(whole, work, "graph_id long, pattern array<string>").distinct()
     return rows.groupBy("pattern").agg(F.count("*").alias("strict_support")).filter(F.col("strict_support") >= least).withColumn("size", F.size("pattern").cast("long"))
 
@@ -145,7 +145,7 @@ def partitioned(db: GraphDatabase, min_sup: int | str, gamma: str | float = "0.5
     """
     g, total = density(gamma), db.graphs
     least = least_support(min_sup, total)
-    whole = stored(root_units(reduce_database(db, least), two_steps=False, roots=1 << 30).withColumn("group", F.pmod(F.xxhash64("graph_id"), F.lit(parts)).cast("int")))
+    whole = stored(root_units(reduce_vertices(db, least), two_steps=False, roots=1 << 30).withColumn("group", F.pmod(F.xxhash64("graph_id"), F.lit(parts)).cast("int")))
     sizes = {r.group: r.n for r in whole.groupBy("group").agg(F.count("*").alias("n")).collect()}  # ``parts`` rows
 
     def local(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -113,9 +113,10 @@ class Unit:
         self.vids = [c["vid"] for c in cells]
         self.near = [0] * len(cells)
         for e in links:
-            a, b = place[e["src"]], place[e["dst"]]
-            self.near[a] |= 1 << b
-            self.near[b] |= 1 << a
+            a, b = place.get(e["src"]), place.get(e["dst"])
+            if a is not None and b is not None:
+                self.near[a] |= 1 << b
+                self.near[b] |= 1 << a
         self.roots = sum(1 << i for i, c in enumerate(cells) if c["root"])
         self.all = (1 << len(cells)) - 1
         self.width = (len(cells) + 7) // 8

@@ -2,7 +2,7 @@
 
 A step is one exchange that brings a unit (``cohesion.operators.units``) and its live instances into
 one task, one Arrow pass that grows them several levels (``cohesion.operators.kernel``), and one
-two-step count of supports. A unit's graph is moved once per step, beside its instances and not with each of them, and
+two-step count of supports, whose sums are observed while it is written. A unit's graph is moved once per step, beside its instances and not with each of them, and
 a unit with many instances is dealt to several tasks. How many levels a step takes follows from its
 sets: each row stops when it has made its budget, and the step counts up to the first level at which a
 row of a frequent pattern stopped. Steps are written to the shared folder, so a lost executor costs one
@@ -21,13 +21,13 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from cohesion.functions.density import density, least_support, pattern_text
 from cohesion.operators.closure import CLOSURES
 from cohesion.operators.kernel import CUTS, FULL, PREDECESSOR, STATE, UNPRUNED, Rules, candidates, grow
-from cohesion.operators.prepare import GraphDatabase, reduce_database
+from cohesion.operators.prepare import GraphDatabase, reduce_vertices
 from cohesion.operators.units import ROOTS, root_units
 from cohesion.plans.lineage import cut, stored
 
@@ -64,6 +64,21 @@ def _counted(grown: DataFrame, least: int) -> DataFrame:
     return counts.filter(F.col("rough_support") >= least).withColumn("size", F.size("pattern").cast("long"))
 
 
+def _totals(level: DataFrame, sizes: range) -> tuple[DataFrame, dict[int, dict[str, int]]]:
+    """``level``, stored, and per size its patterns and sums, observed while it is written."""
+    names = ("instances", *CUTS)
+
+    def of(size: int) -> list:
+        here = F.col("size") == size
+        sums = [F.coalesce(F.sum(F.when(here, F.col(c))), F.lit(0)).alias(f"{c}_{size}") for c in names]
+        return [F.count(F.when(here, 1)).alias(f"patterns_{size}"), F.count(F.when(here & F.col("open"), 1)).alias(f"open_{size}"), *sums]
+
+    seen = Observation()
+    kept = stored(level.observe(seen, *(c for size in sizes for c in of(size))))
+    out = {size: {c: seen.get[f"{c}_{size}"] for c in ("patterns", "open", *names)} for size in sizes}
+    return kept, {size: r for size, r in out.items() if r["patterns"]}
+
+
 def _dealt(units: DataFrame, live: DataFrame, heaviest: int) -> DataFrame:
     """Units and instances in one table; a unit of many instances once per share of them."""
     rows = live.select("graph_id", "part", F.lit(1).alias("kind"), F.lit(0).alias("salt"), "pattern", "members", "valid")
@@ -80,7 +95,7 @@ def search(db: GraphDatabase, min_sup: int | str, gamma: str | float = "0.5", ru
     """All patterns whose instances lie in ``min_sup`` graphs, with strict and rough supports."""
     g, graphs = density(gamma), db.graphs
     least = least_support(min_sup, graphs)
-    units = stored(root_units(reduce_database(db, least), rules.diameter, roots))
+    units = stored(root_units(reduce_vertices(db, least), rules.diameter, roots))
     spark = units.sparkSession
     tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
     lattice, instances = spark.createDataFrame([], LEVEL), spark.createDataFrame([], STATE)
@@ -96,22 +111,21 @@ def search(db: GraphDatabase, min_sup: int | str, gamma: str | float = "0.5", ru
         depth = min(DEPTH, max_size - done) if max_size else DEPTH
         together = rows.repartition(tasks, "graph_id", "part", "salt").sortWithinPartitions("graph_id", "part", "salt", "kind")
         grown = stored(together.mapInArrow(grow(g, rules, live is None, depth, max(1, STEP_SETS // count)), STATE))
-        level = stored(_counted(grown, least))
-        totals = sorted(level.groupBy("size").agg(F.sum("instances").alias("n"), F.max("open").alias("open"), *(F.sum(c).alias(c) for c in CUTS)).collect())
+        level, totals = _totals(_counted(grown, least), range(done + 1, done + depth + 1))
         if not totals:
             break
         steps += 1
-        last = min((r.size for r in totals if r.open), default=totals[-1].size)
-        for r in totals:
-            if r.size <= last:
-                visited.append(r.n)
+        last = min((size for size, r in totals.items() if r["open"]), default=max(totals))
+        for size, r in totals.items():
+            if size <= last:
+                visited.append(r["instances"])
                 for c in CUTS:
                     cuts[c] += r[c]
         patterns = level.filter(F.col("size") <= last)
         lattice = lattice.unionByName(patterns.select(*lattice.columns))
         alive = grown.filter(F.size("pattern") <= last).join(patterns.select("pattern"), "pattern", "left_semi").select(*instances.columns)
         instances = instances.unionByName(alive)
-        if not any(r.open for r in totals) or last == max_size:
+        if not any(r["open"] for r in totals.values()) or last == max_size:
             break
         live = stored(alive.filter((F.size("pattern") == last) & (F.octet_length("valid") > 0)).select("graph_id", "part", "pattern", "members", "valid"))
         by_unit = live.groupBy("graph_id", "part").count()

@@ -59,10 +59,16 @@ def label_support(db: GraphDatabase) -> DataFrame:
     return db.vertices.select("label", "graph_id").distinct().groupBy("label").agg(F.count("*").alias("rough_support"))
 
 
-def reduce_database(db: GraphDatabase, min_sup: int) -> GraphDatabase:
-    """Without vertices of labels in fewer than ``min_sup`` graphs, and without their edges; every graph still counts."""
+def reduce_vertices(db: GraphDatabase, min_sup: int) -> GraphDatabase:
+    """Without vertices of labels in fewer than ``min_sup`` graphs; edges may dangle, every graph still counts."""
     labels = label_support(db).filter(F.col("rough_support") >= min_sup).select("label")
     v = db.vertices.join(labels, "label", "left_semi").select("graph_id", "vid", "label")
+    return GraphDatabase(v, db.edges, db.count, db.largest)
+
+
+def reduce_database(db: GraphDatabase, min_sup: int) -> GraphDatabase:
+    """The same, without the edges of the vertices that are gone."""
+    v = reduce_vertices(db, min_sup).vertices
     ends = v.select("graph_id", "vid")
     e = db.edges.join(ends.withColumnRenamed("vid", "src"), ["graph_id", "src"], "left_semi").join(ends.withColumnRenamed("vid", "dst"), ["graph_id", "dst"], "left_semi")
     return GraphDatabase(v, e.select("graph_id", "src", "dst"), db.count, db.largest)

@@ -40,7 +40,10 @@ def surroundings(roots: DataFrame, vertices: DataFrame, edges: DataFrame) -> Dat
 
 
 def root_units(db: GraphDatabase, two_steps: bool = True, roots: int = ROOTS) -> DataFrame:
-    """Units of ``db``; without ``two_steps`` a unit has its whole graph beside its roots."""
+    """Units of ``db``, whose edges may dangle; without ``two_steps`` a unit has its whole graph beside its roots.
+
+    Edges are moved once, by their graph: the search leaves out what dangles, which spares joins with both ends.
+    """
     sizes = db.vertices.groupBy("graph_id").agg(F.count("*").alias("n"))
     large = sizes.filter(F.col("n") > roots).select("graph_id", F.ceil(F.col("n") / roots).cast("int").alias("parts"))
     whole = lambda frame: frame.withColumn("part", F.lit(0))
