@@ -13,10 +13,9 @@ Links are found per band bucket without making all pairs:
 1. texts with equal sets are one class, named by the key of the set;
 2. each class is compared with the smallest member (pivot) of its buckets: first with the
    smallest of these pivots, then with the others from which it is still separate;
-3. in buckets whose members still lie in several components, members are described by their
-   difference from the pivot (bits for the pivot's shingles, and the shingles it lacks); members of
-   different components are decided on these, which together are their full sets, inside the join,
-   so that only similar pairs leave it, and those are confirmed on their texts.
+3. members of buckets that still lie in several components meet on their rarest shingles: any two
+   similar sets share one of the few that are posted, so no pair is lost, and texts that have only
+   frequent passages in common never meet. Those that meet are compared on their full sets.
 
 So every pair that shares a bucket is either decided on its full sets or already connected. Components come from alternating star contractions.
 
@@ -53,6 +52,10 @@ _HALF = np.uint64(32)
 _FEW = 24
 #: In place of a null doc_id where rows of a class are ordered.
 _LAST = (1 << 63) - 1
+#: Hashed places in which the shingles of yet separate members are counted: a fixed size.
+TALLY_BITS = 18
+#: Parities of hashed shingles that each posted member carries.
+MAP_BITS = 2048
 
 
 def _bins(h: np.ndarray) -> np.ndarray:
@@ -167,37 +170,20 @@ def _compare(k: int, least: tuple[int, int]):
     return run
 
 
-def _difference(k: int):
-    def full_set(text: str | None) -> np.ndarray:
-        return np.unique(shingles(scan((text or "").encode().lower(), SPACE)[0], k))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last: tuple[str | None, np.ndarray] = (None, np.empty(0, np.uint64))
-        for batch in batches:
-            held, added = [], []
-            for text, other in zip(batch.column("text_a").to_pylist(), batch.column("text_b").to_pylist(), strict=True):
-                if last[0] is None or other != last[0]:
-                    last = (other, full_set(other))
-                mine = full_set(text)
-                bits = np.packbits(np.isin(last[1], mine, assume_unique=True))
-                held.append(np.pad(bits, (0, -len(bits) % 8)).view(np.int64))
-                added.append(np.setdiff1d(mine, last[1], assume_unique=True).view(np.int64))
-            kind = pa.list_(pa.int64())
-            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), pa.array(held, kind), pa.array(added, kind)], names=["a", "b", "held", "added"])
-
-    return run
-
-
-def paired_texts(pairs: DataFrame, docs: DataFrame, classes: DataFrame, k: int) -> DataFrame:
-    """Pairs (a, b) of classes with a text of each.
+def class_texts(keys: DataFrame, docs: DataFrame, classes: DataFrame, k: int) -> DataFrame:
+    """set_key, text: one text of each class of ``keys`` (set_key).
 
     ``classes`` (set_key, d) names a doc_id of each class; which of its rows has the text is told by
-    the set's key again. Only the texts that occur in pairs are kept and moved; the pairs' second side may be one hot
-    pivot, which the join's skew handling splits.
+    the set's key again. Only the texts asked for are kept and moved.
     """
-    wanted = cut(pairs.select(F.explode(F.array("a", "b")).alias("set_key")).distinct().join(classes.select("set_key", "d"), "set_key"))
+    wanted = cut(keys.distinct().join(classes.select("set_key", "d"), "set_key"))
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)).alias("d"), "text").join(small(wanted.select("d").distinct()), "d", "left_semi")
-    texts = stored(keyed(rows, k).join(small(wanted), ["set_key", "d"], "left_semi").dropDuplicates(["set_key", "d"]).select("set_key", "text"))
+    return stored(keyed(rows, k).join(small(wanted), ["set_key", "d"], "left_semi").dropDuplicates(["set_key", "d"]).select("set_key", "text"))
+
+
+def paired_texts(pairs: DataFrame, docs: DataFrame, classes: DataFrame, k: int) -> DataFrame:
+    """Pairs (a, b) of classes with a text of each; b may be one hot pivot, which the join's skew handling splits."""
+    texts = class_texts(pairs.select(F.explode(F.array("a", "b")).alias("set_key")), docs, classes, k)
     return pairs.select("a", "b").join(texts.toDF("a", "text_a"), "a").join(texts.toDF("b", "text_b"), "b")
 
 
@@ -206,21 +192,75 @@ def compared(pairs: DataFrame, docs: DataFrame, classes: DataFrame, k: int, leas
     return paired_texts(pairs, docs, classes, k).mapInArrow(_compare(k, least), "a binary, b binary, linked boolean, distance double")
 
 
-def similar_by_difference(separate: DataFrame, docs: DataFrame, classes: DataFrame, k: int, least: tuple[int, int] = LEAST) -> DataFrame:
-    """Similar pairs (a, b) among rows (a, b, c_a, n_a) that share a pivot b and differ in c_a.
+def _set(text: str | None, k: int) -> np.ndarray:
+    return np.unique(shingles(scan((text or "").encode().lower(), SPACE)[0], k))
+
+
+def _tally(k: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts = np.zeros(1 << TALLY_BITS, np.int64)
+        for batch in batches:
+            for text in batch.column("text").to_pylist():
+                counts += np.bincount((_set(text, k) >> np.uint64(64 - TALLY_BITS)).astype(np.int64), minlength=len(counts))
+        at = np.flatnonzero(counts)
+        yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(counts[at])], names=["place", "n"])
+
+    return run
+
+
+def _prefixes(k: int, tally, least: tuple[int, int]):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            index, tokens, places, sizes, maps = [], [], [], [], []
+            for i, text in enumerate(batch.column("text").to_pylist()):
+                mine = _set(text, k)
+                n = len(mine)
+                first = n - -(-least[0] * n // least[1]) + 1
+                rarest = np.lexsort((mine, tally.value[(mine >> np.uint64(64 - TALLY_BITS)).astype(np.int64)]))[:first]
+                odd = np.bincount((mine & np.uint64(MAP_BITS - 1)).astype(np.int64), minlength=MAP_BITS) & 1
+                index.append(np.full(len(rarest), i))
+                tokens.append(mine[rarest])
+                places.append(np.arange(len(rarest)))
+                sizes.append(np.full(len(rarest), n))
+                maps.append(np.packbits(odd.astype(bool), bitorder="little").view(np.int64).tolist())
+            if index:
+                rows = pa.array(np.concatenate(index), pa.int64())
+                columns = [pa.array(np.concatenate(tokens).view(np.int64)), batch.column("a").take(rows), batch.column("c_a").take(rows), pa.array(np.concatenate(places), pa.int64()), pa.array(np.concatenate(sizes), pa.int64()), pa.array(maps, pa.list_(pa.int64())).take(rows)]
+                yield pa.RecordBatch.from_arrays(columns, names=["token", "a", "c", "place", "n", "odd"])
+
+    return run
+
+
+def similar_candidates(members: DataFrame, docs: DataFrame, classes: DataFrame, k: int, least: tuple[int, int] = LEAST) -> DataFrame:
+    """Pairs (a, b) of ``members`` (a, c_a) of different c_a, among them every pair similar enough.
 
-    Each a is described by its difference from the pivot: a bit per shingle of the pivot, and the
-    shingles that the pivot lacks. Two of them share the common bits and the common extra shingles,
-    so a pair is decided inside the join's condition and only similar pairs come out of it.
+    In a common order of shingles, a set of n that is similar to a set of m >= n shares 8/9 of its own shingles
+    and 4/5 of the other's with it, so one of its first n / 9 or so is one of the other's first m / 5 or so. The order
+    is from rare to frequent, by counts of ``2**TALLY_BITS`` hashed places over the members: what many
+    members have in common comes last, and sets that have little else never meet. Where two meet, the
+    join's condition leaves out what cannot be similar, and loses nothing: by the sizes, by the shingles
+    that follow the one they met on, and by the ``MAP_BITS`` parities of their hashed shingles, of which no more can
+    differ than shingles do.
     """
-    described = stored(separate.join(paired_texts(separate, docs, classes, k).mapInArrow(_difference(k), "a binary, b binary, held array<long>, added array<long>"), ["a", "b"]))
-    x, y = described.alias("x"), described.alias("y")
-    common = F.aggregate(F.zip_with("x.held", "y.held", lambda p, q: F.bit_count(p.bitwiseAND(q))), F.lit(0), lambda s, v: s + v)
-    common += F.size(F.array_intersect("x.added", "y.added"))
-    both = F.col("x.n_a") + F.col("y.n_a")
-    fits = (F.col("x.n_a") * least[1] >= F.col("y.n_a") * least[0]) & (F.col("y.n_a") * least[1] >= F.col("x.n_a") * least[0])
-    similar = (least[0] + least[1]) * common >= least[0] * both
-    rows = x.join(y, (F.col("x.b") == F.col("y.b")) & (F.col("x.a") < F.col("y.a")) & (F.col("x.c_a") != F.col("y.c_a")) & fits & similar)
+    texts = class_texts(members.select(F.col("a").alias("set_key")), docs, classes, k).withColumnRenamed("set_key", "a")
+    held = stored(members.select("a", "c_a").distinct().join(texts, "a"))
+    counts = np.zeros(1 << TALLY_BITS, np.int64)
+    # 2**TALLY_BITS rows at most, whatever the members' number.
+    for row in held.mapInArrow(_tally(k), "place long, n long").groupBy("place").agg(F.sum("n").alias("n")).toLocalIterator():
+        counts[row.place] = row.n
+    shared = held.sparkSession.sparkContext.broadcast(counts)
+    posts = stored(held.mapInArrow(_prefixes(k, shared, least), "token long, a binary, c binary, place long, n long, odd array<long>"))
+    again = posts.groupBy("token").agg(F.count("*").alias("m")).filter("m > 1").select("token")
+    posts = stored(posts.join(again, "token", "left_semi"))
+    top, all_ = 2 * least[0], least[0] + least[1]
+    x = posts.filter(F.col("place") <= F.col("n") - F.ceil(top * F.col("n") / all_)).alias("x")
+    y = posts.alias("y")
+    smaller = (F.col("x.n") < F.col("y.n")) | ((F.col("x.n") == F.col("y.n")) & (F.col("x.a") < F.col("y.a")))
+    sizes = F.col("x.n") * least[1] >= F.col("y.n") * least[0]
+    rest = all_ * F.least(F.col("x.n") - F.col("x.place"), F.col("y.n") - F.col("y.place")) >= least[0] * (F.col("x.n") + F.col("y.n"))
+    differ = F.aggregate(F.zip_with("x.odd", "y.odd", lambda p, q: F.bit_count(p.bitwiseXOR(q))), F.lit(0), lambda s, v: s + v)
+    parities = all_ * differ <= (least[1] - least[0]) * (F.col("x.n") + F.col("y.n"))
+    rows = x.join(y, (F.col("x.token") == F.col("y.token")) & (F.col("x.c") != F.col("y.c")) & smaller & sizes & rest & parities)
     return rows.select(F.col("x.a").alias("a"), F.col("y.a").alias("b")).distinct()
 
 
@@ -279,9 +319,9 @@ def placed_rows(docs: DataFrame, k: int = 5, least: tuple[int, int] = LEAST) ->
     # Buckets in which members (the pivot apart) still lie in several components.
     here = placed(members, "a", parts)
     split = here.groupBy("bucket").agg(F.min("c_a").alias("low"), F.max("c_a").alias("high")).filter("low < high").select("bucket")
-    separate = cut(here.join(split, "bucket").select("a", "b", "c_a", "n_a").distinct())
+    separate = cut(here.join(split, "bucket").select("a", "c_a").distinct())
     if separate.limit(1).count():
-        rest = cut(similar_by_difference(separate, docs, classes, k, least))
+        rest = cut(similar_candidates(separate, docs, classes, k, least))
         last = stored(compared(rest, docs, classes, k, least)).filter("linked")
         if last.limit(1).count():
             parts = components(found.union(more).filter("linked").select("a", "b").union(last.select("a", "b")))
