@@ -542,14 +542,14 @@ def _small_sets_sql(builder: str, share: str, gamma: str = GAMMA) -> str:
     third = "" if gamma == GAMMA else "JOIN arcs z ON z.graph_id = x.graph_id AND z.src = x.src AND z.dst = y.dst"
     return f"""
 WITH {builder},
-arcs AS MATERIALIZED (SELECT graph_id, src, dst FROM edges UNION ALL SELECT graph_id, dst, src FROM edges),
-labelled AS MATERIALIZED (SELECT graph_id, vid, label FROM vertices),
-twos AS (SELECT DISTINCT e.graph_id, least(a.label, b.label) || '|' || greatest(a.label, b.label) AS pattern FROM edges e
-  JOIN labelled a ON a.graph_id = e.graph_id AND a.vid = e.src JOIN labelled b ON b.graph_id = e.graph_id AND b.vid = e.dst),
-threes AS (SELECT DISTINCT x.graph_id, array_to_string(list_sort([a.label, b.label, c.label]), '|') AS pattern FROM arcs x
-  JOIN arcs y ON y.graph_id = x.graph_id AND y.src = x.dst AND y.dst > x.src {third}
-  JOIN labelled a ON a.graph_id = x.graph_id AND a.vid = x.src JOIN labelled b ON b.graph_id = x.graph_id AND b.vid = x.dst
-  JOIN labelled c ON c.graph_id = x.graph_id AND c.vid = y.dst),
+labelled AS MATERIALIZED (SELECT graph_id, graph_id::HUGEINT * 1000000000000 + vid AS place, label FROM vertices),
+placed AS MATERIALIZED (SELECT graph_id, src, dst, graph_id::HUGEINT * 1000000000000 + src AS a, graph_id::HUGEINT * 1000000000000 + dst AS b FROM edges),
+half AS MATERIALIZED (SELECT p.*, l.label AS src_label FROM placed p JOIN labelled l ON l.place = p.a),
+named AS MATERIALIZED (SELECT h.graph_id, src, dst, src_label, l.label AS dst_label FROM half h JOIN labelled l ON l.place = h.b),
+arcs AS MATERIALIZED (SELECT graph_id, src, dst, src_label, dst_label FROM named UNION ALL SELECT graph_id, dst, src, dst_label, src_label FROM named),
+twos AS (SELECT DISTINCT graph_id, least(src_label, dst_label) || '|' || greatest(src_label, dst_label) AS pattern FROM named),
+threes AS (SELECT DISTINCT x.graph_id, array_to_string(list_sort([x.src_label, x.dst_label, y.dst_label]), '|') AS pattern FROM arcs x
+  JOIN arcs y ON y.graph_id = x.graph_id AND y.src = x.dst AND y.dst > x.src {third}),
 supports AS MATERIALIZED (
   SELECT label AS pattern, 1::BIGINT AS size, count(DISTINCT graph_id) AS strict_support FROM labelled GROUP BY label
   UNION ALL SELECT pattern, 2, count(*) FROM twos GROUP BY pattern UNION ALL SELECT pattern, 3, count(*) FROM threes GROUP BY pattern),
