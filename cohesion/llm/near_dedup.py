@@ -347,15 +347,16 @@ def deduplicated(docs: DataFrame, k: int = 5) -> DataFrame:
     rows = stored(placed_rows(docs, k).select(known, "set_key", "first"))
     shared = cut(rows.groupBy("_d").count().filter((F.col("count") > 1) | (F.col("_d") == _LAST)).select("_d"))
     gone = rows.filter(~F.col("first")).select("_d").union(shared).distinct()
-    every = docs.select("*", known)
-    whole = every.join(small(cut(gone)), "_d", "left_anti").select(*docs.columns)
+    # The row goes through as one column, so that no name of its own can clash.
+    every = docs.select(F.struct(*(F.col(f"`{n}`") for n in docs.columns)).alias("whole"), "text", known)
+    whole = every.join(small(cut(gone)), "_d", "left_anti").select("whole.*")
     if not shared.limit(1).count():
         return whole
     # A doc_id that several rows have, or none, doesn't tell which row to remove: the set's key does.
-    own = keyed(every.join(small(shared), "_d", "left_semi").select(*docs.columns, "_d"), k)
+    own = keyed(every.join(small(shared), "_d", "left_semi"), k)
     firsts = cut(rows.filter(F.col("first") & F.col("set_key").isNotNull()).join(small(shared), "_d", "left_semi").select("set_key", "_d").distinct())
     one = own.join(small(firsts), ["set_key", "_d"], "left_semi").dropDuplicates(["set_key"])
-    return whole.unionByName(one.select(*docs.columns)).unionByName(own.filter("set_key is null").select(*docs.columns))
+    return whole.unionByName(one.select("whole.*")).unionByName(own.filter("set_key is null").select("whole.*"))
 
 
 #: The same answer by a shingle join and label propagation along links, for small tables.

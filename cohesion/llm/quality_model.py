@@ -11,7 +11,7 @@ Training is sequential by nature: per-coordinate FTRL-proximal with L1 and L2, o
 scores cover every row.
 
 Defined results: null and empty texts have the bias as their only feature and get a score too; rows
-with a null label or doc_id are not learnt from; a repeated labelled row is learnt once; with no
+with a null label or doc_id are not learnt from; of labels or texts that clash on a doc_id the least is learnt, once; with no
 label to learn from, every score is 0.5. Label, language, source and doc_id are no inputs.
 """
 
@@ -111,10 +111,11 @@ def _train(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def trained(docs: DataFrame, labels: DataFrame, most: int = TRAIN_ROWS) -> np.ndarray:
     """Weights learnt from the labelled ``docs``: rows (doc_id, text) and (doc_id, label)."""
-    known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("label").cast("int").alias("label")).filter("doc_id is not null and label in (0, 1)").dropDuplicates(["doc_id"])
+    known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("label").cast("int").alias("label")).filter("doc_id is not null and label in (0, 1)").groupBy("doc_id").agg(F.min("label").alias("label"))
     order = F.xxhash64("doc_id")
     chosen = known.orderBy(order, "doc_id").limit(most)
-    rows = stored(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(stored(chosen)), "doc_id").dropDuplicates(["doc_id"]))
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    rows = stored(texts.join(F.broadcast(stored(chosen)), "doc_id").groupBy("doc_id", "label").agg(F.min("text").alias("text")))
     learnt = rows.repartition(1).sortWithinPartitions(order, "doc_id").select("label", "text").mapInArrow(_train, "at long, weight double").toPandas()
     out = np.zeros(1 << BITS)
     out[learnt["at"].to_numpy(np.int64)] = learnt["weight"].to_numpy(float)

@@ -256,22 +256,72 @@ def test_labels_of_held_out_rows_are_never_read(spark):
     assert score(labels) == score(turned)
 
 
-@pytest.mark.parametrize("rule", token_counts.RULES)
-def test_token_counts_by_line(docs, texts, rule):
+@pytest.fixture(scope="module")
+def reference():
     from cohesion import _tokenizer_assets
     from tokenizers import Tokenizer
 
-    reference = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    reference.encode_special_tokens = True
+    out = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    out.encode_special_tokens = True
+    return out
+
+
+def shares(offsets, bounds, rule):
+    """Tokens and crossing tokens per section, token by token, from the reference's offsets."""
+    own, crossing = [0] * len(bounds), [0] * len(bounds)
+    left = [0, *bounds[:-1]]
+    for start, end in offsets:
+        held = [(min(end, b) - max(start, a), n) for n, (a, b) in enumerate(zip(left, bounds)) if min(end, b) > max(start, a)]
+        chosen = {"start": held[0], "end": held[-1], "most": max(held, key=lambda h: (h[0], -h[1]))}[rule][1]
+        own[chosen] += 1
+        crossing[chosen] += len(held) > 1
+    return own, crossing
+
+
+def test_offsets_are_those_of_the_reference(texts, reference):
+    import numpy as np
+    from cohesion.llm.tokens import encoder
+
+    encode, lengths = encoder(None)
+    for text in [t for t in texts.values() if t][:200] + ["a\n\n  \U0001f600\n\t\U0001f468\u200d\U0001f469 \u00e9x"]:
+        start, end = token_counts.char_spans(np.frombuffer(text.encode(), np.uint8), lengths[encode(text)])
+        assert list(zip(start.tolist(), end.tolist())) == reference.encode(text, add_special_tokens=False).offsets
+
+
+@pytest.mark.parametrize("rule", token_counts.RULES)
+def test_token_counts_by_line(docs, texts, reference, rule):
     got = defaultdict(list)
     for r in token_counts.attributed(docs, rule).collect():
         got[r.doc_id].append(r)
+    crossed = 0
     for i, text in texts.items():
-        raw = (text or "").encode()
-        lines = re.findall(rb"[^\n]*\n|[^\n]+", raw)
+        lines = re.findall(r"[^\n]*\n|[^\n]+", text or "")
+        bounds = [sum(map(len, lines[: n + 1])) for n in range(len(lines))] if len(lines) < 500 else None
         rows = sorted(got.get(i, []), key=lambda r: r.section)
-        assert [r.end_byte - r.start_byte for r in rows] == [len(x) for x in lines]
-        assert sum(r.tokens for r in rows) == len(reference.encode(text or "", add_special_tokens=False).ids)
+        assert [r.end_char - r.start_char for r in rows] == [len(x) for x in lines]
+        if bounds:
+            want = shares(reference.encode(text, add_special_tokens=False).offsets, bounds, rule)
+            assert ([r.tokens for r in rows], [r.crossing for r in rows]) == want
+            crossed += sum(want[1])
+    assert crossed
+
+
+@pytest.mark.parametrize("rule", token_counts.RULES)
+def test_token_counts_by_field(spark, reference, rule):
+    rows = [(1, "Hello wor", "ld, and", " on \U0001f600"), (2, None, "", "x"), (3, "", None, None), (None, "a" * 50, "a" * 7, "\n\n"), (4, "wor", "l", "d")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, tokens string, section string")
+    got = defaultdict(list)
+    for r in token_counts.attributed(frame, rule, fields=["text", "tokens", "section"]).collect():
+        got[r.doc_id].append(r)
+    for i, *fields in rows:
+        parts = [f or "" for f in fields]
+        bounds = [sum(map(len, parts[: n + 1])) for n in range(3)]
+        want = shares(reference.encode("".join(parts), add_special_tokens=False).offsets, bounds, rule)
+        found = sorted(got[i], key=lambda r: r.section)
+        assert ([r.tokens for r in found], [r.crossing for r in found]) == want
+        assert [(r.start_char, r.end_char) for r in found] == list(zip([0, *bounds[:-1]], bounds))
+    twice = token_counts.attributed(frame, rule, fields=["text", "text", "doc_id"]).filter("doc_id = 4").orderBy("section").collect()
+    assert [r.end_char for r in twice] == [3, 6, 7]
 
 
 def test_pipeline_stages(spark):
