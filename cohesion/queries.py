@@ -344,10 +344,10 @@ def annotated_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def member_series(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Weekly revenues of brands that move together in half of the years, over each one's highest week."""
+    """Weekly revenues of brands that move together in two of five years, over each one's highest week."""
     rows = graphs.sold(spark, sf_dir)
     series = rows.groupBy("graph_id", "vid", "bucket").agg(F.sum("v").alias("value"))
-    mined = mine.search(graphs.market(spark, sf_dir).kept(), "50%", GAMMA, max_size=2)
+    mined = mine.search(graphs.market(spark, sf_dir).kept(), "40%", GAMMA, max_size=2)
     found = explore.embeddings(mined, mined.frequent.filter("size = 2"))
     out = explore.member_series(found, series.withColumn("graph_id", F.col("graph_id").cast("long")))
     return out.select(pattern_text("pattern").alias("pattern"), "graph_id", "vid", F.col("bucket").cast("long").alias("bucket"), "share")
@@ -760,7 +760,7 @@ SELECT doc::VARCHAR AS label, value::BIGINT AS guess, votes FROM votes QUALIFY r
     "member_series": f"""WITH {_BUILDERS['market'][1]},
 named AS (SELECT e.graph_id, src, dst, a.label AS x, b.label AS y FROM edges e JOIN vertices a ON a.graph_id = e.graph_id AND a.vid = src JOIN vertices b ON b.graph_id = e.graph_id AND b.vid = dst),
 found AS (SELECT *, least(x, y) || '|' || greatest(x, y) AS pattern FROM named),
-often AS (SELECT pattern FROM found GROUP BY pattern HAVING count(DISTINCT graph_id) >= (SELECT ceil(0.5 * count(DISTINCT graph_id)) FROM vertices)),
+often AS (SELECT pattern FROM found GROUP BY pattern HAVING count(DISTINCT graph_id) >= (SELECT ceil(0.4 * count(DISTINCT graph_id)) FROM vertices)),
 members AS (SELECT DISTINCT pattern, graph_id, unnest([src, dst]) AS vid FROM found JOIN often USING (pattern))
 SELECT pattern, m.graph_id, m.vid, s.bucket, round(s.value / max(s.value) OVER (PARTITION BY pattern, m.graph_id, m.vid), 6) AS share FROM members m JOIN series s ON s.graph_id = m.graph_id AND s.vid = m.vid""",
     "shape_checks": _answer("SELECT j.size, count(*)::BIGINT AS embeddings, 0::BIGINT AS far, 0::BIGINT AS thin, 0::BIGINT AS loose FROM judged j JOIN frequent USING (pattern) WHERE dense GROUP BY j.size"),
