@@ -17,7 +17,7 @@ from cohesion.llm import queries as q  # noqa: E402
 SF = "/root/testdata/sf0.001"
 SPACED = re.compile(r"[^\x20\x09-\x0D]+")
 LETTERED = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
-ODD = [None, "", " \n\t", "é", "x" * 100_000, "mit license " * 3000, "<|endoftext|> <|im_end|>", "a@b.c " * 2000, "퟿\U0001f600 password: hunter22222"]
+ODD = [None, "", " \n\t", "é", "x" * 100_000, "mit license " * 3000, "<|endoftext|> <|im_end|>", "a@b.c " * 2000, "퟿\U0001f600 password: hunter22222", "one\n\n\n\ntwo\n \n\n\tend\n\n"]
 
 
 def lowered(text):
