@@ -340,3 +340,10 @@ def test_golden_counts_of_the_ablation(spark):
     baskets = graphs.baskets(spark, "/root/testdata/sf0.01", customers=60).kept()
     assert sum(mine.search(baskets, 31, "0.5").visited) == 14368
     assert sum(mine.search(baskets, 31, "0.5", mine.FULL.without("diameter")).visited) == 103043
+
+
+def test_small_sets_are_counted_beyond_the_limit_of_recursive_rows(spark, tmp_path):
+    turns = spark.range(1200 * 18).selectExpr("id div 18 as conv_id", "id % 18 as turn", "'user' as role", "cast(id as string) as text")
+    turns.write.parquet(str(tmp_path / "conversations.parquet"))
+    got = {r["size"]: r.sets for r in queries.sql_enumerate_small(spark, str(tmp_path)).collect()}
+    assert got == {1: 1200 * 18, 2: 1200 * 153, 3: 1200 * 816}
