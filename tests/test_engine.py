@@ -347,3 +347,27 @@ def test_small_sets_are_counted_beyond_the_limit_of_recursive_rows(spark, tmp_pa
     turns.write.parquet(str(tmp_path / "conversations.parquet"))
     got = {r["size"]: r.sets for r in queries.sql_enumerate_small(spark, str(tmp_path)).collect()}
     assert got == {1: 1200 * 18, 2: 1200 * 153, 3: 1200 * 816}
+
+
+def shuffled(frame):
+    """Columns of every exchange of a plan, as text."""
+    plan = frame._jdf.queryExecution().executedPlan().toString()
+    return [line for line in plan.splitlines() if "Exchange" in line]
+
+
+def test_met_pairs_come_from_their_first_group_alone(spark):
+    r = random.Random(5)
+    given = {(r.randrange(2), r.randrange(40), r.choice("abcde") + str(r.randrange(3))) for _ in range(600)}
+    items = spark.createDataFrame([(g, v, k, None if k == "a0" else 1) for g, v, k in sorted(given)] * 2, "graph_id long, vid long, k string, n int")
+    want = sorted({(g, a, b) for g, a, k in given for h, b, m in given if g == h and k == m != "a0" and a < b})
+    for block in (1024, 7):
+        assert sorted(map(tuple, graphs.met(items, ["k", "n"], block).collect())) == want
+
+
+def test_days_edges_are_not_shuffled(spark):
+    assert not any("src" in line for line in shuffled(graphs.event_days(spark, SF).edges))
+    assert not any("src" in line for line in shuffled(queries.event_prop_graph(spark, SF)))
+    hours = spark.createDataFrame([(datetime(2024, 1, 1, 5), "x", [3, 1, 2]), (datetime(2024, 1, 1, 6), "x", [1, 2]), (datetime(2024, 1, 1, 6), None, [4, 1])], "start timestamp, event_type string, users array<long>")
+    edges = streams.day_graphs(hours).edges
+    assert sorted((r.src, r.dst) for r in edges.collect()) == [(1, 2), (1, 3), (1, 4), (2, 3)]
+    assert not any("src" in line for line in shuffled(edges))
