@@ -371,3 +371,26 @@ def test_days_edges_are_not_shuffled(spark):
     edges = streams.day_graphs(hours).edges
     assert sorted((r.src, r.dst) for r in edges.collect()) == [(1, 2), (1, 3), (1, 4), (2, 3)]
     assert not any("src" in line for line in shuffled(edges))
+
+
+def read_paths(frame):
+    return " ".join(frame.inputFiles())
+
+
+def test_queries_of_one_answer_make_it_anew(spark, monkeypatch):
+    made_ = []
+    search = mine.search
+    monkeypatch.setattr(mine, "search", lambda *a, **b: made_.append(a) or search(*a, **b))
+    for name in ("comovers", "pattern_histogram", "pattern_multiplicity", "relative_supports", "top_per_size"):
+        queries.QUERIES[name](spark, SF)
+    assert len(made_) == 5 and not queries._held
+
+
+def test_floors_and_the_random_database_come_from_given_tables(spark):
+    assert "lineitem.parquet" in read_paths(queries.QUERIES["degree_floors"](spark, SF))
+    db = graphs.noisy_orders(spark, SF)
+    assert "lineitem.parquet" in read_paths(queries.QUERIES["profile_synthetic"](spark, SF))
+    inside = F.col("src") >= F.col("dst") - F.col("dst") % 100_000_000
+    n = {r[0]: r[1] for r in db.edges.groupBy(inside).count().collect()}
+    sizes = db.vertices.groupBy("graph_id", F.floor(F.col("vid") / 100_000_000).alias("o")).count().groupBy("graph_id").agg(F.sum(F.expr("count * (count - 1) / 2")).alias("own"), F.sum("count").alias("n")).agg(F.sum("own"), F.sum(F.expr("n * (n - 1) / 2"))).first()
+    assert 0.87 < n[True] / sizes[0] < 0.93 and 0.03 < n[False] / (sizes[1] - sizes[0]) < 0.07
