@@ -394,3 +394,18 @@ def test_floors_and_the_random_database_come_from_given_tables(spark):
     n = {r[0]: r[1] for r in db.edges.groupBy(inside).count().collect()}
     sizes = db.vertices.groupBy("graph_id", F.floor(F.col("vid") / 100_000_000).alias("o")).count().groupBy("graph_id").agg(F.sum(F.expr("count * (count - 1) / 2")).alias("own"), F.sum("count").alias("n")).agg(F.sum("own"), F.sum(F.expr("n * (n - 1) / 2"))).first()
     assert 0.87 < n[True] / sizes[0] < 0.93 and 0.03 < n[False] / (sizes[1] - sizes[0]) < 0.07
+
+
+def test_vectors_are_moved_one_a_row(spark, tmp_path):
+    r = random.Random(3)
+    rows = [(i, [r.gauss(0, 1) for _ in range(6)] if i % 17 else None, i % 3 if i % 13 else None) for i in range(300)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").write.parquet(str(tmp_path / "embeddings.parquet"))
+    db = graphs.vectors(spark, str(tmp_path), 0.3)
+    kept = {x.vec_id: x.embedding for x in spark.read.parquet(str(tmp_path / "embeddings.parquet")).filter("label is not null and embedding is not null").collect()}
+    dot = lambda a, b: sum(x * y for x, y in zip(a, b))
+    want = sorted((a % 10, a, b) for a, b in combinations(sorted(kept), 2) if a % 10 == b % 10 and round(dot(kept[a], kept[b]) / (dot(kept[a], kept[a]) * dot(kept[b], kept[b])) ** 0.5, 9) >= 0.3)
+    assert sorted(map(tuple, db.edges.collect())) == want
+    lines = spark.read.parquet(str(tmp_path / "embeddings.parquet")).filter("label is not null and embedding is not null").selectExpr("vec_id % 10 graph_id", "vec_id vid", "embedding points")
+    assert sorted(map(tuple, graphs._products(lines, graphs.alike(0.3), 7).collect())) == want
+    plan = db.edges._jdf.queryExecution().executedPlan().toString()
+    assert "collect_list" not in plan and "posexplode" not in plan
