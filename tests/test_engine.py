@@ -409,3 +409,22 @@ def test_vectors_are_moved_one_a_row(spark, tmp_path):
     assert sorted(map(tuple, graphs._products(lines, graphs.alike(0.3), 7).collect())) == want
     plan = db.edges._jdf.queryExecution().executedPlan().toString()
     assert "collect_list" not in plan and "posexplode" not in plan
+
+
+def test_near_copies_move_no_runs_as_text(spark):
+    db = graphs.near_copies(spark, SF)
+    assert not any("key" in line for line in shuffled(db.edges))
+    keys = [(1, [5, 7, 9]), (2, [7, 5]), (3, [7, -4]), (4, [7]), (2, [9, 5])]
+    rows = spark.createDataFrame(keys, "vid long, keys array<long>").selectExpr("1 as graph_id", "vid", "keys").coalesce(1)
+    bundles = rows.mapInArrow(graphs._bundled(3), "graph_id int, bucket int, keys binary, vids binary").repartition(1)
+    got = bundles.mapInArrow(graphs._sharing(3), "graph_id int, src long, dst long, n long").collect()
+    assert sorted(map(tuple, got)) == [(1, 1, 2, 2)]  # 5 and 9; 7 has four
+
+
+def test_edges_of_rare_label_pairs_are_in_no_clique(spark):
+    db = database(spark, made(9))
+    less = prepare.clique_edges(db, 4)
+    answer = lambda d: sorted(map(tuple, mine.text(mine.mine_closed(d, 4, "1")).collect()))
+    assert less.edges.count() <= db.edges.count() and answer(less) == answer(db)
+    db = database(spark, {0: (list("abc"), [(0, 1), (1, 2)]), 1: (list("abc"), [(0, 1), (0, 2)])})
+    assert sorted(map(tuple, prepare.clique_edges(db, 2).edges.collect())) == [(0, 0, 1), (1, 0, 1)]
