@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from cohesion import queries
 from cohesion.functions.connectivity import edge_connectivity, matrix_code, subsets, within_two
 from cohesion.functions.density import degree_floor, density, min_cut_bound, pattern_text
-from cohesion.operators import closure, contrast, explore, index, kernel, mine, prepare, units
+from cohesion.operators import closure, contrast, explore, index, kernel, mine, prepare, triples, units
 from cohesion.plans.lineage import small
 from cohesion.sources import graphs, transactions
 from cohesion.streaming import graphs as streams
@@ -428,3 +428,26 @@ def test_edges_of_rare_label_pairs_are_in_no_clique(spark):
     assert less.edges.count() <= db.edges.count() and answer(less) == answer(db)
     db = database(spark, {0: (list("abc"), [(0, 1), (1, 2)]), 1: (list("abc"), [(0, 1), (0, 2)])})
     assert sorted(map(tuple, prepare.clique_edges(db, 2).edges.collect())) == [(0, 0, 1), (1, 0, 1)]
+
+
+def not_searched(*_, **__):
+    raise AssertionError("the sets of three are listed")
+
+
+@pytest.mark.parametrize(("seed", "labels", "p", "least"), [(3, "abcd", 0.4, 3), (4, "abcdefghi", 0.3, 2), (5, "ab", 0.3, 4), (6, "abcdefgh", 0.45, 3)])
+def test_paths_of_frequent_pairs_are_all_patterns_of_three(spark, seed, labels, p, least):
+    some = made(seed, 6, 8, labels, p)
+    want = {q: n for q, n in brute(some, "0.5", least).items() if len(q) <= 3}
+    assert any(len(q) == 3 for q in want) and read(triples.frequent_to_three(database(spark, some), least, "0.5")) == want
+
+
+def test_events_list_no_sets_of_three(spark, monkeypatch):
+    monkeypatch.setattr(mine, "search", not_searched)
+    assert queries.QUERIES["closed_events_max3"](spark, SF).count() == 15
+
+
+def test_a_pattern_may_need_two_pairs_of_half_its_support(spark):
+    # Each pair of labels is linked in four of six graphs, and the path stands in all six.
+    paths = ([(0, 1), (1, 2)], [(0, 1), (0, 2)], [(0, 2), (1, 2)])
+    some = database(spark, {g: (list("abc"), paths[g % 3]) for g in range(6)})
+    assert read(triples.frequent_to_three(some, 6)) == {"a": 6, "b": 6, "c": 6, "abc": 6}
