@@ -451,3 +451,16 @@ def test_a_pattern_may_need_two_pairs_of_half_its_support(spark):
     paths = ([(0, 1), (1, 2)], [(0, 1), (0, 2)], [(0, 2), (1, 2)])
     some = database(spark, {g: (list("abc"), paths[g % 3]) for g in range(6)})
     assert read(triples.frequent_to_three(some, 6)) == {"a": 6, "b": 6, "c": 6, "abc": 6}
+
+
+@pytest.mark.parametrize("block", [2, 3, 8192])
+@pytest.mark.parametrize(("seed", "labels", "gamma"), [(7, "abc", "1"), (8, "abcd", "0.8"), (9, "a", "0.6")])
+def test_triangles_of_blocks_are_all_cliques_of_three(spark, seed, labels, gamma, block):
+    some = made(seed, 5, 9, labels, 0.6)
+    want = {q: n for q, n in brute(some, gamma, 3).items() if len(q) <= 3}
+    assert any(len(q) == 3 for q in want) and read(triples.frequent_to_three(database(spark, some), 3, gamma, block)) == want
+
+
+def test_vectors_list_no_sets_of_three(spark, monkeypatch):
+    monkeypatch.setattr(mine, "search", not_searched)
+    assert queries.QUERIES["closed_vectors_max3"](spark, SF).count() == 64
