@@ -464,3 +464,26 @@ def test_triangles_of_blocks_are_all_cliques_of_three(spark, seed, labels, gamma
 def test_vectors_list_no_sets_of_three(spark, monkeypatch):
     monkeypatch.setattr(mine, "search", not_searched)
     assert queries.QUERIES["closed_vectors_max3"](spark, SF).count() == 64
+
+
+@pytest.mark.parametrize("rules", [mine.FULL, mine.UNPRUNED, mine.PREDECESSOR])
+@pytest.mark.parametrize(("gamma", "size"), [("0.5", 3), ("0.6", 4), ("1", 3), ("0.8", 1)])
+def test_supports_without_sets_equal_the_search(db, given, rules, gamma, size):
+    want = {p: n for p, n in brute(given, gamma, 3).items() if len(p) <= size}
+    assert read(mine.supports(db, 3, gamma, rules, size)) == want == read(mine.mine_frequent(db, 3, gamma, rules, size))
+
+
+def test_dense_with_tests_each_vertex():
+    r = random.Random(5)
+    for _ in range(300):
+        n, gamma = r.randint(2, 9), density(r.choice(["0.5", "0.6", "0.8", "1"]))
+        arcs = near(n, [e for e in combinations(range(n), 2) if r.random() < 0.6])
+        members = r.getrandbits(n)
+        k, others = members.bit_count() + 1, (1 << n) - 1 & ~members
+        want = sum(1 << v for v in kernel.bits(others) if kernel.is_dense(arcs, members | 1 << v, k, gamma))
+        assert kernel.dense_with(arcs, members, others, k, gamma) == want
+
+
+def test_speed_up_stores_no_sets(spark, monkeypatch):
+    monkeypatch.setattr(mine, "search", not_searched)
+    assert [r.share for r in queries.QUERIES["speed_up"](spark, SF).collect()] == ["60%", "40%"]
