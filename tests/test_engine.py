@@ -8,13 +8,15 @@ from datetime import datetime, timedelta
 from itertools import combinations
 from math import comb
 
+import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
 from cohesion import queries
 from cohesion.functions.connectivity import edge_connectivity, matrix_code, subsets, within_two
 from cohesion.functions.density import degree_floor, density, min_cut_bound, pattern_text
-from cohesion.operators import closure, contrast, explore, index, kernel, mine, prepare, triples, units
+from cohesion.operators import closure, contrast, explore, groups, index, kernel, mine, prepare, triples, units
 from cohesion.plans.lineage import small
 from cohesion.sources import graphs, transactions
 from cohesion.streaming import graphs as streams
@@ -498,3 +500,92 @@ def test_dense_with_tests_each_vertex():
 def test_speed_up_stores_no_sets(spark, monkeypatch):
     monkeypatch.setattr(mine, "search", not_searched)
     assert [r.share for r in queries.QUERIES["speed_up"](spark, SF).collect()] == ["60%", "40%"]
+
+
+def grouped(spark, seed, count=6, labels=8, keys=9, size=3, twice=False):
+    """A database whose edges are the pairs that share a key, and the same as labels and edges."""
+    r, given, items = random.Random(seed), {}, []
+    for g in range(count):
+        names = [f"{chr(97 + i)}" for i in range(labels) if r.random() < 0.9] + (["a"] if twice else [])
+        members = [(k, v) for k in range(keys) for v in r.sample(range(len(names)), min(size, len(names)))]
+        given[g] = (names, sorted({(v, w) for k, v in members for m, w in members if k == m and v < w}))
+        items += [(g, v, k) for k, v in members]
+    plain = database(spark, given)
+    keyed = graphs.keyed(spark.createDataFrame(items * 2, "graph_id long, vid long, k long"), ["k"])
+    return given, prepare.GraphDatabase(plain.vertices, plain.edges, groups=keyed).kept()
+
+
+@pytest.mark.parametrize("block", [3, 8192])
+@pytest.mark.parametrize(("seed", "count", "labels", "keys", "size", "least"), [(1, 6, 8, 3, 3, 3), (2, 9, 7, 5, 3, 5), (3, 4, 11, 4, 3, 2), (4, 70, 6, 4, 2, 14), (5, 260, 5, 2, 2, 14)])
+def test_groups_give_the_patterns_of_their_edges(spark, monkeypatch, seed, count, labels, keys, size, least, block):
+    some, db = grouped(spark, seed, count, labels, keys, size)
+    monkeypatch.setattr(triples, "named_edges", not_searched)
+    want = {q: n for q, n in brute(some, "0.5", least).items() if len(q) <= 3}
+    got = triples.frequent_to_three(db, least, "0.5", block)
+    assert any(len(q) == 3 for q in want) and read(got) == want and got.count() == len(want)
+    assert read(closure.closed_in_order(got, 3)) == read(closure.closed_by_definition(got))
+
+
+@pytest.mark.parametrize("links", [64, 1 << 20])
+def test_paths_meet_in_one_task_of_three_blocks(spark, links):
+    some, db = grouped(spark, 7, 5, 14, 8, 3)
+    labels, starts = groups.label_cells(db)
+    found = groups.frequent_paths(labels, starts, groups.linked_pairs(labels, starts, 1, 4), 2, links).collect()
+    assert sorted(("".join(r.pattern), r.n) for r in found) == sorted((q, n) for q, n in brute(some, "0.5", 2).items() if len(q) == 3)
+
+
+@pytest.mark.parametrize("paths", [1, 7, 1 << 18])
+@pytest.mark.parametrize("blocks", [[0, 0, 0], [0, 0, 1], [0, 1, 1], [0, 1, 2]])
+def test_each_triple_of_three_blocks_is_met_once(monkeypatch, blocks, paths):
+    monkeypatch.setattr(groups, "PATHS", paths)
+    r = random.Random(10)
+    own, some = {x: blocks[i % 3] for i, x in enumerate("abcdefghi")}, {e: r.randrange(1, 16) for e in combinations("abcdefghi", 2) if r.random() < 0.6}
+    columns = {k: [x] * len(some) for k, x in zip("rst", blocks)} | {"a": [a for a, _ in some], "b": [b for _, b in some], "p": [own[a] for a, _ in some], "q": [own[b] for _, b in some]}
+    rows = pa.RecordBatch.from_pydict(columns | {"graphs": pa.array([x.to_bytes(8, "little") for x in some.values()], pa.binary())})
+    got = [tuple(x.values()) for b in groups._paths(1, 2)(iter([rows])) for x in b.to_pylist()]
+    want = []
+    for t in combinations("abcdefghi", 3):
+        there = [e for e in combinations(t, 2) if e in some]
+        if sorted(own[x] for x in t) == blocks and len(there) > 1:
+            p, q, *z = (some[e] for e in there)
+            if z and (n := (p & q | z[0] & (p | q)).bit_count()) >= 2:
+                want.append((*t, n))
+            elif not z and (p | q).bit_count() >= 2:
+                mid = next(x for x in t if all(x in e for e in there))
+                want.append((mid, list(t), sorted((p, q))))
+    told = [(a, b, c, n) if n else (a, sorted((a, b, c)), sorted(int.from_bytes(x, "little") for x in sets)) for a, b, c, n, *sets in got]
+    assert want and sorted(told, key=repr) == sorted(want, key=repr)
+
+
+def test_a_label_twice_in_a_graph_is_looked_for_by_vertex(spark):
+    some, db = grouped(spark, 8, 6, 6, 4, 2, twice=True)
+    want = {q: n for q, n in brute(some, "0.5", 2).items() if len(q) <= 3}
+    assert read(triples.frequent_to_three(db, 2)) == want
+
+
+def test_blocks_of_pairs_are_counted_the_same(monkeypatch):
+    r = random.Random(9)
+    starts = [0, 4, 5, 9]
+    has = [sorted(r.sample(range(9), r.randint(0, 5))) for _ in range(12)]
+    lists = pa.RecordBatch.from_pydict({"p": [0] * 12, "q": [0] * 12, "side": [False] * 12, "label": [f"u{i:02}" for i in range(12)], "cells": pa.array(has, pa.list_(pa.int32()))})
+    graph = lambda c: sum(c >= s for s in starts) - 1
+    want = {(i, j): sorted({graph(c) for c in set(has[i]) & set(has[j])}) for i, j in combinations(range(12), 2)}
+    for pairs in (1, 30, 1 << 24):
+        monkeypatch.setattr(groups, "PAIRS", pairs)
+        rows = pa.Table.from_batches(groups._linked(np.array(starts), 2)(iter([lists]))).to_pylist()
+        got = {(int(x["a"][1:]), int(x["b"][1:])): [g for g in range(3) if x["graphs"][0] >> g & 1] for x in rows}
+        assert got == {k: v for k, v in want.items() if len(v) >= 2} and all(x["n"] == len(got[int(x["a"][1:]), int(x["b"][1:])]) for x in rows)
+
+
+def test_event_days_store_no_edges(spark, monkeypatch):
+    monkeypatch.setattr(triples, "named_edges", not_searched)
+    monkeypatch.setattr(graphs, "_first_met", not_searched)
+    assert queries.QUERIES["closed_events_max3"](spark, SF).count() == 15
+
+
+def test_the_largest_patterns_are_closed_without_a_join(spark):
+    for seed in range(4):
+        r = random.Random(seed)
+        rows = {"".join(sorted(r.choice("abc") for _ in range(r.randint(1, 3)))): r.randint(1, 4) for _ in range(14)}
+        some = spark.createDataFrame([(list(p), len(p), n) for p, n in rows.items()], "pattern array<string>, size long, strict_support long")
+        assert read(closure.closed_in_order(some, 3)) == read(closure.closed_in_order(some)) == read(closure.closed_naive(some))
