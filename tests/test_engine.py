@@ -563,7 +563,9 @@ def test_a_label_twice_in_a_graph_is_looked_for_by_vertex(spark):
     assert read(triples.frequent_to_three(db, 2)) == want
 
 
-def test_blocks_of_pairs_are_counted_the_same(monkeypatch):
+@pytest.mark.parametrize("sparse", [0, 32, 1 << 40])
+def test_blocks_of_pairs_are_counted_the_same(monkeypatch, sparse):
+    monkeypatch.setattr(groups, "SPARSE", sparse)
     r = random.Random(9)
     starts = [0, 4, 5, 9]
     has = [sorted(r.sample(range(9), r.randint(0, 5))) for _ in range(12)]
